@@ -34,8 +34,9 @@ SLOTS, ROWS = 127, 4
 BANDS = SLOTS // ROWS
 #: Open buckets up to this size list their pairs; larger ones compare inside the join and list links only.
 SMALL = 64
-#: Of 124 slots: at similarity 0.8 fewer are equal with probability 2e-7 (99 are expected).
-LEAST_EQUAL = 72
+#: Of the 248 bits of two sketches 25 are expected to differ at similarity 0.8, with a deviation of 5.7; more
+#: than this differ with probability 1e-7.
+MOST_UNEQUAL = 56
 _FAR = np.int64(1 << 62)
 
 
@@ -91,21 +92,11 @@ def bands_of(sig: np.ndarray) -> np.ndarray:
     return sum(lanes[:, :, i] << np.uint64(16 * i) for i in range(ROWS)).view(np.int64)
 
 
-def _folded(shift: int):
-    return lambda u: u.bitwiseOR(F.shiftrightunsigned(u, shift))
-
-
-def equal_slots(x: str, y: str):
-    """Number of equal slots of two compact signatures (columns of band keys), lane by lane."""
-    t = F.zip_with(x, y, lambda u, v: u.bitwiseXOR(v))
-    for shift in (8, 4, 2, 1):  # a lane's lowest bit becomes the or of all its bits
-        t = F.transform(t, _folded(shift))
-    unequal = F.aggregate(t, F.lit(0), lambda n, u: n + F.bit_count(u.bitwiseAND(F.lit(0x0001000100010001))))
-    return F.lit(ROWS * BANDS) - unequal
-
-
-def first_shared_band(x: str, y: str):
-    return F.coalesce(*[F.when(F.col(x)[i] == F.col(y)[i], F.lit(i)) for i in range(BANDS)])
+def sketch_of(keys: np.ndarray) -> np.ndarray:
+    """Four 64-bit integers per signature: the two lowest bits of each of the 124 short slots."""
+    lanes = np.ascontiguousarray(keys).view(np.uint16).reshape(len(keys), -1)
+    planes = [np.packbits((lanes >> i) & 1, axis=1) for i in range(2)]
+    return np.ascontiguousarray(np.concatenate([np.pad(p, ((0, 0), (0, 16 - p.shape[1]))) for p in planes], axis=1)).view(np.int64)
 
 
 def _sets(batch: pa.RecordBatch, hasher: WordHash, width: int):
@@ -115,7 +106,7 @@ def _sets(batch: pa.RecordBatch, hasher: WordHash, width: int):
 
 
 def sketch(docs: DataFrame, width: int) -> DataFrame:
-    """Per row: doc_id, n_shingles, digest of the set (null if empty), band keys (null if empty)."""
+    """Per row: doc_id, n_shingles, digest of the set (null if empty), band keys, sketch of the signature."""
 
     def run(batches):
         import xxhash
@@ -129,9 +120,9 @@ def sketch(docs: DataFrame, width: int) -> DataFrame:
                 keys = bands_of(signatures(np.concatenate(sets), sizes))
                 digest = [xxhash.xxh3_128_digest(x.tobytes()) if len(x) else None for x in sets]
                 flat = pa.ListArray.from_arrays(pa.array(np.arange(len(sets) + 1, dtype=np.int32) * keys.shape[1]), pa.array(keys.ravel()))
-                yield pa.RecordBatch.from_arrays([part.column("doc_id"), pa.array(sizes), pa.array(digest, pa.binary()), flat], ["doc_id", "n_shingles", "digest", "bands"])
+                yield pa.RecordBatch.from_arrays([part.column("doc_id"), pa.array(sizes), pa.array(digest, pa.binary()), flat, *(pa.array(x) for x in sketch_of(keys).T)], ["doc_id", "n_shingles", "digest", "bands", "s0", "s1", "s2", "s3"])
 
-    return docs.mapInArrow(run, "doc_id long, n_shingles long, digest binary, bands array<long>")
+    return docs.mapInArrow(run, "doc_id long, n_shingles long, digest binary, bands array<long>, s0 long, s1 long, s2 long, s3 long")
 
 
 def full_sets(docs: DataFrame, width: int) -> DataFrame:
@@ -240,9 +231,13 @@ def near_duplicates(docs: DataFrame, width: int = 5, percent: int = 80, id_col:
         cross = x.join(y, ["band", "key"]).where(crosses).select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b")).distinct().join(pairs, ["a", "b"], "left_anti")
         links = links.union(work.write(verified(work.write(cross, "cross"), sets, percent), "more"))
     if not many.isEmpty():
-        x, y = sides(many.join(linked.select("doc_id", "bands").dropDuplicates(["doc_id"]), "doc_id").join(sets, "doc_id"), "bands", "elements")
+        more = ("bands", "s0", "s1", "s2", "s3", "elements")
+        x, y = sides(many.join(linked.select("doc_id", *more[:-1]).dropDuplicates(["doc_id"]), "doc_id").join(sets, "doc_id"), *more)
+        unequal = sum((F.bit_count(F.col(f"s{i}_a").bitwiseXOR(F.col(f"s{i}_b"))) for i in range(4)), F.lit(0))
+        earlier = F.arrays_overlap(F.slice("bands_a", F.lit(1), F.col("band")), F.slice("bands_b", F.lit(1), F.col("band")))
         both = F.size(F.array_intersect("elements_a", "elements_b"))
-        same = crosses & (first_shared_band("bands_a", "bands_b") == F.col("band")) & (equal_slots("bands_a", "bands_b") >= LEAST_EQUAL) & (100 * both >= percent * (F.col("na") + F.col("nb") - both))
+        # cheap tests first; a condition that compiles to much code would never leave the interpreter
+        same = crosses & (unequal <= MOST_UNEQUAL) & ~earlier & (100 * both >= percent * (F.col("na") + F.col("nb") - both))
         links = links.union(work.write(x.join(y, ["band", "key"]).where(same).select("a", "b").distinct(), "most"))
     groups = components(links.union(copies), work, "all")
     return rows.select("doc_id", "n_shingles").join(groups.withColumnRenamed("node", "doc_id"), "doc_id", "left").select("doc_id", "n_shingles", F.coalesce("component", "doc_id").alias("component_id"), (F.col("doc_id") == F.coalesce("component", "doc_id")).alias("k")).select("doc_id", "n_shingles", "component_id", F.coalesce("k", F.lit(True)).alias("kept"))

@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import near_dup
+from . import lm_score, near_dup, toxicity
 from .common import documents
 
 #: A-Z to a-z and nothing else; the words of a text.
@@ -14,6 +14,18 @@ _LOW = "translate(coalesce(text, ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijk
 _WORDS = r"regexp_extract_all({}, '[^\x20\x09-\x0D]+')"
 
 
+def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
+    return spark.read.parquet(f"{sf_dir}/{name}.parquet")
+
+
+def op1_log_bilinear(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return lm_score.held_out_score(documents(spark, sf_dir), modulus=7, held=2)
+
+
+def op3_toxicity_cnn(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return toxicity.held_out_score(documents(spark, sf_dir), table(spark, sf_dir, "labels"), modulus=5, held=0)
+
+
 def op7_superminhash(spark: SparkSession, sf_dir: str) -> DataFrame:
     return near_dup.near_duplicates(documents(spark, sf_dir), width=4, percent=80)
 
@@ -22,7 +34,7 @@ OP7_SQL = f"""
 WITH RECURSIVE w AS (SELECT doc_id, {_WORDS.format(_LOW)} AS ws FROM documents),
 s AS (
   SELECT DISTINCT doc_id, unnest(CASE WHEN len(ws) = 0 THEN [] WHEN len(ws) < 4 THEN [array_to_string(ws, ' ')]
-    ELSE list_transform(range(1, len(ws) - 2), i -> array_to_string(ws[i:i + 3], ' ')) END) AS sh FROM w),
+    ELSE list_transform(range(1, len(ws) - 2), lambda i: array_to_string(ws[i:i + 3], ' ')) END) AS sh FROM w),
 n AS (SELECT doc_id, count(*) AS n FROM s GROUP BY doc_id),
 l AS (
   SELECT x.doc_id AS a, y.doc_id AS b FROM s x JOIN s y ON x.sh = y.sh AND x.doc_id <> y.doc_id
@@ -34,6 +46,8 @@ FROM documents d LEFT JOIN n USING (doc_id) JOIN (SELECT a AS doc_id, min(b) AS
 """
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
+    "op1_log_bilinear": op1_log_bilinear,
+    "op3_toxicity_cnn": op3_toxicity_cnn,
     "op7_superminhash": op7_superminhash,
 }
 ORACLES: dict[str, str] = {
