@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import lm_score, near_dup, toxicity
+from . import language_id, line_quality, lm_score, near_dup, packing, sstable, toxicity
 from .common import documents
 
 #: A-Z to a-z and nothing else; the words of a text.
@@ -26,6 +26,22 @@ def op3_toxicity_cnn(spark: SparkSession, sf_dir: str) -> DataFrame:
     return toxicity.held_out_score(documents(spark, sf_dir), table(spark, sf_dir, "labels"), modulus=5, held=0)
 
 
+def op5_line_crf(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return line_quality.mark(documents(spark, sf_dir), table(spark, sf_dir, "labels"))
+
+
+def op6_harmonic_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return packing.pack(documents(spark, sf_dir))
+
+
+def op9_sstable(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return sstable.round_trip(documents(spark, sf_dir))
+
+
+def op10_string_kernel(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return language_id.held_out_identify(documents(spark, sf_dir), modulus=4, held=2)
+
+
 def op7_superminhash(spark: SparkSession, sf_dir: str) -> DataFrame:
     return near_dup.near_duplicates(documents(spark, sf_dir), width=4, percent=80)
 
@@ -48,7 +64,11 @@ FROM documents d LEFT JOIN n USING (doc_id) JOIN (SELECT a AS doc_id, min(b) AS
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op1_log_bilinear": op1_log_bilinear,
     "op3_toxicity_cnn": op3_toxicity_cnn,
+    "op5_line_crf": op5_line_crf,
+    "op6_harmonic_packing": op6_harmonic_packing,
     "op7_superminhash": op7_superminhash,
+    "op9_sstable": op9_sstable,
+    "op10_string_kernel": op10_string_kernel,
 }
 ORACLES: dict[str, str] = {
     "op7_superminhash": OP7_SQL,
