@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import language_id, line_quality, lm_score, near_dup, packing, sstable, toxicity
+from . import language_id, line_quality, lm_score, mixing, near_dup, packing, sstable, toxicity
 from .common import documents
 
 #: A-Z to a-z and nothing else; the words of a text.
@@ -34,6 +34,10 @@ def op6_harmonic_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return packing.pack(documents(spark, sf_dir))
 
 
+def op8_entropy_balancing(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return mixing.mix(documents(spark, sf_dir)).select("doc_id", "size", "source_size", "target", "taken")
+
+
 def op9_sstable(spark: SparkSession, sf_dir: str) -> DataFrame:
     return sstable.round_trip(documents(spark, sf_dir))
 
@@ -67,6 +71,7 @@ QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op5_line_crf": op5_line_crf,
     "op6_harmonic_packing": op6_harmonic_packing,
     "op7_superminhash": op7_superminhash,
+    "op8_entropy_balancing": op8_entropy_balancing,
     "op9_sstable": op9_sstable,
     "op10_string_kernel": op10_string_kernel,
 }
