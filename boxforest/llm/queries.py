@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import language_id, line_quality, lm_score, mixing, near_dup, packing, sstable, toxicity
+from . import language_id, line_quality, lm_score, media, mixing, near_dup, packing, sstable, toxicity
 from .common import documents
 
 #: A-Z to a-z and nothing else; the words of a text.
@@ -26,6 +26,10 @@ def op3_toxicity_cnn(spark: SparkSession, sf_dir: str) -> DataFrame:
     return toxicity.held_out_score(documents(spark, sf_dir), table(spark, sf_dir, "labels"), modulus=5, held=0)
 
 
+def op4_media_archive(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return media.round_trip(documents(spark, sf_dir)).drop("error")
+
+
 def op5_line_crf(spark: SparkSession, sf_dir: str) -> DataFrame:
     return line_quality.mark(documents(spark, sf_dir), table(spark, sf_dir, "labels"))
 
@@ -68,6 +72,7 @@ FROM documents d LEFT JOIN n USING (doc_id) JOIN (SELECT a AS doc_id, min(b) AS
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op1_log_bilinear": op1_log_bilinear,
     "op3_toxicity_cnn": op3_toxicity_cnn,
+    "op4_media_archive": op4_media_archive,
     "op5_line_crf": op5_line_crf,
     "op6_harmonic_packing": op6_harmonic_packing,
     "op7_superminhash": op7_superminhash,
