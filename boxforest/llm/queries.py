@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import language_id, line_quality, lm_score, media, mixing, near_dup, packing, sstable, toxicity
+from . import language_id, line_quality, lm_score, media, mixing, near_dup, packing, sstable, tool_calls, toxicity
 from .common import documents
 
 #: A-Z to a-z and nothing else; the words of a text.
@@ -22,6 +22,34 @@ def op1_log_bilinear(spark: SparkSession, sf_dir: str) -> DataFrame:
     return lm_score.held_out_score(documents(spark, sf_dir), modulus=7, held=2)
 
 
+def op2_tool_calls(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return tool_calls.link(tool_calls.from_conversations(table(spark, sf_dir, "conversations")))
+
+
+OP2_SQL = """
+WITH RECURSIVE m AS (
+  SELECT conv_id, turn, role, text,
+    CASE role WHEN 'user' THEN 'call' WHEN 'assistant' THEN 'result' ELSE 'message' END AS kind,
+    CASE role WHEN 'user' THEN turn WHEN 'assistant' THEN turn - 1 END AS cid FROM conversations),
+c AS (SELECT DISTINCT conv_id, cid FROM m WHERE kind = 'call'),
+r AS (SELECT DISTINCT conv_id, cid FROM m WHERE kind = 'result'),
+u AS (
+  SELECT conv_id, cid, 0 AS level FROM c WHERE NOT EXISTS (SELECT 1 FROM c d WHERE d.conv_id = c.conv_id AND d.cid = c.cid - 2)
+  UNION ALL SELECT c.conv_id, c.cid, u.level + 1 FROM u JOIN c ON c.conv_id = u.conv_id AND c.cid = u.cid + 2)
+SELECT m.conv_id, m.turn, m.kind, 'c' || m.cid AS call_id,
+  CASE WHEN kind = 'message' THEN 'none' WHEN kind = 'call' AND r.cid IS NULL THEN 'missing_result'
+    WHEN kind = 'result' AND u.cid IS NULL THEN 'orphan_result' ELSE 'linked' END AS link,
+  CASE WHEN kind = 'message' OR u.cid IS NULL THEN 0 ELSE 2 * u.level + (kind = 'result')::INT END::BIGINT AS depth,
+  CASE WHEN kind = 'call' THEN text IS NOT NULL END AS valid,
+  CASE WHEN kind = 'call' THEN CASE WHEN text IS NULL THEN 'missing:prompt' ELSE '' END END AS errors,
+  CASE kind
+    WHEN 'call' THEN '{"arguments":{"prompt":' || to_json(text) || ',"turn":' || turn || '},"call_id":"c' || m.cid || '","kind":"call","role":"user","tool":"answer","turn":' || turn || '}'
+    WHEN 'result' THEN '{"call_id":"c' || m.cid || '","content":' || to_json(text) || ',"kind":"result","role":"assistant","turn":' || turn || '}'
+    ELSE '{"content":' || to_json(text) || ',"kind":"message","role":' || to_json(role) || ',"turn":' || turn || '}' END AS canonical
+FROM m LEFT JOIN u ON u.conv_id = m.conv_id AND u.cid = m.cid LEFT JOIN r ON r.conv_id = m.conv_id AND r.cid = m.cid
+"""
+
+
 def op3_toxicity_cnn(spark: SparkSession, sf_dir: str) -> DataFrame:
     return toxicity.held_out_score(documents(spark, sf_dir), table(spark, sf_dir, "labels"), modulus=5, held=0)
 
@@ -71,6 +99,7 @@ FROM documents d LEFT JOIN n USING (doc_id) JOIN (SELECT a AS doc_id, min(b) AS
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op1_log_bilinear": op1_log_bilinear,
+    "op2_tool_calls": op2_tool_calls,
     "op3_toxicity_cnn": op3_toxicity_cnn,
     "op4_media_archive": op4_media_archive,
     "op5_line_crf": op5_line_crf,
@@ -81,5 +110,6 @@ QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op10_string_kernel": op10_string_kernel,
 }
 ORACLES: dict[str, str] = {
+    "op2_tool_calls": OP2_SQL,
     "op7_superminhash": OP7_SQL,
 }
