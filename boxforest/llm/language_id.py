@@ -23,6 +23,7 @@ from pyspark.sql import functions as F
 from .common import fold, id_and_text, sample_rows
 
 FEATURES, LANDMARKS, SAMPLE, RIDGE = 4096, 96, 4_000, 1e-3
+LEAST_SCORE = 0.3  # of a text to be kept; with four languages 0.25 is a guess
 TABLE = 1 << 22  # hash table of n-grams
 PIECE = 1 << 20  # characters at once
 _LETTER = re.compile(r"[^\W\d_]")
@@ -104,6 +105,35 @@ def fit(texts: list[str], langs: list[str]) -> Kernel:
     return kernel
 
 
+def trained(docs: DataFrame, learn_from=None, id_col: str = "doc_id", text_col: str = "text", lang_col: str = "lang") -> Kernel:
+    rows = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).cast("string").alias("text"), F.col(lang_col).cast("string").alias("lang"))
+    rows = rows.where("lang is not null and text is not null and length(trim(text)) > 0")
+    if learn_from is not None:
+        rows = rows.where(learn_from)
+    one = rows.groupBy(F.xxhash64("text").alias("t")).agg(F.min("doc_id").alias("doc_id")).where("doc_id is not null").select("doc_id")
+    ids = docs.sparkSession.createDataFrame(sample_rows(one, SAMPLE), "doc_id long")
+    sample = sorted({r.doc_id: r for r in rows.join(F.broadcast(ids), "doc_id").collect()}.values(), key=lambda r: r.doc_id)
+    return fit([r.text for r in sample], [r.lang for r in sample])
+
+
+def with_language(docs: DataFrame, least_score: float = LEAST_SCORE, id_col: str = "doc_id", text_col: str = "text", lang_col: str = "lang") -> DataFrame:
+    """The rows of ``docs``, all columns, whose language is told with ``least_score``; ``und`` goes.
+
+    Nothing is shuffled. If no row can be learnt from, all rows are ``und``.
+    """
+    shared = docs.sparkSession.sparkContext.broadcast(trained(docs, None, id_col, text_col, lang_col))
+
+    def run(batches):
+        kernel = shared.value
+        for batch in batches:
+            for at in range(0, batch.num_rows, 512):
+                part = batch.slice(at, 512)
+                names, score = kernel.predict(part.column(text_col).to_pylist())
+                yield part.filter(pa.array([n != "und" and s >= least_score for n, s in zip(names, score, strict=True)], pa.bool_()))
+
+    return docs.mapInArrow(run, docs.schema)
+
+
 def identify(docs: DataFrame, learn_from=None, id_col: str = "doc_id", text_col: str = "text", lang_col: str = "lang") -> DataFrame:
     """Per input row: doc_id, lang_pred, score (0 to 1).
 
@@ -112,14 +142,7 @@ def identify(docs: DataFrame, learn_from=None, id_col: str = "doc_id", text_col:
     from, every row is ``und``. Repeated rows get equal results; other columns are not read.
     """
     base = id_and_text(docs, id_col, text_col)
-    rows = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).cast("string").alias("text"), F.col(lang_col).cast("string").alias("lang"))
-    rows = rows.where("lang is not null and text is not null and length(trim(text)) > 0")
-    if learn_from is not None:
-        rows = rows.where(learn_from)
-    one = rows.groupBy(F.xxhash64("text").alias("t")).agg(F.min("doc_id").alias("doc_id")).where("doc_id is not null").select("doc_id")
-    ids = docs.sparkSession.createDataFrame(sample_rows(one, SAMPLE), "doc_id long")
-    sample = sorted({r.doc_id: r for r in rows.join(F.broadcast(ids), "doc_id").collect()}.values(), key=lambda r: r.doc_id)
-    shared = docs.sparkSession.sparkContext.broadcast(fit([r.text for r in sample], [r.lang for r in sample]))
+    shared = docs.sparkSession.sparkContext.broadcast(trained(docs, learn_from, id_col, text_col, lang_col))
 
     def run(batches):
         kernel = shared.value

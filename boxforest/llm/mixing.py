@@ -83,14 +83,39 @@ def mix(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", source_
     Other columns are not read.
     """
     work = Workspace(docs.sparkSession, "mixing")
-    text = F.col(text_col).cast("string")
+    rows = work.write(docs.select(*_row_columns(id_col, text_col, source_col)), "rows")
+    plan, goal = _plan(rows, work, weights, cap)
+    x = rows.join(plan, F.expr(ON), "left").select("doc_id", "size", "source", copies_of_row().alias("copies"))
+    full = x.join(goal.select(F.col("source").alias("gs"), "source_size", "target"), F.expr("source <=> gs"))
+    return full.select("doc_id", "size", "source", "source_size", "target", "copies", (F.col("copies") * F.col("size")).alias("taken"))
+
+
+def resampled(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", source_col: str = "source", weights: tuple = WEIGHTS, cap: int = CAP) -> DataFrame:
+    """The rows of ``docs``, all columns, as often as the mix takes them; rows without words once."""
+    work = Workspace(docs.sparkSession, "mixing")
+    rows = work.write(docs.select(*_row_columns(id_col, text_col, source_col)), "rows")
+    plan, _ = _plan(rows, work, weights, cap)
+    whole = F.struct(*[F.col(f"`{c}`") for c in docs.columns]).alias("whole")
+    x = docs.select(whole, *_row_columns(id_col, text_col, source_col)).join(plan, F.expr(ON), "left").select("whole", copies_of_row().alias("copies"))
+    return x.where("copies > 0").select("whole", F.explode(F.sequence(F.lit(1).cast("long"), "copies"))).select("whole.*")
+
+
+def _row_columns(id_col: str, text_col: str, source_col: str) -> list:
+    text, doc_id = F.col(text_col).cast("string"), F.col(id_col).cast("long")
     size = F.coalesce(F.regexp_count(text, F.lit(WORD_RE)), F.lit(0)).cast("long")
-    rows = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(source_col).cast("string").alias("source"), size.alias("size"), F.xxhash64(F.col(id_col).cast("long"), text, F.lit(29)).bitwiseAND(F.lit((1 << 63) - 1)).alias("h"))
-    rows = work.write(rows, "rows")
-    return _mixed(rows, work, weights, cap)
+    h = F.xxhash64(doc_id, text, F.lit(29)).bitwiseAND(F.lit((1 << 63) - 1))
+    return [doc_id.alias("doc_id"), F.col(source_col).cast("string").alias("source"), size.alias("size"), h.alias("h")]
 
 
-def _mixed(rows: DataFrame, work: Workspace, weights: tuple, cap: int) -> DataFrame:
+ON = "source <=> ps and size = pz"
+
+
+def copies_of_row():
+    return F.when(F.col("size") == 0, F.lit(1)).otherwise(F.coalesce("each", F.lit(0)) + F.coalesce(F.col("h") <= F.col("last"), F.lit(False)).cast("int")).cast("long")
+
+
+def _plan(rows: DataFrame, work: Workspace, weights: tuple, cap: int) -> tuple[DataFrame, DataFrame]:
+    """(ps, pz, each, last): copies of a cell's documents, and the hash up to which they get one more; the goals."""
     cells = work.write(rows.groupBy(F.col("source").alias("cells_source"), "size").agg(F.count("*").alias("n")), "cells")
     per = cells.groupBy(F.col("cells_source").alias("source")).agg(F.sum(F.col("n") * F.col("size")).alias("source_size"), F.max("size").alias("largest"))
     per = work.write(per, "sources")
@@ -118,17 +143,13 @@ def _mixed(rows: DataFrame, work: Workspace, weights: tuple, cap: int) -> DataFr
     # the hash up to which documents of a cell get one more: counts per hash bucket, then the one bucket that is cut
     bucket = F.shiftright("h", BUCKET_SHIFT)
     need = plan.where("extra > 0").select(F.col("source").alias("ps"), F.col("size").alias("pz"), "extra")
-    on = F.expr("source <=> ps and size = pz")
-    counts = rows.join(need, on).groupBy("source", "size", "extra", bucket.alias("bucket")).agg(F.count("*").alias("c"))
+    counts = rows.join(need, F.expr(ON)).groupBy("source", "size", "extra", bucket.alias("bucket")).agg(F.count("*").alias("c"))
     upto = F.sum("c").over(Window.partitionBy("source", "size").orderBy("bucket").rowsBetween(Window.unboundedPreceding, 0))
     cut = counts.withColumn("upto", upto).where("upto >= extra and upto - c < extra").select(F.col("source").alias("ps"), F.col("size").alias("pz"), F.col("bucket").alias("cut"), (F.col("extra") - F.col("upto") + F.col("c")).alias("left"))
-    tied = rows.join(cut, on).where(bucket == F.col("cut")).groupBy("source", "size", "cut", "left", "h").agg(F.count("*").alias("c"))
+    tied = rows.join(cut, F.expr(ON)).where(bucket == F.col("cut")).groupBy("source", "size", "cut", "left", "h").agg(F.count("*").alias("c"))
     upto = F.sum("c").over(Window.partitionBy("source", "size").orderBy("h").rowsBetween(Window.unboundedPreceding, 0))
     below = F.shiftleft("cut", BUCKET_SHIFT) - 1
     last = tied.withColumn("upto", upto).groupBy(F.col("source").alias("ps"), F.col("size").alias("pz"), "cut").agg(F.max(F.when(F.col("upto") <= F.col("left"), F.col("h"))).alias("h"))
     last = last.select("ps", "pz", F.coalesce("h", below).alias("last"))
-    plan = work.write(plan.select("source", "size", "each").join(last, on, "left").select(F.col("source").alias("ps"), F.col("size").alias("pz"), "each", F.coalesce("last", F.lit(-1)).alias("last")), "copies")
-    copies = F.when(F.col("size") == 0, F.lit(1)).otherwise(F.coalesce("each", F.lit(0)) + (F.col("h") <= F.col("last")).cast("int")).cast("long")
-    x = rows.join(plan, on, "left").select("doc_id", "size", "source", copies.alias("copies"))
-    full = x.join(goal.select(F.col("source").alias("gs"), "source_size", "target"), F.expr("source <=> gs"))
-    return full.select("doc_id", "size", "source", "source_size", "target", "copies", (F.col("copies") * F.col("size")).alias("taken"))
+    plan = work.write(plan.select("source", "size", "each").join(last, F.expr(ON), "left").select(F.col("source").alias("ps"), F.col("size").alias("pz"), "each", F.coalesce("last", F.lit(-1)).alias("last")), "copies")
+    return plan, goal

@@ -241,3 +241,18 @@ def near_duplicates(docs: DataFrame, width: int = 5, percent: int = 80, id_col:
         links = links.union(work.write(x.join(y, ["band", "key"]).where(same).select("a", "b").distinct(), "most"))
     groups = components(links.union(copies), work, "all")
     return rows.select("doc_id", "n_shingles").join(groups.withColumnRenamed("node", "doc_id"), "doc_id", "left").select("doc_id", "n_shingles", F.coalesce("component", "doc_id").alias("component_id"), (F.col("doc_id") == F.coalesce("component", "doc_id")).alias("k")).select("doc_id", "n_shingles", "component_id", F.coalesce("k", F.lit(True)).alias("kept"))
+
+
+def deduplicated(docs: DataFrame, width: int = 5, percent: int = 80, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+    """The rows of ``docs``, all columns, that stay: one of each group; of rows that share an id, one.
+
+    Rows with a null id, and texts without a shingle under an id of their own, all stay.
+    """
+    work = Workspace(docs.sparkSession, "dedup")
+    marks = work.write(near_duplicates(docs, width, percent, id_col, text_col).select(F.col("doc_id").alias("__id"), "kept"), "marks")
+    stay = docs.join(marks.where("kept").select("__id").distinct(), F.col(id_col).cast("long").eqNullSafe(F.col("__id")), "left_semi")
+    again = marks.where("__id is not null").groupBy("__id").count().where("count > 1").select("__id")
+    if again.isEmpty():
+        return stay
+    same = F.col(id_col).cast("long") == F.col("__id")
+    return stay.join(again, same, "left_anti").unionByName(stay.join(again, same, "left_semi").dropDuplicates([id_col]))

@@ -230,6 +230,32 @@ def labelled_sample(docs: DataFrame, labels: DataFrame, target: str, lang_col: s
     return sorted({(r.doc_id, r.label): r for r in rows}.values(), key=lambda r: (r.doc_id, r.label))
 
 
+def trained(docs: DataFrame, labels: DataFrame, learn_from=None, id_col: str = "doc_id", text_col: str = "text", lang_col: str = "lang") -> tuple[Net, dict]:
+    """The net and the thresholds by language."""
+    named = docs.select(F.col(id_col).alias("doc_id"), F.col(text_col).alias("text"), *([F.col(lang_col)] if lang_col in docs.columns else []))
+    usable = labels if learn_from is None else labels.where(learn_from)
+    rows = labelled_sample(named, usable, "toxic", lang_col)
+    texts, y, langs = [r.text for r in rows], [r.label for r in rows], [r.lang for r in rows]
+    net = fit(texts, y)
+    return net, thresholds(net, texts, y, langs)
+
+
+def without_toxic(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col: str = "text", lang_col: str = "lang") -> DataFrame:
+    """The rows of ``docs``, all columns, that are not flagged; nothing is shuffled."""
+    shared = docs.sparkSession.sparkContext.broadcast(trained(docs, labels, None, id_col, text_col, lang_col))
+
+    def run(batches):
+        (net, limits), bucket = shared.value, Buckets()
+        for batch in batches:
+            for at in range(0, batch.num_rows, 512):
+                part = batch.slice(at, 512)
+                s = net.scores([bucket(t.as_py()) for t in part.column(text_col).cast(pa.string())])
+                langs = part.column(lang_col).to_pylist() if lang_col in part.schema.names else [None] * len(s)
+                yield part.filter(pa.array([x < limits.get(k, 0.5) for x, k in zip(s, langs, strict=True)], pa.bool_()))
+
+    return docs.mapInArrow(run, docs.schema)
+
+
 def score(docs: DataFrame, labels: DataFrame, learn_from=None, id_col: str = "doc_id", text_col: str = "text", lang_col: str = "lang") -> DataFrame:
     """Per input row: doc_id, score (0 to 1), predicted (score >= 0.5), threshold, flagged.
 
@@ -238,12 +264,7 @@ def score(docs: DataFrame, labels: DataFrame, learn_from=None, id_col: str = "do
     rows get equal values. Without usable labels the score is that of an untrained net. Extra columns are
     not read; a missing language column means that every threshold is 0.5.
     """
-    named = docs.withColumnsRenamed({id_col: "doc_id", text_col: "text"}) if (id_col, text_col) != ("doc_id", "text") else docs
-    usable = labels if learn_from is None else labels.where(learn_from)
-    rows = labelled_sample(named, usable, "toxic", lang_col)
-    texts, y, langs = [r.text for r in rows], [r.label for r in rows], [r.lang for r in rows]
-    net = fit(texts, y)
-    limits = thresholds(net, texts, y, langs)
+    net, limits = trained(docs, labels, learn_from, id_col, text_col, lang_col)
     sc = docs.sparkSession.sparkContext
     shared = sc.broadcast(net)
 
