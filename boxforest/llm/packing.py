@@ -124,8 +124,8 @@ def pack(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", tokeni
         for batch in batches:
             out = []
             ids = batch.column("doc_id").to_pylist()
-            for doc_id, text in zip(ids, batch.column("text"), strict=True):
-                data, at = encode(text.as_py()), 0
+            for doc_id, data in zip(ids, encode.many(t.as_py() for t in batch.column("text")), strict=True):
+                at = 0
                 total = len(data) // 4
                 for length in cut(total):
                     full = bins.put((doc_id, at, length, zlib.crc32(data[4 * at : 4 * (at + length)]), total))

@@ -170,9 +170,9 @@ def write_shards(docs: DataFrame, folder_uri: str, id_col: str = "doc_id", text_
         shard = TaskContext.get().partitionId()
         encode, out, name = WordIds(tokenizer, end_id), None, f"shard-{shard:06d}.sst"
         for batch in batches:
-            for doc_id, text in zip(batch.column("doc_id").to_pylist(), batch.column("text"), strict=True):
+            for doc_id, ids in zip(batch.column("doc_id").to_pylist(), encode.many(t.as_py() for t in batch.column("text")), strict=True):
                 out = out or Writer(folder_uri, name, width)
-                out.add(key_of(doc_id), encode(text.as_py()))
+                out.add(key_of(doc_id), ids)
         if out:
             out.close()
             yield pa.RecordBatch.from_arrays([pa.array([shard]), pa.array([name]), pa.array([len(out.keys)]), pa.array([out.tokens])], ["shard", "name", "entries", "tokens"])

@@ -3,15 +3,21 @@
 A pretokenizer that never joins text across ASCII white space encodes a text as the concatenation of
 its words, so ids are remembered per word (up to a bound) and a text costs one lookup per word.
 ``word_bpe_49k`` is of that kind: it drops white space and its rules and special tokens hold none.
+
+Words that are new are gathered over a block of texts. If one is Latin letters and then ASCII punctuation,
+its pre-tokens are known without the pipeline (letters; the punctuation), and the letters go straight
+to the tokenizer's BPE model; all others, and any other kind of tokenizer file, take the whole pipeline.
 """
 
 from __future__ import annotations
 
+import json
 import uuid
-
-import numpy as np
+from array import array
 
 END_ID = 2
+PUNCTUATION = "!\"#$%&'()*+,-./:;<=>?@[\\]^_`{|}~"
+BLOCK_WORDS = 300_000
 
 
 def default_path() -> str:
@@ -20,27 +26,84 @@ def default_path() -> str:
     return _tokenizer_assets.path("word_bpe_49k.json")
 
 
+def byte_characters() -> dict[int, str]:
+    """The characters that stand for bytes in byte-level vocabularies: printable ones for themselves, the
+    others counted up from 256."""
+    own = [*range(33, 127), *range(161, 173), *range(174, 256)]
+    rest = [b for b in range(256) if b not in own]
+    return {b: chr(b) for b in own} | {b: chr(256 + i) for i, b in enumerate(rest)}
+
+
 class WordIds:
     """Ids of whole texts as little-endian unsigned 32-bit integers, the end id appended."""
 
-    def __init__(self, path: str | None = None, end_id: int = END_ID, bound: int = 400_000):
+    def __init__(self, path: str | None = None, end_id: int = END_ID, bound: int = 600_000):
+        import os
+
+        os.environ["TOKENIZERS_PARALLELISM"] = "false"  # a task has one core
         from tokenizers import Tokenizer
 
-        self.tokenizer = Tokenizer.from_file(path or default_path())
-        self.end, self.known, self.bound = np.array([end_id], "<u4").tobytes(), {}, bound
-
-    def __call__(self, text: str | None) -> bytes:
-        words = text.encode("utf-8", "surrogatepass").split() if text else []
-        known = self.known
-        if len(known) > self.bound:
-            known.clear()
-        try:
-            return b"".join([known[w] for w in words]) + self.end
-        except KeyError:
-            new = [w for w in dict.fromkeys(words) if w not in known]
-            for w, e in zip(new, self.tokenizer.encode_batch([w.decode("utf-8", "replace") for w in new], add_special_tokens=False), strict=True):
-                known[w] = np.array(e.ids, "<u4").tobytes()
-            return b"".join([known[w] for w in words]) + self.end
+        path = path or default_path()
+        self.tokenizer = Tokenizer.from_file(path)
+        self.end, self.known, self.bound = array("I", [end_id]).tobytes(), {}, bound
+        with open(path, encoding="utf-8") as f:
+            plan = json.load(f)
+        split = [x for x in (plan.get("pre_tokenizer") or {}).get("pretokenizers", []) if x["type"] == "Split"]
+        norms = [x["type"] for x in (plan.get("normalizer") or {}).get("normalizers", [])]
+        self.direct = norms == ["NFC", "Replace", "Lowercase"] and len(split) == 1 and split[0]["pattern"] == {"Regex": "'s|'t|'re|'ve|'m|'ll|'d|[\\p{L}]+|[\\p{N}]|[^\\s\\p{L}\\p{N}]+"}
+        self.characters, self.tails = byte_characters(), {}
+
+    def _letters(self, core: str) -> bytes:
+        """Ids of lower-case Latin letters by the BPE model alone."""
+        if not core.isascii():
+            core = core.encode().decode("latin-1").translate(self.characters)
+        return array("I", [t.id for t in self.tokenizer.model.tokenize(core)]).tobytes()
+
+    def _learn(self, new: set[bytes]) -> None:
+        known, slow = self.known, []
+        for w in new:
+            try:
+                low = w.decode().lower() if self.direct else ""
+            except UnicodeDecodeError:  # lone surrogates
+                low = ""
+            core = low.rstrip(PUNCTUATION)
+            if not core.isalpha() or max(core) > "\u024f" or "\u0130" in w.decode() or len(core) > 64:
+                slow.append(w)
+                continue
+            raw = core.encode()
+            ids = known.get(raw)
+            if ids is None:
+                ids = known[raw] = self._letters(core)
+            if len(core) < len(low):
+                tail = low[len(core) :].encode()
+                if tail not in self.tails:
+                    self.tails[tail] = array("I", self.tokenizer.encode(tail.decode(), add_special_tokens=False).ids).tobytes()
+                ids += self.tails[tail]
+            known[w] = ids
+        if slow:
+            for w, e in zip(slow, self.tokenizer.encode_batch_fast([w.decode("utf-8", "replace") for w in slow], add_special_tokens=False), strict=True):
+                known[w] = array("I", e.ids).tobytes()
+
+    def many(self, texts):
+        """Yields the ids of each text, null and empty ones as the end id alone."""
+        held, size = [], 0
+        for text in texts:
+            held.append(text.encode("utf-8", "surrogatepass").split() if text else [])
+            size += len(held[-1])
+            if size >= BLOCK_WORDS:
+                yield from self._block(held)
+                held, size = [], 0
+        yield from self._block(held)
+
+    def _block(self, held: list[list[bytes]]):
+        if len(self.known) > self.bound:
+            self.known.clear()
+        new = set().union(*held) - self.known.keys()
+        if new:
+            self._learn(new)
+        get = self.known.__getitem__
+        for words in held:
+            yield b"".join(map(get, words)) + self.end
 
 
 def open_fs(uri: str):
