@@ -17,7 +17,7 @@ from array import array
 
 END_ID = 2
 PUNCTUATION = "!\"#$%&'()*+,-./:;<=>?@[\\]^_`{|}~"
-BLOCK_WORDS = 300_000
+BLOCK_WORDS = 150_000
 
 
 def default_path() -> str:
@@ -37,7 +37,7 @@ def byte_characters() -> dict[int, str]:
 class WordIds:
     """Ids of whole texts as little-endian unsigned 32-bit integers, the end id appended."""
 
-    def __init__(self, path: str | None = None, end_id: int = END_ID, bound: int = 600_000):
+    def __init__(self, path: str | None = None, end_id: int = END_ID, bound: int = 250_000):
         import os
 
         os.environ["TOKENIZERS_PARALLELISM"] = "false"  # a task has one core
@@ -96,9 +96,10 @@ class WordIds:
         yield from self._block(held)
 
     def _block(self, held: list[list[bytes]]):
-        if len(self.known) > self.bound:
-            self.known.clear()
-        new = set().union(*held) - self.known.keys()
+        here = set().union(*held)
+        if len(self.known) > self.bound:  # what this block needs stays, so frequent words are never learnt again
+            self.known = {w: self.known[w] for w in here if w in self.known}
+        new = here - self.known.keys()
         if new:
             self._learn(new)
         get = self.known.__getitem__
