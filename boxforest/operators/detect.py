@@ -89,8 +89,9 @@ def projected_frequency(points: DataFrame, axis: int, width: float, group: str |
     x = F.col(f"x{axis}")
     keys = [group] if group else []
     counts = points.groupBy(*keys, x.alias("anchor")).agg(F.count("*").alias("m"))
-    w = Window.partitionBy(*(keys or [F.lit(0)])).orderBy("anchor").rangeBetween(0, width)
-    return counts.select(*keys, "anchor", F.sum("m").over(w).alias("n"))
+    by = f"`{group}`" if group else "0"
+    ahead = F.expr(f"sum(m) OVER (PARTITION BY {by} ORDER BY anchor RANGE BETWEEN CURRENT ROW AND {width!r}D FOLLOWING)")
+    return counts.select(*keys, "anchor", ahead.alias("n"))
 
 
 def mpf_survivors(points: DataFrame, d: int, s: float, f: float) -> DataFrame:
