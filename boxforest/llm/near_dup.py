@@ -14,9 +14,9 @@ digest of the set). Representatives are put into band buckets; in every bucket e
 with the bucket's smallest member, on full sets. Verified links are grouped (union-find inside the
 partitions, then rounds of minimum labels with pointer jumping). Buckets that still hold more than one
 component get every pair that crosses components compared: pairs that are connected already can't
-change the result and are never formed. Buckets of up to SMALL members list these pairs; in larger ones
-the exact comparison is part of the join's condition, behind one on the compact signatures, so that
-only links come out. No step sees an unbounded group in one task.
+change the result and are never formed. Buckets of up to SMALL members list these pairs; larger ones are
+cut into blocks of bounded size that meet two at a time, compared in vectors, so that only links come out.
+No step sees an unbounded group in one task.
 
 A pair with similarity J shares a band with probability 1-(1-J^4)^31, over 0.9999999 at J = 0.8.
 """
@@ -32,8 +32,9 @@ from .common import WordHash, Workspace, id_and_text, map_arrow, mix64, words_of
 
 SLOTS, ROWS = 127, 4
 BANDS = SLOTS // ROWS
-#: Open buckets up to this size list their pairs; larger ones compare inside the join and list links only.
+#: Open buckets up to this size list their pairs; larger ones are compared block by block and list links only.
 SMALL = 64
+BLOCK = 1024  # members of a large bucket that meet at once
 #: Of the 248 bits of two sketches 25 are expected to differ at similarity 0.8, with a deviation of 5.7; more
 #: than this differ with probability 1e-7.
 MOST_UNEQUAL = 56
@@ -139,12 +140,49 @@ def full_sets(docs: DataFrame, width: int) -> DataFrame:
     return map_arrow(docs, run, "doc_id long, elements array<long>")
 
 
-def verified(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
-    """Those pairs (a, b) whose full sets reach the similarity, by exact integer comparison."""
+def compared(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
+    """(a, b, similarity, linked) of pairs by their full sets; linked is an exact comparison of integers."""
     left = sets.select(F.col("doc_id").alias("a"), F.col("elements").alias("ea"))
     right = sets.select(F.col("doc_id").alias("b"), F.col("elements").alias("eb"))
-    both = F.size(F.array_intersect("ea", "eb"))
-    return pairs.join(left, "a").join(right, "b").where(100 * both >= percent * (F.size("ea") + F.size("eb") - both)).select("a", "b").distinct()
+    x = pairs.join(left, "a").join(right, "b").select("a", "b", F.size("ea").alias("na"), F.size("eb").alias("nb"), F.size(F.array_intersect("ea", "eb")).alias("both"))
+    union = F.col("na") + F.col("nb") - F.col("both")
+    return x.select("a", "b", (F.col("both") / union).alias("similarity"), (100 * F.col("both") >= percent * union).alias("linked"))
+
+
+def verified(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
+    return compared(pairs, sets, percent).where("linked").select("a", "b").distinct()
+
+
+def _block_links(t, percent: int):
+    """Links across components between two blocks of one bucket (or inside one block).
+
+    Three vector tests leave few pairs: sizes; distances to the hub (one minus the similarity is a metric, so
+    members whose distances to the hub differ by more than a link's can't be linked); bit sketches. What is
+    left is compared on full sets, in the first bucket that the pair shares.
+    """
+    import pandas as pd
+
+    t = t.sort_values("doc_id", ignore_index=True)
+    x, y = t[t.block == t.one.iloc[0]], t[t.block == t.two.iloc[0]]
+    out, band, same = [], int(t.band.iloc[0]), t.one.iloc[0] == t.two.iloc[0]
+    if len(x) and len(y):
+        xs, ys = (np.stack([v[f"s{i}"].to_numpy() for i in range(4)], axis=1).view(np.uint64) for v in (x, y))
+        xb, yb = (np.stack(v["bands"].to_numpy()) for v in (x, y))
+        xe, ye = list(x["elements"]), list(y["elements"])
+        xi, yi, xn, yn = x.doc_id.to_numpy(), y.doc_id.to_numpy(), x.n.to_numpy(), y.n.to_numpy()
+        xc, yc, xj, yj = x.component.to_numpy(), y.component.to_numpy(), x.j.to_numpy(float), y.j.to_numpy(float)
+        for i in range(len(xi)):
+            ok = (yc != xc[i]) & (100 * np.minimum(yn, xn[i]) >= percent * np.maximum(yn, xn[i])) & ~(np.abs(yj - xj[i]) > 1 - percent / 100 + 1e-9)
+            if same:
+                ok &= yi > xi[i]
+            at = np.flatnonzero(ok)
+            at = at[np.bitwise_count(ys[at] ^ xs[i]).sum(axis=1) <= MOST_UNEQUAL]
+            at = at[(yb[at] == xb[i]).argmax(axis=1) == band]
+            for j in at:
+                both = len(np.intersect1d(xe[i], ye[j], assume_unique=True))
+                if 100 * both >= percent * (xn[i] + yn[j] - both):
+                    out.append((max(xi[i], yi[j]), min(xi[i], yi[j])))
+    return pd.DataFrame(out, columns=["a", "b"], dtype="int64")
 
 
 def _local_union(batches):
@@ -212,10 +250,11 @@ def near_duplicates(docs: DataFrame, width: int = 5, percent: int = 80, id_col:
     near = lambda x, y: (100 * F.least(x, y) >= percent * F.greatest(x, y))  # noqa: E731  no other pair can reach it
     pairs = work.write(bucket.where((F.col("doc_id") != F.col("hub.doc_id")) & near(F.col("n"), F.col("hub.n"))).select(F.col("doc_id").alias("a"), F.col("hub.doc_id").alias("b")).distinct(), "pairs")
     sets = work.write(full_sets(base.join(bucket.select("doc_id").distinct(), "doc_id", "left_semi"), width), "sets")
-    links = work.write(verified(pairs, sets, percent), "links")
+    to_hub = work.write(compared(pairs, sets, percent), "to-hub")
+    links = to_hub.where("linked").select("a", "b").distinct()
     groups = components(links, work, "groups")
 
-    mine = bucket.select("band", "key", "doc_id", "n").join(groups.withColumnRenamed("node", "doc_id"), "doc_id", "left").withColumn("component", F.coalesce("component", "doc_id"))
+    mine = bucket.select("band", "key", "doc_id", "n", F.col("hub.doc_id").alias("hub")).join(groups.withColumnRenamed("node", "doc_id"), "doc_id", "left").withColumn("component", F.coalesce("component", "doc_id"))
     sized = mine.groupBy("band", "key", "component").agg(F.count("*").alias("c"))
     open_ = sized.groupBy("band", "key").agg(F.count("*").alias("k"), F.sum("c").alias("size"), F.max(F.struct("c", "component")).alias("top")).where("k > 1").select("band", "key", "size", F.col("top.component").alias("main"))
     rest = work.write(mine.join(open_, ["band", "key"]), "open")
@@ -231,14 +270,14 @@ def near_duplicates(docs: DataFrame, width: int = 5, percent: int = 80, id_col:
         cross = x.join(y, ["band", "key"]).where(crosses).select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b")).distinct().join(pairs, ["a", "b"], "left_anti")
         links = links.union(work.write(verified(work.write(cross, "cross"), sets, percent), "more"))
     if not many.isEmpty():
-        more = ("bands", "s0", "s1", "s2", "s3", "elements")
-        x, y = sides(many.join(linked.select("doc_id", *more[:-1]).dropDuplicates(["doc_id"]), "doc_id").join(sets, "doc_id"), *more)
-        unequal = sum((F.bit_count(F.col(f"s{i}_a").bitwiseXOR(F.col(f"s{i}_b"))) for i in range(4)), F.lit(0))
-        earlier = F.arrays_overlap(F.slice("bands_a", F.lit(1), F.col("band")), F.slice("bands_b", F.lit(1), F.col("band")))
-        both = F.size(F.array_intersect("elements_a", "elements_b"))
-        # cheap tests first; a condition that compiles to much code would never leave the interpreter
-        same = crosses & (unequal <= MOST_UNEQUAL) & ~earlier & (100 * both >= percent * (F.col("na") + F.col("nb") - both))
-        links = links.union(work.write(x.join(y, ["band", "key"]).where(same).select("a", "b").distinct(), "most"))
+        marks = linked.select("doc_id", "s0", "s1", "s2", "s3", "bands").dropDuplicates(["doc_id"])
+        near_hub = to_hub.groupBy(F.col("a").alias("doc_id"), F.col("b").alias("hub")).agg(F.max("similarity").alias("j"))
+        many = many.join(near_hub, ["doc_id", "hub"], "left").withColumn("j", F.when(F.col("doc_id") == F.col("hub"), 1.0).otherwise(F.col("j")))
+        blocks = F.ceil(F.col("size") / BLOCK).cast("int")
+        many = many.join(marks, "doc_id").join(sets, "doc_id").withColumn("block", F.pmod(F.xxhash64("doc_id"), blocks).cast("int"))
+        many = many.withColumn("other", F.explode(F.sequence(F.lit(0), blocks - 1))).withColumn("one", F.least("block", "other")).withColumn("two", F.greatest("block", "other")).drop("other", "hub", "size")
+        found = many.groupBy("band", "key", "one", "two").applyInPandas(lambda t: _block_links(t, percent), "a long, b long")
+        links = links.union(work.write(found.distinct(), "most"))
     groups = components(links.union(copies), work, "all")
     return rows.select("doc_id", "n_shingles").join(groups.withColumnRenamed("node", "doc_id"), "doc_id", "left").select("doc_id", "n_shingles", F.coalesce("component", "doc_id").alias("component_id"), (F.col("doc_id") == F.coalesce("component", "doc_id")).alias("k")).select("doc_id", "n_shingles", "component_id", F.coalesce("k", F.lit(True)).alias("kept"))
 

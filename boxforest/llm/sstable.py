@@ -76,14 +76,14 @@ class Writer:
         self.file, self.width = AtomicFile(folder_uri, name), width
         self.block, self.last, self.index, self.keys, self.tokens = bytearray(), b"", [], [], 0
 
-    def add(self, key: bytes, ids: bytes) -> None:
-        value = ids if self.width == 4 else np.frombuffer(ids, "<u4").astype("<u2").tobytes()
+    def add(self, key: bytes, value: bytes) -> None:
+        """``value``: the ids in ``width`` bytes each."""
         last = self.last if self.block else b""
         shared = next((i for i, (x, y) in enumerate(zip(last, key)) if x != y), min(len(last), len(key)))
         self.block += _varint(shared) + _varint(len(key) - shared) + _varint(len(value)) + key[shared:] + value
         self.last = key
         self.keys.append(key)
-        self.tokens += len(ids) // 4
+        self.tokens += len(value) // self.width
         if len(self.block) >= BLOCK:
             self._flush()
 
@@ -157,22 +157,37 @@ class Reader:
         return found
 
 
-def write_shards(docs: DataFrame, folder_uri: str, id_col: str = "doc_id", text_col: str = "text", tokenizer: str | None = None, end_id: int = END_ID, width: int = 2) -> DataFrame:
+def _narrow(ids: bytes, width: int) -> bytes:
+    return ids if width == 4 else np.frombuffer(ids, "<u4").astype("<u2").tobytes()
+
+
+def write_shards(docs: DataFrame, work: Workspace, folder_uri: str, id_col: str = "doc_id", text_col: str = "text", tokenizer: str | None = None, end_id: int = END_ID, width: int = 2) -> DataFrame:
     """Encodes all rows and writes them in ascending id order; one row per shard: shard, name, entries, tokens.
 
-    Null ids come first. Null and empty texts are the end id alone. Rows with equal ids are ordered by text;
-    a hot id may span shards. The number of shards follows the session's shuffle partitions.
+    Null ids come first. Null and empty texts are the end id alone. Rows with equal ids are in an order
+    that their token ids settle; a hot id may span shards. The number of shards follows the session's shuffle partitions.
     """
-    base = id_and_text(docs, id_col, text_col)
-    ordered = base.repartitionByRange(F.asc_nulls_first("doc_id"), F.xxhash64("text")).sortWithinPartitions(F.asc_nulls_first("doc_id"), F.xxhash64("text"), F.asc_nulls_first("text"))
+
+    def encode(batches):
+        ids_of = WordIds(tokenizer, end_id)
+        for batch in batches:
+            for at in range(0, batch.num_rows, 1024):
+                part = batch.slice(at, 1024)
+                ids = pa.array([_narrow(x, width) for x in ids_of.many(t.as_py() for t in part.column("text"))], pa.binary())
+                yield pa.RecordBatch.from_arrays([part.column("doc_id"), ids], ["doc_id", "ids"])
+
+    # ids are a fraction of the text's size, so they are what is moved and sorted
+    base = work.write(id_and_text(docs, id_col, text_col).mapInArrow(encode, "doc_id long, ids binary"), "ids")
+    first = F.asc_nulls_first("doc_id")
+    ordered = base.repartitionByRange(first, F.xxhash64("ids")).sortWithinPartitions(first, F.xxhash64("ids"))
 
     def run(batches):
         shard = TaskContext.get().partitionId()
-        encode, out, name = WordIds(tokenizer, end_id), None, f"shard-{shard:06d}.sst"
+        out, name = None, f"shard-{shard:06d}.sst"
         for batch in batches:
-            for doc_id, ids in zip(batch.column("doc_id").to_pylist(), encode.many(t.as_py() for t in batch.column("text")), strict=True):
+            for doc_id, ids in zip(batch.column("doc_id").to_pylist(), batch.column("ids"), strict=True):
                 out = out or Writer(folder_uri, name, width)
-                out.add(key_of(doc_id), ids)
+                out.add(key_of(doc_id), ids.as_py())
         if out:
             out.close()
             yield pa.RecordBatch.from_arrays([pa.array([shard]), pa.array([name]), pa.array([len(out.keys)]), pa.array([out.tokens])], ["shard", "name", "entries", "tokens"])
@@ -206,5 +221,5 @@ def round_trip(docs: DataFrame) -> DataFrame:
     """Writes shards of all rows to a new shared folder and describes the documents as read back."""
     work = Workspace(docs.sparkSession, "sstable")
     folder = f"{work.path}/shards"
-    shards = write_shards(docs, folder).collect()  # one row per shard
+    shards = write_shards(docs, work, folder).collect()  # one row per shard
     return read_shards(shards, folder, docs.sparkSession)

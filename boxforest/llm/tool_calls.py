@@ -66,16 +66,19 @@ def levels(units: DataFrame, edges: DataFrame, work: Workspace) -> DataFrame:
     edges = edges.join(units.select("conv_id", F.col("call_id").alias("dep")), ["conv_id", "dep"], "left_semi").distinct()
     edges = work.write(edges.select("conv_id", "call_id", "dep"), "edges")
     need = edges.groupBy("conv_id", "call_id").agg(F.count("*").alias("need"))
-    done = work.write(units.join(need, ["conv_id", "call_id"], "left_anti").select("conv_id", "call_id", F.lit(0).cast("long").alias("level")), "level-0")
+    # need: dependencies not yet settled; a unit is settled in the round in which none is left
+    state = units.join(need, ["conv_id", "call_id"], "left").select("conv_id", "call_id", F.coalesce("need", F.lit(0)).alias("need"))
+    state = work.write(state.withColumn("level", F.when(F.col("need") == 0, F.lit(0).cast("long"))), "level-0")
     step = 0
     while True:
+        last = state.where(F.col("level") == step).select("conv_id", F.col("call_id").alias("dep"))
+        hit = edges.join(last, ["conv_id", "dep"]).groupBy("conv_id", "call_id").agg(F.count("*").alias("hit"))
         step += 1
-        met = edges.join(done.select("conv_id", F.col("call_id").alias("dep"), "level"), ["conv_id", "dep"]).groupBy("conv_id", "call_id").agg(F.count("*").alias("met"), (F.max("level") + 1).alias("level"))
-        new = met.join(need, ["conv_id", "call_id"]).where((F.col("met") == F.col("need")) & (F.col("level") == step)).select("conv_id", "call_id", "level")
-        new = work.write(new, f"level-{step}")
-        if new.isEmpty():
-            return done
-        done = done.unionByName(new)
+        x = state.join(hit, ["conv_id", "call_id"], "left").withColumn("need", F.col("need") - F.coalesce("hit", F.lit(0)))
+        level = F.when(F.col("hit").isNotNull() & (F.col("need") == 0), F.lit(step).cast("long")).otherwise(F.col("level"))
+        state = work.write(x.select("conv_id", "call_id", "need", level.alias("level")), f"level-{step}")
+        if state.where(F.col("level") == step).isEmpty():
+            return state.where("level is not null").select("conv_id", "call_id", "level")
 
 
 def link(messages: DataFrame, schemas: Schemas = ANSWER) -> DataFrame:
@@ -113,11 +116,10 @@ def link(messages: DataFrame, schemas: Schemas = ANSWER) -> DataFrame:
         .otherwise("linked")
     )
     depth = F.when(state.isin("none", "orphan_result"), F.lit(0)).when(state == "cycle", None).otherwise(2 * F.coalesce("level", F.lit(0)) + result.cast("int"))
-    errors = F.when(call, schema_errors(schemas))
+    start = F.coalesce(F.concat(F.lit('{"arguments":'), F.to_json("parsed")), F.regexp_replace(F.to_json(F.struct("arguments")), r"\}$", ""))
     plain = F.to_json(F.struct("call_id", "content", "kind", "role", "tool", "turn"))
-    arguments = F.coalesce(F.to_json("parsed"), F.to_json(F.array("arguments")).substr(F.lit(2), F.length(F.to_json(F.array("arguments"))) - 2))
-    canonical = F.when(call & F.col("arguments").isNotNull(), F.concat(F.lit('{"arguments":'), arguments, F.lit(","), plain.substr(F.lit(2), F.length(plain)))).otherwise(plain)
-    return x.select(
-        "conv_id", "turn", "kind", "call_id", state.alias("link"), depth.cast("long").alias("depth"),
-        F.when(call, F.size(errors) == 0).alias("valid"), F.when(call, F.array_join(errors, ";")).alias("errors"), canonical.alias("canonical"),
-    )
+    canonical = F.when(call & F.col("arguments").isNotNull(), F.concat(start, F.regexp_replace(plain, r"^\{", ","))).otherwise(plain)
+    errors = F.when(call, schema_errors(schemas)).alias("e")
+    x = x.select("conv_id", "turn", "kind", "call_id", state.alias("link"), depth.cast("long").alias("depth"), errors, canonical.alias("canonical"))
+    valid = F.when(F.col("e").isNotNull(), F.size("e") == 0)
+    return x.select("conv_id", "turn", "kind", "call_id", "link", "depth", valid.alias("valid"), F.array_join("e", ";").alias("errors"), "canonical")
