@@ -77,8 +77,11 @@ class Net:
         self.out[:-1] = np.tile(np.repeat([0.5, -0.1], FILTERS // 2), len(WIDTHS))
         self.out[-1] = -2
 
-    def pooled(self, docs: list[np.ndarray]) -> tuple:
-        """Pooled activations (docs, filters), the activations per bank, the padded ids, starts, ends."""
+    def pooled(self, docs: list[np.ndarray], go_on: list[bool] | None = None) -> tuple:
+        """Pooled activations (docs, filters), the activations per bank, the padded ids, starts, ends.
+
+        ``go_on``: texts whose last windows are left to the overlapping piece that follows.
+        """
         pad = np.full((max(WIDTHS) - 1, 3), BUCKETS, np.int32)
         ids = np.concatenate([x for d in docs for x in (d if len(d) else pad[:1], pad)])
         ends = np.cumsum([max(len(d), 1) + len(pad) for d in docs])
@@ -92,6 +95,8 @@ class Net:
             # windows that begin in the padding hold no word of the text
             for i in range(1, len(pad) + 1):
                 y[ends - i] = -np.inf
+                if go_on is not None:
+                    y[(ends - len(pad) - i)[go_on]] = -np.inf
             top = np.maximum.reduceat(y, starts, axis=0)
             acts.append(top)
             at.append(y)
@@ -99,19 +104,20 @@ class Net:
 
     def scores(self, docs: list[np.ndarray]) -> np.ndarray:
         """Scores of whole texts; long ones in overlapping pieces, of which the maximum is taken."""
-        pieces, owner = [], []
+        pieces, owner, go_on = [], [], []
         step = PIECE - max(WIDTHS) + 1
         for i, d in enumerate(docs):
             for a in range(0, max(1, len(d) - max(WIDTHS) + 1), step):
                 pieces.append(d[a : a + PIECE])
                 owner.append(i)
+                go_on.append(a + PIECE < len(d))
         tops, a = [], 0
         while a < len(pieces):
             b, size = a, 0
             while b < len(pieces) and (b == a or size + len(pieces[b]) <= PIECE):
                 size += len(pieces[b])
                 b += 1
-            tops.append(self.pooled(pieces[a:b])[0])
+            tops.append(self.pooled(pieces[a:b], np.array(go_on[a:b]))[0])
             a = b
         if not tops:
             return np.empty(0)
