@@ -386,7 +386,8 @@ def merge(segs: list[Segment], domain: Grid, p: int, extent: str = "tight", slac
         both = join_items(live[i].items, live[j].items)
         s = _segment_skew(both, *place, parts, domain, extent)
         gain = (1 + slack) * (live[i].skew + live[j].skew) - s
-        if gain > 0 or gain == 0 and not strict:
+        noise = 1e-9 * (1 + s)  # of floating-point sums
+        if gain > noise or gain >= -noise and not strict:
             heapq.heappush(heap, (-gain, min(i, j), max(i, j), s, place))
 
     starts = sorted(live)
