@@ -3,7 +3,7 @@
 Messages are rows ``conv_id, turn, role, kind, call_id, tool, arguments, depends_on, content``; kind is
 ``call``, ``result`` or ``message``. Calls and results are joined by (conv_id, call_id). A call depends on
 the calls named in ``depends_on``; a unit (a call with its result) gets the level after its deepest
-dependency, level by level, and ``depth`` (2 * level for a call, one more for its result) with turn
+dependency, and ``depth`` (2 * level for a call, one more for its result) with turn
 gives a topological order of a conversation. Arguments are parsed as variants, which hold object
 keys in order, so their text is canonical; schemas compile to column expressions over them.
 
@@ -59,26 +59,40 @@ def schema_errors(schemas: Schemas, parsed: str = "parsed", tool: str = "tool")
 
 
 def levels(units: DataFrame, edges: DataFrame, work: Workspace) -> DataFrame:
-    """(conv_id, call_id, level) of units whose dependencies have no cycle; edges (conv_id, call_id, dep).
+    """(conv_id, call_id, level) of units that no cycle is below; edges (conv_id, call_id, dep).
 
-    Each round settles the units of the next level; their number is the length of the longest chain.
+    The level is the length of the longest chain of dependencies. Units with one dependency jump to the
+    nearest unit with none or several, doubling their reach each round, so that chains cost the logarithm
+    of their length. Units with several dependencies are then settled level by level among themselves.
     """
+    keys = ["conv_id", "call_id"]
     edges = edges.join(units.select("conv_id", F.col("call_id").alias("dep")), ["conv_id", "dep"], "left_semi").distinct()
     edges = work.write(edges.select("conv_id", "call_id", "dep"), "edges")
-    need = edges.groupBy("conv_id", "call_id").agg(F.count("*").alias("need"))
-    # need: dependencies not yet settled; a unit is settled in the round in which none is left
-    state = units.join(need, ["conv_id", "call_id"], "left").select("conv_id", "call_id", F.coalesce("need", F.lit(0)).alias("need"))
-    state = work.write(state.withColumn("level", F.when(F.col("need") == 0, F.lit(0).cast("long"))), "level-0")
-    step = 0
-    while True:
-        last = state.where(F.col("level") == step).select("conv_id", F.col("call_id").alias("dep"))
-        hit = edges.join(last, ["conv_id", "dep"]).groupBy("conv_id", "call_id").agg(F.count("*").alias("hit"))
-        step += 1
-        x = state.join(hit, ["conv_id", "call_id"], "left").withColumn("need", F.col("need") - F.coalesce("hit", F.lit(0)))
-        level = F.when(F.col("hit").isNotNull() & (F.col("need") == 0), F.lit(step).cast("long")).otherwise(F.col("level"))
-        state = work.write(x.select("conv_id", "call_id", "need", level.alias("level")), f"level-{step}")
-        if state.where(F.col("level") == step).isEmpty():
-            return state.where("level is not null").select("conv_id", "call_id", "level")
+    need = work.write(edges.groupBy(*keys).agg(F.count("*").alias("need"), F.min("dep").alias("dep")), "need")
+    jump = work.write(need.where("need = 1").select(*keys, F.col("dep").alias("stop"), F.lit(1).cast("long").alias("far")), "jump-0")
+    for r in range(1, units.count().bit_length() + 2):  # whoever still moves after that runs in a circle
+        on = jump.select("conv_id", F.col("call_id").alias("stop"), F.col("stop").alias("next"), F.col("far").alias("more"))
+        x = jump.join(on, ["conv_id", "stop"], "left")
+        x = x.select(*keys, F.coalesce("next", "stop").alias("stop"), (F.col("far") + F.coalesce("more", F.lit(0))).alias("far"), F.col("next").isNotNull().alias("moved"))
+        x = work.write(x, f"jump-{r}")
+        jump, done = x.drop("moved"), x.where("moved").isEmpty()
+        if done:
+            break
+    settled = work.write(units.join(need, keys, "left_anti").select(*keys, F.lit(0).cast("long").alias("level")), "settled-0")
+    several = need.where("need > 1").select(*keys, "need")
+    if not several.isEmpty():
+        via = edges.join(several, keys).join(jump.select("conv_id", F.col("call_id").alias("dep"), "stop", "far"), ["conv_id", "dep"], "left")
+        via = work.write(via.select(*keys, "need", F.coalesce("stop", "dep").alias("stop"), (F.coalesce("far", F.lit(0)) + 1).alias("far")), "via")
+        step = 0
+        while True:
+            step += 1
+            met = via.join(settled.select("conv_id", F.col("call_id").alias("stop"), "level"), ["conv_id", "stop"]).groupBy(*keys, "need").agg(F.count("*").alias("met"), F.max(F.col("level") + F.col("far")).alias("level"))
+            new = work.write(met.where("met = need").select(*keys, "level").join(settled.select(*keys), keys, "left_anti"), f"new-{step}")
+            if new.isEmpty():
+                break
+            settled = work.write(settled.unionByName(new), f"settled-{step}")
+    behind = jump.join(settled.select("conv_id", F.col("call_id").alias("stop"), "level"), ["conv_id", "stop"])
+    return settled.unionByName(behind.select(*keys, (F.col("level") + F.col("far")).alias("level")))
 
 
 def link(messages: DataFrame, schemas: Schemas = ANSWER) -> DataFrame:

@@ -329,6 +329,23 @@ def test_tool_calls(spark):
     assert got[(1, 3)].canonical.startswith('{"arguments":"not json",') and got[(2, None)].canonical == '{"content":"q\\"\\n","kind":"message","role":"user"}'
 
 
+def test_levels_of_any_graph(spark):
+    rng = np.random.default_rng(3)
+    edges = [(1, f"n{i}", f"n{i - 1}") for i in range(1, 70)]  # a chain, then a graph, then circles
+    edges += [(2, f"g{i}", f"g{j}") for i in range(1, 30) for j in rng.choice(i, min(i, int(rng.integers(0, 4))), replace=False)]
+    edges += [(3, "a", "b"), (3, "b", "a"), (3, "c", "b"), (3, "d", "c"), (3, "d", "e"), (3, "x", "x"), (3, "f", "e"), (3, "f", "gone")]
+    units = sorted({(c, u) for c, u, _ in edges} | {(c, v) for c, _, v in edges if v != "gone"})
+    df = spark.createDataFrame(edges, "conv_id long, call_id string, dep string")
+    got = {(r.conv_id, r.call_id): r.level for r in tool_calls.levels(spark.createDataFrame(units, "conv_id long, call_id string"), df, common.Workspace(spark, "t")).collect()}
+    want = {}
+    for _ in range(100):
+        for u in units:
+            deps = [(c, v) for c, w, v in edges if (c, w) == u and v != "gone"]
+            if all(d in want for d in deps):
+                want[u] = max([want[d] + 1 for d in deps], default=0)
+    assert got == want and ("a" not in {u for c, u in got if c == 3})
+
+
 def test_pipeline_stages(spark, sf):
     import corpus_pipeline as P
 
