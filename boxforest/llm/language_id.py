@@ -112,7 +112,7 @@ def trained(docs: DataFrame, learn_from=None, id_col: str = "doc_id", text_col:
         rows = rows.where(learn_from)
     one = rows.groupBy(F.xxhash64("text").alias("t")).agg(F.min("doc_id").alias("doc_id")).where("doc_id is not null").select("doc_id")
     ids = docs.sparkSession.createDataFrame(sample_rows(one, SAMPLE), "doc_id long")
-    sample = sorted({r.doc_id: r for r in rows.join(F.broadcast(ids), "doc_id").collect()}.values(), key=lambda r: r.doc_id)
+    sample = rows.join(F.broadcast(ids), "doc_id").groupBy("doc_id").agg(F.min(F.struct("text", "lang")).alias("m")).select("doc_id", "m.*").orderBy("doc_id").collect()
     return fit([r.text for r in sample], [r.lang for r in sample])
 
 

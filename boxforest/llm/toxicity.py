@@ -232,8 +232,8 @@ def labelled_sample(docs: DataFrame, labels: DataFrame, target: str, lang_col: s
     y = labels.select(F.col("doc_id").cast("long").alias("doc_id"), F.col(target).cast("int").alias("label")).where(F.col("label").isin(0, 1))
     ids = y.join(x.where("text is not null").select("doc_id", F.xxhash64("text").alias("t")), "doc_id").groupBy("t").agg(F.min(F.struct("doc_id", "label")).alias("m")).select("m.*")
     ids = docs.sparkSession.createDataFrame(sample_rows(ids, bound), "doc_id long, label int")
-    rows = x.join(F.broadcast(ids), "doc_id").collect()
-    return sorted({(r.doc_id, r.label): r for r in rows}.values(), key=lambda r: (r.doc_id, r.label))
+    rows = x.join(F.broadcast(ids), "doc_id").groupBy("doc_id", "label").agg(F.min(F.struct("text", "lang")).alias("m"))  # an id may repeat
+    return rows.select("doc_id", "label", "m.*").orderBy("doc_id", "label").collect()
 
 
 def trained(docs: DataFrame, labels: DataFrame, learn_from=None, id_col: str = "doc_id", text_col: str = "text", lang_col: str = "lang") -> tuple[Net, dict]:
