@@ -45,8 +45,8 @@ class Workspace:
         self.spark, self.path = spark, f"{shared_root(spark)}/boxforest/{name}-{uuid.uuid4().hex}"
         Workspace.made.append((spark, self.path))
 
-    def write(self, df: DataFrame, table: str) -> DataFrame:
-        df.write.parquet(f"{self.path}/{table}")
+    def write(self, df: DataFrame, table: str, compression: str | None = None) -> DataFrame:
+        df.write.parquet(f"{self.path}/{table}", compression=compression)
         return self.spark.read.schema(df.schema).parquet(f"{self.path}/{table}")
 
     @classmethod

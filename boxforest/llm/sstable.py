@@ -2,7 +2,7 @@
 
 A shard holds documents in ascending key order. Layout::
 
-    block*   entries: varint shared | varint rest | varint value bytes | key suffix | value; then crc32
+    block*   zstd of its entries, then crc32; entry: varint shared | rest | value bytes, key suffix, value
     index    per block: u16 key length, last key, u64 offset, u32 length
     bloom    bits of a Bloom filter over the keys
     footer   u64 index offset, u64 bloom offset, u64 entries, u64 tokens, u32 blocks, u8 id width, magic
@@ -73,7 +73,9 @@ class Writer:
     """Keys must come in ascending order; equal keys keep their order."""
 
     def __init__(self, folder_uri: str, name: str, width: int = 2):
-        self.file, self.width = AtomicFile(folder_uri, name), width
+        import zstandard
+
+        self.file, self.width, self.pack = AtomicFile(folder_uri, name), width, zstandard.ZstdCompressor(level=1).compress
         self.block, self.last, self.index, self.keys, self.tokens = bytearray(), b"", [], [], 0
 
     def add(self, key: bytes, value: bytes) -> None:
@@ -89,7 +91,8 @@ class Writer:
 
     def _flush(self) -> None:
         if self.block:
-            data = bytes(self.block) + struct.pack("<I", zlib.crc32(self.block))
+            data = self.pack(bytes(self.block))
+            data += struct.pack("<I", zlib.crc32(data))
             self.index.append((self.last, self.file.write(data), len(data)))
             self.block = bytearray()
 
@@ -122,10 +125,13 @@ class Reader:
             at += 14 + n
 
     def _entries(self, offset: int, length: int):
+        import zstandard
+
         data = self.file.read_at(length, offset)
         body = data[:-4]
         if len(data) != length or struct.unpack("<I", data[-4:])[0] != zlib.crc32(body):
             raise ValueError(f"damaged block at {offset}")
+        body = zstandard.ZstdDecompressor().decompress(body)
         at, key = 0, b""
         while at < len(body):
             shared, at = _read_varint(body, at)
@@ -177,7 +183,7 @@ def write_shards(docs: DataFrame, work: Workspace, folder_uri: str, id_col: str
                 yield pa.RecordBatch.from_arrays([part.column("doc_id"), ids], ["doc_id", "ids"])
 
     # ids are a fraction of the text's size, so they are what is moved and sorted
-    base = work.write(id_and_text(docs, id_col, text_col).mapInArrow(encode, "doc_id long, ids binary"), "ids")
+    base = work.write(id_and_text(docs, id_col, text_col).mapInArrow(encode, "doc_id long, ids binary"), "ids", "zstd")
     first = F.asc_nulls_first("doc_id")
     ordered = base.repartitionByRange(first, F.xxhash64("ids")).sortWithinPartitions(first, F.xxhash64("ids"))
 
