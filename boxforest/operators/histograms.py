@@ -97,9 +97,8 @@ def sampling(points: DataFrame, queries: DataFrame, d: int, keep: int, of: int,
     return got.select(F.lit("sampling").alias("hist_id"), "qid", (F.coalesce("c", F.lit(0)) * F.lit(of / keep)).alias("est"))
 
 
-def _dense(s: Summary, count: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """Counts in a full array of about ``count`` cells, with the cells' corner and sides."""
-    g = cells_per_axis(count, s.d)
+def _dense(s: Summary, g: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Counts in a full array of ``g`` cells per axis, with the corner and the sides of a cell."""
     grid = Grid(s.grid.lo, s.grid.hi, g)
     a = np.zeros((g,) * s.d)
     if len(s.items.n):
@@ -107,20 +106,13 @@ def _dense(s: Summary, count: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
     return a, s.grid.lo, (s.grid.hi - s.grid.lo) / g
 
 
-def min_skew(s: Summary, p: int, count: int = 10_000) -> list[Box]:
-    """Greedy binary splits: cut the box and place that lower the sum of squared errors of cell counts most.
-
-    Simplification: for each box the best cut is sought on the marginal of every axis, with the exact
-    variance of the whole cells on both sides (sums and sums of squares), no progressive refinement.
-    """
-    a, lo, w = _dense(s, count)
-    if not len(s.items.n):
-        return []
+def _split(a: np.ndarray, starts: list[tuple], p: int) -> list[tuple]:
+    """Cuts index boxes of an array of counts, best cut first, until there are p or no cut helps."""
 
     def best(first: tuple, last: tuple):
         view = a[tuple(slice(i, j) for i, j in zip(first, last, strict=True))]
         whole = view.sum() ** 2 / view.size
-        top = (-1e-9, None, None)
+        top = (0.0, None, None)
         for k in range(view.ndim):
             if view.shape[k] < 2:
                 continue
@@ -133,34 +125,53 @@ def min_skew(s: Summary, p: int, count: int = 10_000) -> list[Box]:
                 top = (float(gain[i]), k, first[k] + i + 1)
         return top
 
-    start = ((0,) * s.d, a.shape)
-    heap = [(-best(*start)[0], 0, start, best(*start)[1:])]
-    leaves, after = [], 1
+    heap, leaves, after = [], [], 0
+    for part in starts:
+        b = best(*part)
+        heapq.heappush(heap, (-b[0], after, part, b[1:]))
+        after += 1
     while heap and len(leaves) + len(heap) < p:
-        gain, _, (first, last), (k, at) = heapq.heappop(heap)
-        if k is None or gain >= 0:
+        _, _, (first, last), (k, at) = heapq.heappop(heap)
+        if k is None:
             leaves.append((first, last))
             continue
         for part in ((first, (*last[:k], at, *last[k + 1 :])), ((*first[:k], at, *first[k + 1 :]), last)):
             b = best(*part)
             heapq.heappush(heap, (-b[0], after, part, b[1:]))
             after += 1
-    leaves += [x[2] for x in heap]
-    out = [Box(lo + np.array(f) * w, lo + np.array(e) * w, int(a[tuple(slice(i, j) for i, j in zip(f, e, strict=True))].sum()), -1, 0) for f, e in leaves]
+    return leaves + [x[2] for x in heap]
+
+
+def _index_boxes(a: np.ndarray, lo: np.ndarray, w: np.ndarray, parts: list[tuple]) -> list[Box]:
+    out = [Box(lo + np.array(f) * w, lo + np.array(e) * w, int(a[tuple(slice(i, j) for i, j in zip(f, e, strict=True))].sum()), -1, 0) for f, e in parts]
     return sorted(out, key=lambda b: tuple(b.lo))
 
 
-def refined_min_skew(s: Summary, p: int, count: int = 10_000, refinements: int = 2) -> list[Box]:
-    """The multi-resolution form: from a coarse grid to the full one, an equal part of the boxes at each step.
+def min_skew(s: Summary, p: int, count: int = 10_000) -> list[Box]:
+    """Greedy binary splits: cut the box and place that lower the sum of squared errors of cell counts most.
 
-    Simplification: each step splits afresh inside the boxes of the step before.
+    Simplification: for each box the best cut is sought on the marginal of every axis, with the exact
+    variance of the whole cells on both sides (sums and sums of squares), no progressive refinement.
     """
-    boxes = single_box(s)
+    if not len(s.items.n):
+        return []
+    a, lo, w = _dense(s, cells_per_axis(count, s.d))
+    return _index_boxes(a, lo, w, _split(a, [((0,) * s.d, a.shape)], p))
+
+
+def refined_min_skew(s: Summary, p: int, count: int = 10_000, refinements: int = 2) -> list[Box]:
+    """Progressive refinement: an equal part of the boxes is cut on a coarse grid, then its cells are halved
+    and the boxes of the step before are cut on."""
+    if not len(s.items.n):
+        return []
+    coarse = max(1, cells_per_axis(count, s.d) >> refinements)
+    parts = [((0,) * s.d, (coarse,) * s.d)]
     for r in range(refinements + 1):
-        upto = max(1, p * (r + 1) // (refinements + 1))
-        n = max(2**s.d, count // (2 ** (s.d * (refinements - r))))
-        boxes = min_skew(s, upto, n)
-    return boxes
+        if r:
+            parts = [(tuple(2 * i for i in f), tuple(2 * i for i in e)) for f, e in parts]
+        a, lo, w = _dense(s, coarse << r)
+        parts = _split(a, parts, max(1, p * (r + 1) // (refinements + 1)))
+    return _index_boxes(a, lo, w, parts)
 
 
 def gen_hist(s: Summary, p: int, count: int = 10_000, per_round: int | None = None) -> list[Box]:
@@ -170,9 +181,9 @@ def gen_hist(s: Summary, p: int, count: int = 10_000, per_round: int | None = No
     coarsens by a factor of two in volume, and about equal numbers of buckets are taken per round. The rest
     is a bucket over the whole space. Counts are rounded by largest remainder, so they sum to all points.
     """
-    a, lo, w = _dense(s, count)
     if not len(s.items.n):
         return []
+    a, lo, w = _dense(s, cells_per_axis(count, s.d))
     hi = s.grid.hi
     g, out = a.shape[0], []
     rounds = max(1, int(np.log2(max(a.size, 2))) - 2)

@@ -159,3 +159,21 @@ def scaling(spark: SparkSession, sf_dir: str, name: str = "P3", sizes=(500, 1000
 
 def leaderboard(spark: SparkSession, sf_dir: str, sets=("P1", "P3", "P5", "P7"), budgets=(50, 250), n_queries: int = 200) -> DataFrame:
     return workload.leaderboard(bucket_sweep(spark, sf_dir, sets, budgets, n_queries), ["point_set", "budget"])
+
+
+def baseline_variants(spark: SparkSession, sf_dir: str, sets=("P1", "P3", "P8"), p: int = 200, n_queries: int = 100) -> DataFrame:
+    """Variants of the baselines and of the tree: refined splits, equal runs, bucket numbers per round, k > 1."""
+    parts = []
+    for n in sets:
+        ps = point_set(spark, sf_dir, n)
+        s = H.Summary.of(ps.df, ps.d)
+        made = {
+            f"min_skew|{p}": H.min_skew(s, p), f"min_skew_refined|{p}": H.refined_min_skew(s, p),
+            f"gen_hist|{p}": H.gen_hist(s, p), f"gen_hist_5_per_round|{p}": H.gen_hist(s, p, per_round=5),
+            f"hilbert_uniform|{p}": H.hilbert_rtree(s, p), f"hilbert_equal|{p}": H.hilbert_rtree(s, p, grouping="equal"),
+            f"forest|{p}": H.box_forest(s, p), f"forest_k2|{p}": H.box_forest(s, p, Options(k=2.0, on_empty="relax")), f"forest_densest|{p}": H.box_forest(s, p, Options(order="densest")),
+        }
+        q = workload.queries(spark, s.grid, 0.05, n_queries)
+        e = workload.errors(workload.truth_nested(ps.df, q, ps.d), estimate.flattened(H.boxes_frame(spark, made, ps.d), q, ps.d))
+        parts.append(_named(workload.average_relative_error(e), n, 0.05))
+    return _union(parts)
