@@ -1,18 +1,19 @@
 """Language-model scoring with a log-bilinear model trained by noise-contrastive estimation in numpy.
 
-*Model.* The predicted vector of a position is ``r[h1] C1 + r[h2] C2`` for the two tokens before it; the
-score of a token w is its product with ``q[w]`` plus a bias. Because the score is a sum over the two
-context tokens, ``exp`` of it is a product, and the normaliser of *every* pair of context tokens is one
-matrix product of two tables. So all token log-probabilities are exactly normalised and a position
-costs three lookups. Words outside the model's vocabulary share one symbol whose probability is divided
+*Model.* The predicted vector of a position is ``r[h1] C1 + r[h2] C2`` for the two tokens before it. Every
+word with at least ``least_count`` occurrences has its own context vector ``r`` and is a leaf of a tree of
+fixed branching, in order of rank; the vocabulary so grows with the counts. The probability of a word is
+the product, over the levels, of a softmax of the log-bilinear scores (product of the predicted vector with
+``q`` plus a bias) among the siblings. So all token log-probabilities are exactly normalised, and the
+positions of one parent share one matrix product. Rarer words share one symbol whose probability is divided
 among them in proportion to their corpus counts plus one (one share for all unseen words).
 
 *Training.* Word counts cover the whole training corpus. Then every training document is visited once:
-in each of ``ROUNDS`` rounds the tasks run NCE with shared noise words on their part of the corpus,
-starting from the same parameters, and the parameters are averaged, weighted by tokens (parameter
-blocks are summed in a stream, so the number of tasks does not bound anything).
+in each of ``ROUNDS`` rounds the tasks run NCE on their part of the corpus, with shared noise at the first
+level and noise siblings below, starting from the same parameters, and the parameters are averaged, weighted
+by tokens (parameter blocks are summed in a stream, so the number of tasks does not bound anything).
 
-*Scoring.* Tasks get the ``HEAD`` most frequent words with counts (a fixed bound). A document's other
+*Scoring.* Tasks get the ``HEAD`` most frequent words with counts, or the model's words if these are more. A document's other
 words are joined with the table of counts, so the vocabulary may be of any size.
 """
 
@@ -28,13 +29,19 @@ from pyspark.sql import functions as F
 
 from .common import Workspace, fold, id_and_text
 
-VOCAB, DIM, NOISE, BATCH, ROUNDS = 1536, 24, 48, 8192, 2
+DIM, NOISE, BATCH, ROUNDS = 24, 48, 8192, 2
+BRANCH, SIBLINGS = 64, 2  # children of a node at most; noise siblings of a token at each lower level
 HEAD = 1 << 17
-BLOCK = 4096
+BLOCK = 1 << 16
 END, UNK = 0, 1  # ids of the model; words follow by rank
 END_KEY = b"\n"  # holds white space, so no word is like it
 
 
+def least_count(n: int) -> int:
+    """Occurrences from which a word of a corpus of ``n`` tokens has vectors; both this and the vocabulary grow."""
+    return max(5, round(n**0.5 / 200))
+
+
 def tokens_of(text: str | None) -> list[bytes]:
     """The words of a text, A-Z lower-cased, without the end."""
     return text.encode("utf-8", "surrogatepass").lower().split() if text else []
@@ -64,11 +71,54 @@ def word_counts(docs: DataFrame) -> DataFrame:
     return docs.select("text").mapInArrow(run, "token binary, c long").groupBy("token").agg(F.sum("c").alias("c"))
 
 
+class Tree:
+    """Leaves 0 to vocab - 1 under inner nodes of at most ``branch`` children; nodes of a level are numbered."""
+
+    def __init__(self, vocab: int, branch: int = BRANCH):
+        self.levels = 1
+        while branch**self.levels < vocab:
+            self.levels += 1
+        self.branch = 2
+        while self.branch**self.levels < vocab:
+            self.branch += 1
+        self.width = [self.branch ** (self.levels - 1 - k) for k in range(self.levels)]  # leaves below a node
+        self.nodes = [-(-vocab // w) for w in self.width]
+
+    def masses(self, p: np.ndarray) -> list[np.ndarray]:
+        return [np.add.reduceat(p, np.arange(0, len(p), w)) for w in self.width]
+
+    def conditional(self, p: np.ndarray) -> list[np.ndarray]:
+        """Probability of a node among its siblings, by level."""
+        out = []
+        for m in self.masses(p):
+            out.append(m / np.repeat(np.add.reduceat(m, np.arange(0, len(m), self.branch)), self.branch)[: len(m)])
+        return out
+
+
+class Noise:
+    """Noise for NCE: of the first level by probability, of the lower ones from a table of siblings per parent."""
+
+    def __init__(self, tree: Tree, p: np.ndarray):
+        flat = tree.masses(p)[0] ** 0.75
+        self.first, self.lower = flat / flat.sum(), []
+        for m in tree.masses(p)[1:]:
+            m, at = m**0.75, np.arange(0, len(m), tree.branch)
+            share = m / np.repeat(np.add.reduceat(m, at), tree.branch)[: len(m)]
+            slots = np.maximum(1, np.round(share * 8 * tree.branch)).astype(np.int64)
+            sizes = np.add.reduceat(slots, at)
+            begin = np.concatenate(([0], np.cumsum(sizes)))[:-1]
+            log_kp = np.log(SIBLINGS * slots / np.repeat(sizes, tree.branch)[: len(m)]).astype(np.float32)
+            self.lower.append((np.repeat(np.arange(len(m), dtype=np.int32), slots), begin, sizes, log_kp))
+
+
 class Model:
     """Parameters in one float32 vector; views by name."""
 
-    def __init__(self, vocab: int, dim: int, flat: np.ndarray | None = None, log_p: np.ndarray | None = None, seed: int = 5):
-        sizes = [("r", (vocab, dim)), ("q", (vocab, dim)), ("c1", (dim, dim)), ("c2", (dim, dim)), ("b", (vocab,))]
+    def __init__(self, vocab: int, dim: int, flat: np.ndarray | None = None, log_p: np.ndarray | None = None, seed: int = 5, branch: int = BRANCH):
+        self.tree = Tree(vocab, branch)
+        sizes = [("r", (vocab, dim)), ("c1", (dim, dim)), ("c2", (dim, dim))]
+        for k, n in enumerate(self.tree.nodes):
+            sizes += [(f"q{k}", (n, dim)), (f"b{k}", (n,))]
         self.vocab, self.dim = vocab, dim
         total = sum(int(np.prod(s)) for _, s in sizes)
         self.flat = np.zeros(total, np.float32) if flat is None else np.array(flat, np.float32)
@@ -77,54 +127,112 @@ class Model:
             n = int(np.prod(shape))
             setattr(self, name, self.flat[at : at + n].reshape(shape))
             at += n
+        self.q = [getattr(self, f"q{k}") for k in range(self.tree.levels)]
+        self.b = [getattr(self, f"b{k}") for k in range(self.tree.levels)]
         if flat is None:
             rng = np.random.default_rng(seed)
             self.r[:] = rng.normal(0, 0.1, self.r.shape)
-            self.q[:] = rng.normal(0, 0.1, self.q.shape)
             self.c1[:], self.c2[:] = np.eye(dim), 0.5 * np.eye(dim)
-            self.b[:] = log_p
-
-    def train(self, ids: np.ndarray, h1: np.ndarray, h2: np.ndarray, noise_p: np.ndarray, state: Model, rng, rate: float = 0.1) -> None:
-        """One NCE step with ``NOISE`` shared noise words and Adagrad; ``state`` holds squared gradients."""
-        n = rng.choice(self.vocab, NOISE, p=noise_p)
-        offset = np.log(NOISE * noise_p).astype(np.float32)
-        r1, r2, qw = self.r[h1], self.r[h2], self.q[ids]
+            for k, p in enumerate(self.tree.conditional(np.exp(log_p))):
+                self.q[k][:] = rng.normal(0, 0.1, self.q[k].shape)
+                self.b[k][:] = np.log(p)
+
+    def train(self, ids: np.ndarray, h1: np.ndarray, h2: np.ndarray, noise: Noise, state: Model, rng, rate: float = 0.1) -> None:
+        """One NCE step with Adagrad at all levels; ``state`` holds squared gradients."""
+        order = np.argsort(ids)  # so the nodes of every level are in order
+        ids, h1, h2 = ids[order], h1[order], h2[order]
+        r1, r2 = self.r[h1], self.r[h2]
         pred = r1 @ self.c1 + r2 @ self.c2
-        pos = np.einsum("ij,ij->i", pred, qw) + self.b[ids] - offset[ids]
-        neg = pred @ self.q[n].T + (self.b[n] - offset[n])
-        gp = 1 / (1 + np.exp(pos)) / len(ids)  # ascent directions, averaged
-        gn = -1 / (1 + np.exp(-neg)) / len(ids)
-        d_pred = gp[:, None] * qw + gn @ self.q[n]
-        d_c1, d_c2 = r1.T @ d_pred, r2.T @ d_pred
-        d_r1, d_r2 = d_pred @ self.c1.T, d_pred @ self.c2.T
+        d_pred = np.zeros_like(pred)
 
-        def rows(name, at, grad):
-            order = np.argsort(at.astype(np.int16), kind="stable")
-            keys = at[order]
-            first = np.flatnonzero(np.concatenate(([True], keys[1:] != keys[:-1])))
-            g, keys = np.add.reduceat(grad[order], first), keys[first]
+        def put(name, keys, g):
             value, sq = getattr(self, name), getattr(state, name)
             sq[keys] += g * g
             value[keys] += rate * g / (np.sqrt(sq[keys]) + 1e-7)
 
-        rows("r", np.concatenate((h1, h2)), np.concatenate((d_r1, d_r2)))
-        both = np.concatenate((ids, n))
-        rows("q", both, np.concatenate((gp[:, None] * pred, gn.T @ pred)))
-        rows("b", both, np.concatenate((gp, gn.sum(axis=0))))
+        def rows(name, at, *grads):
+            first = np.flatnonzero(np.concatenate(([True], at[1:] != at[:-1])))
+            for x, g in zip(name, grads, strict=True):
+                put(x, at[first], np.add.reduceat(g, first))
+
+        def shuffled(name, at, *grads):
+            o = np.argsort(at)
+            rows(name, at[o], *(g[o] for g in grads))
+
+        n = rng.choice(len(noise.first), NOISE, p=noise.first)
+        offset = np.log(NOISE * noise.first).astype(np.float32)
+        for k in range(self.tree.levels):
+            q, b = self.q[k], self.b[k]
+            mine = ids // self.tree.width[k]
+            qw = q[mine]
+            pos = np.einsum("ij,ij->i", pred, qw) + b[mine]
+            if k == 0:
+                gp = 1 / (1 + np.exp(pos - offset[mine])) / len(ids)  # ascent directions, averaged
+                gn = -1 / (1 + np.exp(-(pred @ q[n].T + (b[n] - offset[n])))) / len(ids)
+                d_pred += gn @ q[n]
+                others = n, gn.T @ pred, gn.sum(axis=0)
+            else:
+                table, begin, sizes, log_kp = noise.lower[k - 1]
+                parent = np.tile(mine // self.tree.branch, SIBLINGS)
+                other = table[begin[parent] + (rng.random(len(parent), np.float32) * sizes[parent]).astype(np.int64)]
+                qo, again = q[other], np.tile(pred, (SIBLINGS, 1))
+                gp = 1 / (1 + np.exp(pos - log_kp[mine])) / len(ids)
+                gn = -1 / (1 + np.exp(log_kp[other] - np.einsum("ij,ij->i", again, qo) - b[other])) / len(ids)
+                d_pred += (gn[:, None] * qo).reshape(SIBLINGS, len(ids), -1).sum(axis=0)
+                others = other, gn[:, None] * again, gn
+            d_pred += gp[:, None] * qw
+            names = f"q{k}", f"b{k}"
+            rows(names, mine, gp[:, None] * pred, gp)
+            shuffled(names, *others)
+        d_c1, d_c2 = r1.T @ d_pred, r2.T @ d_pred
+        shuffled(("r",), np.concatenate((h1, h2)), np.concatenate((d_pred @ self.c1.T, d_pred @ self.c2.T)))
         for name, g in (("c1", d_c1), ("c2", d_c2)):
             value, sq = getattr(self, name), getattr(state, name)
             sq += g * g
             value += 0.3 * rate * g / (np.sqrt(sq) + 1e-7)
 
+    def scorer(self) -> Scorer:
+        return Scorer(self.tree, self.r @ self.c1, self.r @ self.c2, self.q, self.b)
+
     def tables(self) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-        """a1[h1, w], a2[h2, w] and logz[h1, h2]: log p(w | h1, h2) = a1 + a2 - logz."""
-        a1 = (self.r @ self.c1) @ self.q.T
-        a2 = (self.r @ self.c2) @ self.q.T + self.b
+        """Of a model of one level: a1[h1, w], a2[h2, w] and logz[h1, h2]: log p(w | h1, h2) = a1 + a2 - logz."""
+        a1 = (self.r @ self.c1) @ self.q[0].T
+        a2 = (self.r @ self.c2) @ self.q[0].T + self.b[0]
         m1, m2 = a1.max(axis=1, keepdims=True), a2.max(axis=1, keepdims=True)
         z = np.exp(a1 - m1) @ np.exp(a2 - m2).T
         return a1, a2, np.log(np.maximum(z, 1e-37)) + m1 + m2.T
 
 
+class Scorer:
+    """Exactly normalised log-probabilities of words after two context words."""
+
+    def __init__(self, tree: Tree, r1: np.ndarray, r2: np.ndarray, q: list[np.ndarray], b: list[np.ndarray]):
+        self.tree, self.r1, self.r2, self.q, self.b = tree, r1, r2, q, b
+
+    def log_p(self, ids: np.ndarray, h1: np.ndarray, h2: np.ndarray) -> np.ndarray:
+        order = np.argsort(ids)
+        ids = ids[order]
+        pred = self.r1[h1[order]] + self.r2[h2[order]]
+        got = np.zeros(len(ids), np.float32)
+        for k, (q, b) in enumerate(zip(self.q, self.b, strict=True)):
+            mine = ids // self.tree.width[k]
+            got += np.einsum("ij,ij->i", pred, q[mine]) + b[mine]
+            parent = mine // self.tree.branch
+            first = np.flatnonzero(np.concatenate(([True], parent[1:] != parent[:-1])))
+            for lo, hi in zip(first.tolist(), [*first[1:].tolist(), len(ids)], strict=True):
+                c = slice(parent[lo] * self.tree.branch, (parent[lo] + 1) * self.tree.branch)
+                for at in range(lo, hi, BATCH):
+                    to = min(hi, at + BATCH)
+                    x = q[c] @ pred[at:to].T
+                    x += b[c, None]
+                    m = x.max(axis=0)
+                    x -= m
+                    got[at:to] -= m + np.log(np.exp(x, out=x).sum(axis=0))
+        out = np.empty(len(ids), np.float32)
+        out[order] = got
+        return out
+
+
 def contexts(lists: list[list[int]]) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
     """Ids with an end after each document, the two context ids, and where documents start."""
     lengths = np.array([len(x) + 1 for x in lists])
@@ -144,20 +252,20 @@ def _averaged(rows: DataFrame, n_params: int) -> tuple[np.ndarray | None, int]:
         seen: Counter = Counter()
         for batch in batches:
             for block, tokens, data in zip(*(batch.column(c).to_pylist() for c in ("block", "tokens", "data")), strict=True):
-                x = np.frombuffer(data, np.float64)
+                x = np.frombuffer(data, np.float32).astype(np.float64) * tokens
                 sums[block] = sums[block] + x if block in sums else x
                 seen[block] += tokens
-        yield pa.RecordBatch.from_arrays([pa.array(list(sums), pa.int32()), pa.array([seen[k] for k in sums], pa.int64()), pa.array([x.tobytes() for x in sums.values()], pa.binary())], ["block", "tokens", "data"])
+        yield pa.RecordBatch.from_arrays([pa.array(list(sums), pa.int32()), pa.array([seen[k] for k in sums], pa.int64()), pa.array([(x / seen[k]).astype(np.float32).tobytes() for k, x in sums.items()], pa.binary())], ["block", "tokens", "data"])
 
     n = -(-n_params // BLOCK)
-    got = rows.repartition(n, "block").mapInArrow(add, rows.schema).collect()  # one row per block: a fixed size
+    got = rows.repartition(min(n, rows.sparkSession.sparkContext.defaultParallelism), "block").mapInArrow(add, rows.schema).collect()  # one row per block
     if not got:
         return None, 0
-    flat = np.zeros(n_params, np.float64)
-    for block, tokens, data in got:
-        x = np.frombuffer(data, np.float64)
-        flat[block * BLOCK : block * BLOCK + len(x)] = x / tokens
-    return flat.astype(np.float32), got[0].tokens
+    flat = np.zeros(n_params, np.float32)
+    for block, _, data in got:
+        x = np.frombuffer(data, np.float32)
+        flat[block * BLOCK : block * BLOCK + len(x)] = x
+    return flat, got[0].tokens
 
 
 def train(docs: DataFrame, vocab: list[bytes], counts: np.ndarray) -> Model:
@@ -165,13 +273,13 @@ def train(docs: DataFrame, vocab: list[bytes], counts: np.ndarray) -> Model:
     p = (counts + 1.0) / (counts + 1.0).sum()
     model = Model(len(p), DIM, log_p=np.log(p))
     ids_of = {w: i + 2 for i, w in enumerate(vocab)}
-    noise_p = p**0.75 / (p**0.75).sum()
+    noise = Noise(model.tree, p)
     sc = docs.sparkSession.sparkContext
     for r in range(ROUNDS):
-        shared = sc.broadcast((ids_of, model.flat, noise_p))
+        shared = sc.broadcast((ids_of, model.flat, noise))
 
         def run(batches, shared=shared, r=r, size=len(p)):
-            ids_of, flat, noise_p = shared.value
+            ids_of, flat, noise = shared.value
             mine, state = Model(size, DIM, flat), Model(size, DIM, np.full(len(flat), 1e-8))
             rng = np.random.default_rng([r, TaskContext.get().partitionId()])
             held: list[list[int]] = []
@@ -183,7 +291,7 @@ def train(docs: DataFrame, vocab: list[bytes], counts: np.ndarray) -> Model:
                 order = rng.permutation(len(ids))
                 for at in range(0, len(ids), BATCH):
                     o = order[at : at + BATCH]
-                    mine.train(ids[o], h1[o], h2[o], noise_p, state, rng)
+                    mine.train(ids[o], h1[o], h2[o], noise, state, rng)
                 seen += len(ids)
                 held, waiting = [], 0
 
@@ -196,11 +304,11 @@ def train(docs: DataFrame, vocab: list[bytes], counts: np.ndarray) -> Model:
             if held:
                 step()
             if seen:
-                data = [(mine.flat[at : at + BLOCK].astype(np.float64) * seen).tobytes() for at in range(0, len(flat), BLOCK)]
+                data = [mine.flat[at : at + BLOCK].tobytes() for at in range(0, len(flat), BLOCK)]
                 yield pa.RecordBatch.from_arrays([pa.array(range(len(data)), pa.int32()), pa.array([seen] * len(data), pa.int64()), pa.array(data, pa.binary())], ["block", "tokens", "data"])
 
         part = docs.where(fold("doc_id", 7 * ROUNDS) % ROUNDS == r) if ROUNDS > 1 else docs
-        flat, seen = _averaged(part.select("text").mapInArrow(run, "block int, tokens long, data binary"), len(model.flat))
+        flat, seen = _averaged(part.select("text").coalesce(sc.defaultParallelism).mapInArrow(run, "block int, tokens long, data binary"), len(model.flat))
         if seen:
             model = Model(len(p), DIM, flat)
         shared.unpersist()
@@ -222,21 +330,21 @@ def score(docs: DataFrame, learn_from=None, id_col: str = "doc_id", text_col: st
     counts = work.write(word_counts(known), "counts")
     total = counts.agg(F.coalesce(F.sum("c"), F.lit(0)).alias("n"), F.count("*").alias("v")).first()
     n, v = total.n, total.v
-    head = counts.where(F.col("token") != F.lit(END_KEY)).orderBy(F.desc("c"), "token").limit(HEAD).toArrow()
+    in_model = counts.where((F.col("token") != F.lit(END_KEY)) & (F.col("c") >= least_count(n))).count()
+    head = counts.where(F.col("token") != F.lit(END_KEY)).orderBy(F.desc("c"), "token").limit(max(HEAD, in_model)).toArrow()
     words, freq = head.column("token").to_pylist(), np.array(head.column("c").to_pylist(), np.float64)
     ends = sum(x.c for x in counts.where(F.col("token") == F.lit(END_KEY)).collect())
-    in_model = min(len(words), VOCAB - 2)
     rest = n - ends - freq[:in_model].sum()  # tokens of words outside the model
     model = train(known, words[:in_model], np.concatenate(([ends, rest], freq[:in_model])))
     shares = rest + (v - (1 if ends else 0) - in_model) + 1  # counts plus one of those words, and one for unseen words
     floor = n + v + 1
     log_base = np.log10((freq + 1) / floor)
     log_share = np.where(np.arange(len(words)) < in_model, 0.0, np.log10((freq + 1) / shares))
-    shared = spark.sparkContext.broadcast(({w: i for i, w in enumerate(words)}, log_base, log_share, model.tables()))
+    shared = spark.sparkContext.broadcast(({w: i for i, w in enumerate(words)}, log_base, log_share, model.scorer()))
     end_base = float(np.log10((ends + 1) / floor))
 
     def run(batches):
-        rank_of, log_base, log_share, (a1, a2, logz) = shared.value
+        rank_of, log_base, log_share, scorer = shared.value
         uid = TaskContext.get().partitionId() << 33
         names = ["uid", "doc_id", "token", "tf", "n_tokens", "n_known", "base", "score"]
         for batch in batches:
@@ -259,7 +367,7 @@ def score(docs: DataFrame, learn_from=None, id_col: str = "doc_id", text_col: st
                 h1 = np.concatenate(([END], model_ids[:-1]))
                 h2 = np.concatenate(([END, END], model_ids[:-2]))[: len(flat)]
                 h2[starts] = END
-                lp = (a1[h1, model_ids] + a2[h2, model_ids] - logz[h1, h2]).astype(np.float64) / np.log(10)
+                lp = scorer.log_p(model_ids, h1, h2).astype(np.float64) / np.log(10)
                 seen = flat >= 0
                 b = np.where(flat == -2, end_base, 0.0)
                 b[seen] = log_base[flat[seen]]

@@ -358,3 +358,22 @@ def test_pipeline_stages(spark, sf):
     assert sizes[0] >= sizes[1] >= sizes[2] > 0
     packed = P.pack(spark, docs, sf).toPandas()
     assert packed[packed.start == 0].shape[0] == docs.count()
+
+
+def test_lm_vocabulary_grows_with_counts(spark):
+    """1,700 pairs of words of equal count: each word is scored by its own context, the last of the ranks too."""
+    text = [" ".join(f"a{i:04d} b{i:04d}" for i in range(j, j + 50)) for j in range(0, 1700, 50)]
+    docs = spark.createDataFrame([(k, t) for k, t in enumerate(text * 30)], "doc_id long, text string")
+    asked = spark.createDataFrame([(10_000, "a1690 b1690"), (10_001, "a1690 b1691")], "doc_id long, text string")
+    got = {r.doc_id: r.score for r in lm_score.score(docs.unionByName(asked), "doc_id < 10000").collect() if r.doc_id >= 10_000}
+    assert got[10_000] != got[10_001]
+
+
+def test_lm_tree_is_normalised():
+    rng = np.random.default_rng(1)
+    m = lm_score.Model(90, 4, log_p=np.log(np.full(90, 1 / 90)), branch=5)
+    assert m.tree.levels == 3
+    m.flat += rng.normal(0, 0.5, len(m.flat)).astype(np.float32)
+    every = np.arange(90)
+    p = [np.exp(m.scorer().log_p(every, np.full(90, a), np.full(90, b))).sum() for a, b in ((0, 1), (7, 89), (44, 44))]
+    assert np.allclose(p, 1, atol=1e-4)
