@@ -10,6 +10,7 @@ from __future__ import annotations
 import heapq
 from collections import Counter
 from dataclasses import dataclass
+from functools import cached_property
 
 import numpy as np
 from pyspark.sql import DataFrame, SparkSession
@@ -17,7 +18,7 @@ from pyspark.sql import functions as F
 
 from ..functions import geometry as G
 from . import cells
-from .kernel import Box, Grid, Items, Options, cells_per_axis, grow, merge, segment_grid, segments, shares_of, skew
+from .kernel import Box, Grid, Items, Options, cells_per_axis, grow, inner_skew, merge, segment_grid, segments, shares_of, skew
 
 
 @dataclass
@@ -28,8 +29,12 @@ class Summary:
     grid: Grid
     d: int
 
+    @cached_property
+    def leaves(self) -> Items:
+        return self.items.leaves()
+
     @classmethod
-    def of(cls, points: DataFrame, d: int, skew_cells: int = 10_000, fine: int | None = None, exact_limit: int = cells.EXACT_LIMIT) -> Summary:
+    def of(cls, points: DataFrame, d: int, skew_cells: int = 10_000, fine: int | None = None, exact_limit: int = 0) -> Summary:
         box = cells.bounding_box(points, d).first()
         if not box.freq:
             e = np.zeros((0, d))
@@ -51,7 +56,7 @@ def box_forest(s: Summary, p: int, opt: Options = Options(), extent: str = "tigh
     roots = merge(segments(s.items, s.grid, p, extent), s.grid, p, extent, slack, strict, log)
     log["roots"] += len(roots)
     left = max(0, p - len(roots)) if count_root else p
-    weights = {"skew": [r.skew for r in roots], "freq": [r.items.total for r in roots], "equal": [1.0] * len(roots)}[opt.policy]
+    weights = {"skew": [r.skew if r.items.opened() is r.items else inner_skew(r.items, r.items.lo[0], r.items.hi[0], s.grid) for r in roots], "freq": [r.items.total for r in roots], "equal": [1.0] * len(roots)}[opt.policy]
     out: list[Box] = []
     for r, b in zip(roots, shares_of(weights, left), strict=True):
         base = len(out)
@@ -102,7 +107,7 @@ def _dense(s: Summary, g: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
     grid = Grid(s.grid.lo, s.grid.hi, g)
     a = np.zeros((g,) * s.d)
     if len(s.items.n):
-        np.add.at(a, tuple(grid.cell((s.items.lo + s.items.hi) / 2).T), s.items.n)
+        np.add.at(a, tuple(grid.cell((s.leaves.lo + s.leaves.hi) / 2).T), s.leaves.n)
     return a, s.grid.lo, (s.grid.hi - s.grid.lo) / g
 
 
@@ -261,10 +266,10 @@ def hilbert_rtree(s: Summary, p: int, leaves: int | None = None, window: int = 4
         return []
     bits = 10 if s.d == 2 else 7
     grid = Grid(s.grid.lo, s.grid.hi, 1 << bits)
-    key = hilbert_index(grid.cell((s.items.lo + s.items.hi) / 2), bits)
-    order = np.lexsort([*s.items.lo.T, key])
+    key = hilbert_index(grid.cell((s.leaves.lo + s.leaves.hi) / 2), bits)
+    order = np.lexsort([*s.leaves.lo.T, key])
     n = leaves or min(len(order), 4 * p)
-    cum = np.cumsum(s.items.n[order])
+    cum = np.cumsum(s.leaves.n[order])
     leaf = np.minimum((cum - 1) * n // cum[-1], n - 1)
     cuts = np.concatenate(([0], np.flatnonzero(np.diff(leaf)) + 1, [len(order)]))
     n_leaves = len(cuts) - 1
@@ -280,11 +285,11 @@ def hilbert_rtree(s: Summary, p: int, leaves: int | None = None, window: int = 4
             for r in options:
                 if at + r > n_leaves:
                     continue
-                part = s.items.take(order[cuts[at] : cuts[at + r]])
+                part = s.leaves.take(order[cuts[at] : cuts[at + r]])
                 score = skew(part, part.lo.min(axis=0), part.hi.max(axis=0), s.grid) / part.total
                 best = min(best, (score, r))
             run = best[1]
-        part = s.items.take(order[cuts[at] : cuts[min(at + run, n_leaves)]])
+        part = s.leaves.take(order[cuts[at] : cuts[min(at + run, n_leaves)]])
         out.append(Box(part.lo.min(axis=0), part.hi.max(axis=0), part.total, -1, 0))
         at += run
     return out

@@ -27,9 +27,26 @@ class Items:
     n: np.ndarray  # (n,)
     whole: bool = False  # pos are cell numbers
     g: int = 0  # of so many cells per axis
+    inner: dict = field(default_factory=dict)  # of a crowded cell, by its numbers: the items of a grid of its own
 
     def take(self, at: np.ndarray) -> Items:
-        return Items(self.pos[at], self.lo[at], self.hi[at], self.n[at], self.whole, self.g)
+        return Items(self.pos[at], self.lo[at], self.hi[at], self.n[at], self.whole, self.g, self.inner)
+
+    def opened(self) -> Items:
+        """A single crowded cell gives way to the cells of its own grid."""
+        while len(self.n) == 1 and self.inner.get(tuple(self.pos[0].astype(int).tolist())):
+            self = self.inner[tuple(self.pos[0].astype(int).tolist())]
+        return self
+
+    def leaves(self) -> Items:
+        """The finest cells of all grids, by their middles."""
+        if not self.inner:
+            return self
+        keys = list(map(tuple, self.pos.astype(int).tolist()))
+        coarse = np.array([k not in self.inner for k in keys], bool)
+        parts = [self.take(np.flatnonzero(coarse)), *(self.inner[k].leaves() for k in keys if k in self.inner)]
+        lo, hi, n = (np.concatenate([getattr(x, a) for x in parts]) for a in ("lo", "hi", "n"))
+        return Items((lo + hi) / 2, lo, hi, n)
 
     @property
     def d(self) -> int:
@@ -50,9 +67,9 @@ class Items:
         return cls(x[at], x[at], x[at], np.add.reduceat(n, at) if len(at) else n[:0])
 
     @classmethod
-    def cells(cls, c: np.ndarray, lo: np.ndarray, hi: np.ndarray, n: np.ndarray, g: int = 0) -> Items:
+    def cells(cls, c: np.ndarray, lo: np.ndarray, hi: np.ndarray, n: np.ndarray, g: int = 0, inner: dict | None = None) -> Items:
         order = np.lexsort(c.T[::-1])
-        return cls(c[order].astype(float), lo[order], hi[order], n[order].astype(np.int64), True, g)
+        return cls(c[order].astype(float), lo[order], hi[order], n[order].astype(np.int64), True, g, inner or {})
 
 
 def window_sides(pos: np.ndarray, s: float, whole: bool) -> np.ndarray:
@@ -230,6 +247,12 @@ def shares_of(weights: list[float], m: int) -> list[int]:
     return got
 
 
+def inner_skew(items: Items, lo: np.ndarray, hi: np.ndarray, grid: Grid) -> float:
+    """The skew; of a single crowded cell, which may be finer than the grid, on as many cells of its own."""
+    inside = items.opened()
+    return skew(items, lo, hi, grid) if inside is items else skew(inside.leaves(), lo, hi, Grid(lo, hi, grid.g))
+
+
 def divisors(budget: int, k: float = 1.0) -> tuple[float, float]:
     """(s, f): the budget, two at least; k > 1 asks for denser regions."""
     f = float(max(budget, 2))
@@ -276,6 +299,7 @@ def grow(items: Items, budget: int, grid: Grid, opt: Options, log: Counter | Non
     work = [(0, items, budget)]
     while work:
         me, mine, b = work.pop(0)
+        mine = mine.opened()
         if b < 1 or len(mine.n) < 2:
             log["unspent"] += max(b, 0)
             continue
@@ -296,7 +320,7 @@ def grow(items: Items, budget: int, grid: Grid, opt: Options, log: Counter | Non
         for x in found:
             part = mine.take(x.at)
             places.append((len(boxes), part))
-            boxes.append(Box(x.lo, x.hi, x.n, me, boxes[me].depth + 1, skew(part, x.lo, x.hi, grid)))
+            boxes.append(Box(x.lo, x.hi, x.n, me, boxes[me].depth + 1, inner_skew(part, x.lo, x.hi, grid)))
         weights = {"skew": [boxes[i].skew for i, _ in places], "freq": [boxes[i].n for i, _ in places], "equal": [1.0] * len(places)}[opt.policy]
         got = shares_of(weights, rest)
         log["unspent"] += rest - sum(got)
@@ -365,7 +389,7 @@ def _union(a: Segment, b: Segment) -> tuple | None:
 
 
 def join_items(a: Items, b: Items) -> Items:
-    return Items(*(np.concatenate((getattr(a, x), getattr(b, x))) for x in ("pos", "lo", "hi", "n")), a.whole, a.g)
+    return Items(*(np.concatenate((getattr(a, x), getattr(b, x))) for x in ("pos", "lo", "hi", "n")), a.whole, a.g, a.inner)
 
 
 def merge(segs: list[Segment], domain: Grid, p: int, extent: str = "tight", slack: float = 0.0, strict: bool = False, log: Counter | None = None) -> list[Segment]:

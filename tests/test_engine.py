@@ -6,7 +6,7 @@ from collections import Counter
 import numpy as np
 import pytest
 
-from boxforest.operators import estimate, histograms as H, workload
+from boxforest.operators import estimate, histograms as H, measures, workload
 from boxforest.operators.detect import exhaustive
 from boxforest.operators.kernel import ALL, Grid, Items, Options, divisors, grow, merge, segment_grid, segments, shares_of, skew, sweep, window_sides
 
@@ -162,3 +162,15 @@ def test_hilbert_is_a_curve():
     order = np.argsort(H.hilbert_index(c, 3))
     assert sorted(H.hilbert_index(c, 3)) == list(range(64))
     assert (np.abs(np.diff(c[order], axis=0)).sum(axis=1) == 1).all()
+
+
+def test_crowded_cells_are_cut_again(spark):
+    """A far outlier puts 6,000 points of four clusters into one cell; the forest still tells them apart."""
+    rows = [(float(c % 2 * 10 + i % 40 / 100), float(c // 2 * 10 + i // 40 / 100)) for c in range(4) for i in range(1500)] + [(1e9, 1e9)]
+    points = spark.createDataFrame(rows, "x0 double, x1 double")
+    s = H.Summary.of(points, 2)
+    assert s.items.total == s.leaves.n.sum() == 6001 and len(s.items.n) == 2 and len(s.leaves.n) > 1000
+    boxes = H.box_forest(s, 60)
+    assert sum(b.n == 1500 and (b.hi - b.lo < 1).all() for b in boxes) == 4
+    bad = measures.check_histogram(H.boxes_frame(spark, {"f": boxes}, 2), points, 2, 60).where("violations > 0").collect()
+    assert not bad
