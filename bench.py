@@ -23,6 +23,7 @@ def main() -> None:
     spark.sparkContext.setLogLevel("ERROR")
     took: dict[str, float] = {}
     e_rel: dict[str, dict] = {}
+    n_boxes: dict[str, dict] = {}
 
     def timed(name, fn):
         t = time.time()
@@ -34,8 +35,8 @@ def main() -> None:
     for name in ("P1", "P2", "P3", "P5", "P8"):
         ps = point_set(spark, sf, name)
         s = timed(f"summary_{name}", lambda ps=ps: H.Summary.of(ps.df, ps.d))
-        cap = min(500, max(1, len(s.items.n) // 4))
-        made = {m: timed(f"build_{m}_{name}", lambda m=m, s=s: H.BUILDERS[m](s, cap)) for m in ("box_forest", "min_skew", "gen_hist", "hilbert_rtree", "equal_width")}
+        made = {m: timed(f"build_{m}_{name}", lambda m=m, s=s: H.BUILDERS[m](s, 500)) for m in ("box_forest", "min_skew", "gen_hist", "hilbert_rtree", "equal_width")}
+        n_boxes[name] = {m: len(x) for m, x in made.items()}
         buckets = H.boxes_frame(spark, made, ps.d)
         forest = buckets.where("hist_id = 'box_forest'")
         n = 10_000 if ps.d == 2 else 1_000
@@ -46,7 +47,7 @@ def main() -> None:
         few = workload.queries(spark, s.grid, 0.05, 300)
         rows = timed(f"accuracy_{name}", lambda: workload.average_relative_error(workload.errors(workload.truth_nested(ps.df, few, ps.d), estimate.flattened(buckets, few, ps.d))).collect())
         e_rel[name] = {r.hist_id: round(r.e_rel, 5) for r in rows}
-    print(json.dumps({"metric": "box histograms: summary, build (500 boxes), estimate, truth, accuracy", "value": round(sum(took.values()), 3), "unit": "sec", "queries": took, "e_rel": e_rel, "sf": sf.rstrip("/").split("sf")[-1], "cpus": int(cpus)}))
+    print(json.dumps({"metric": "box histograms: summary, build (500 boxes), estimate, truth, accuracy", "value": round(sum(took.values()), 3), "unit": "sec", "queries": took, "e_rel": e_rel, "boxes": n_boxes, "sf": sf.rstrip("/").split("sf")[-1], "cpus": int(cpus)}))
 
 
 if __name__ == "__main__":

@@ -121,4 +121,4 @@ def leaderboard(e_rel: DataFrame, by: list[str], base: str = "box_forest") -> Da
     """Ranks of the methods per setting, and their error over that of ``base``."""
     w = Window.partitionBy(*by)
     mine = F.max(F.when(F.col("hist_id") == base, F.col("e_rel"))).over(w)
-    return e_rel.select(*by, "hist_id", "e_rel", F.rank().over(w.orderBy("e_rel")).alias("place"), (F.col("e_rel") / F.nullif(mine, F.lit(0.0))).alias("ratio"))
+    return e_rel.select(*by, "hist_id", "e_rel", F.rank().over(w.orderBy("e_rel")).alias("place"), (F.col("e_rel") / F.nullif(mine, F.lit(0.0))).alias("ratio"), *(["boxes"] if "boxes" in e_rel.columns else []))

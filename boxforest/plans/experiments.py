@@ -26,25 +26,31 @@ def _union(parts: list[DataFrame]) -> DataFrame:
 
 
 def build(summary: H.Summary, budgets, methods=METHODS) -> dict:
-    """{'method|p': boxes}; a budget is at most a quarter of the distinct items."""
-    cap = max(1, len(summary.items.n) // 4)
-    return {f"{m}|{p}": H.BUILDERS[m](summary, min(p, cap)) for m in methods for p in budgets}
+    """{'method|p': boxes}; a builder that cannot spend its budget returns fewer boxes."""
+    return {f"{m}|{p}": H.BUILDERS[m](summary, p) for m in methods for p in budgets}
+
+
+def _with_boxes(df: DataFrame, made: dict) -> DataFrame:
+    """Adds ``boxes``, the number of boxes that were built under a hist_id."""
+    sizes = df.sparkSession.createDataFrame([(k, len(v)) for k, v in made.items()], "hist_id string, boxes int")
+    return df.join(F.broadcast(sizes), "hist_id", "left")
 
 
 def _named(df: DataFrame, name: str, size: float) -> DataFrame:
     parts = F.split("hist_id", r"\|")
-    return df.select(F.lit(name).alias("point_set"), parts[0].alias("hist_id"), parts[1].cast("int").alias("budget"), F.lit(size).alias("query_size"), "e_rel")
+    return df.select(F.lit(name).alias("point_set"), parts[0].alias("hist_id"), parts[1].cast("int").alias("budget"), F.lit(size).alias("query_size"), "e_rel", *(["boxes"] if "boxes" in df.columns else []))
 
 
 def sweep_set(spark: SparkSession, ps: PointSet, budgets, sizes, n_queries: int, methods=METHODS) -> DataFrame:
     s = H.Summary.of(ps.df, ps.d)
-    buckets = H.boxes_frame(spark, build(s, budgets, methods), ps.d)
+    made = build(s, budgets, methods)
+    buckets = H.boxes_frame(spark, made, ps.d)
     parts = []
     for size in sizes:
         q = workload.queries(spark, s.grid, size, n_queries)
         actual = workload.truth_nested(ps.df, q, ps.d) if n_queries <= 500 else workload.truth(ps.df, q, ps.d, s.grid)
         e = workload.errors(actual, estimate.flattened(buckets, q, ps.d))
-        parts.append(_named(workload.average_relative_error(e), ps.name, size))
+        parts.append(_named(_with_boxes(workload.average_relative_error(e), made), ps.name, size))
     return _union(parts)
 
 
@@ -70,10 +76,10 @@ def grid_resolution(spark: SparkSession, sf_dir: str, sets=("P2", "P7", "P8"), p
     for n in sets:
         ps = point_set(spark, sf_dir, n)
         s = H.Summary.of(ps.df, ps.d)
-        made = {f"min_skew|{c}": H.min_skew(s, min(p, max(1, len(s.items.n) // 4)), c) for c in (10_000, 1_000_000)}
+        made = {f"min_skew|{c}": H.min_skew(s, p, c) for c in (10_000, 1_000_000)}
         q = workload.queries(spark, s.grid, 0.05, n_queries)
         e = workload.errors(workload.truth_nested(ps.df, q, ps.d), estimate.flattened(H.boxes_frame(spark, made, ps.d), q, ps.d))
-        parts.append(workload.average_relative_error(e).select(F.lit(n).alias("point_set"), F.split("hist_id", r"\|")[1].cast("int").alias("grid_cells"), "e_rel"))
+        parts.append(_with_boxes(workload.average_relative_error(e), made).select(F.lit(n).alias("point_set"), F.split("hist_id", r"\|")[1].cast("int").alias("grid_cells"), "e_rel", "boxes"))
     return _union(parts)
 
 
@@ -104,10 +110,11 @@ def overlap_diagnosis(spark: SparkSession, sf_dir: str, sets=("P1", "P3"), sizes
     for n in sets:
         ps = point_set(spark, sf_dir, n)
         s = H.Summary.of(ps.df, ps.d)
-        buckets = H.boxes_frame(spark, build(s, (500,), ("box_forest", "min_skew")), ps.d)
+        made = build(s, (500,), ("box_forest", "min_skew"))
+        buckets = H.boxes_frame(spark, made, ps.d)
         for size in sizes:
             o = estimate.overlap_profile(buckets, workload.queries(spark, s.grid, size, n_queries), ps.d)
-            parts.append(o.groupBy("hist_id").agg(F.sum("inside").alias("inside"), F.sum("cut").alias("cut")).select(F.lit(n).alias("point_set"), "hist_id", F.lit(size).alias("query_size"), (F.col("inside") / F.nullif(F.col("inside") + F.col("cut"), F.lit(0))).alias("inside_share")))
+            parts.append(_with_boxes(o.groupBy("hist_id").agg(F.sum("inside").alias("inside"), F.sum("cut").alias("cut")), made).select(F.lit(n).alias("point_set"), "hist_id", F.lit(size).alias("query_size"), (F.col("inside") / F.nullif(F.col("inside") + F.col("cut"), F.lit(0))).alias("inside_share"), "boxes"))
     return _union(parts)
 
 

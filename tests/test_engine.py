@@ -9,6 +9,8 @@ import pytest
 from boxforest.operators import estimate, histograms as H, measures, workload
 from boxforest.operators.detect import exhaustive
 from boxforest.operators.kernel import ALL, Grid, Items, Options, divisors, grow, merge, segment_grid, segments, shares_of, skew, sweep, window_sides
+from boxforest.plans import experiments
+from boxforest.sources.points import PointSet
 
 
 def points(seed, n=120, d=2):
@@ -174,3 +176,13 @@ def test_crowded_cells_are_cut_again(spark):
     assert sum(b.n == 1500 and (b.hi - b.lo < 1).all() for b in boxes) == 4
     bad = measures.check_histogram(H.boxes_frame(spark, {"f": boxes}, 2), points, 2, 60).where("violations > 0").collect()
     assert not bad
+
+
+def test_budgets_are_built_as_asked(spark):
+    """30 points, a budget of 20: no quarter of the items, and the rows tell how many boxes there are."""
+    points = spark.createDataFrame([(float(i), float(i * 7 % 30)) for i in range(30)], "x0 double, x1 double")
+    s = H.Summary.of(points, 2)
+    made = experiments.build(s, (20,), ("hilbert_rtree", "min_skew", "equal_width"))
+    assert all(10 < len(b) <= 20 for b in made.values())
+    got = experiments.sweep_set(spark, PointSet("t", points, 2), (20,), (0.05,), 10, ("min_skew",)).collect()
+    assert [r.boxes for r in got] == [len(made["min_skew|20"])]
