@@ -1,12 +1,13 @@
 """Language identification by a string kernel: Nyström landmarks and one-versus-rest kernel ridge regression.
 
 *Kernel.* The blended-spectrum presence kernel: a text is the set of its character n-grams of lengths 1
-to 3 (lower-cased, white space as one space), restricted to the ``FEATURES`` n-grams that most rows of
-the learning sample have; k(x, y) is the number of shared n-grams over the root of the product of the
+to 3 (lower-cased, white space as one space), by presence in a hash table of ``TABLE`` places; none is left
+out, however rare. A text's size counts all its n-grams, and only n-grams of a landmark can be shared with
+one, so the products run over these; k(x, y) is the number of shared n-grams over the root of the product of the
 set sizes. *Nyström.* ``LANDMARKS`` texts of the sample, spread evenly over the languages, give the
 map ``z = k(x, landmarks) K^(-1/2)``. *Ridge.* One ridge regression per language on z with targets +1
-and -1. A batch is scored by two matrix products: presence rows with the landmarks' presence rows,
-then with the folded weights.
+and -1. A text is scored by a sparse product, its n-grams with the landmarks' presence rows, then by one
+with the folded weights.
 
 The learning sample is bounded (``SAMPLE`` labelled rows with distinct texts, the same on every run).
 """
@@ -22,7 +23,7 @@ from pyspark.sql import functions as F
 
 from .common import fold, id_and_text, sample_rows
 
-FEATURES, LANDMARKS, SAMPLE, RIDGE = 4096, 96, 4_000, 1e-3
+LANDMARKS, SAMPLE, RIDGE = 96, 4_000, 1e-3
 LEAST_SCORE = 0.3  # of a text to be kept; with four languages 0.25 is a guess
 TABLE = 1 << 22  # hash table of n-grams
 PIECE = 1 << 20  # characters at once
@@ -43,28 +44,39 @@ def grams(text: str) -> list[np.ndarray]:
     return out
 
 
+def gram_set(text: str | None) -> np.ndarray:
+    """The distinct hashed n-grams of a text, in pieces of bounded size."""
+    found = [np.zeros(0, np.uint32)]
+    for at in range(0, len(text or ""), PIECE):
+        found.append(np.unique(np.concatenate(grams(text[max(0, at - 2) : at + PIECE]) or found[:1])))
+    return found[1] if len(found) == 2 else np.unique(np.concatenate(found))
+
+
 class Kernel:
-    def __init__(self, feature_of: np.ndarray, landmarks: np.ndarray, weights: np.ndarray, names: list[str]):
-        self.feature_of, self.landmarks, self.weights, self.names = feature_of, landmarks, weights, names
-
-    def presence(self, texts: list[str | None]) -> np.ndarray:
-        """Rows of 0 and 1 over the features; the last column gathers all other n-grams and is cleared."""
-        rows = np.zeros((len(texts), FEATURES + 1), np.float32)
-        for i, t in enumerate(texts):
-            for at in range(0, len(t or ""), PIECE):
-                for g in grams(t[max(0, at - 2) : at + PIECE]):
-                    rows[i, self.feature_of[g]] = 1
-        rows[:, FEATURES] = 0
-        return rows
-
-    def similarity(self, rows: np.ndarray) -> np.ndarray:
-        sizes = np.sqrt(np.maximum(rows.sum(axis=1), 1))
-        return (rows @ self.landmarks.T) / sizes[:, None] / np.sqrt(np.maximum(self.landmarks.sum(axis=1), 1))
+    """``feature_of``: row of ``shared`` by n-gram; ``shared[i, l]``: landmark l has the i-th n-gram of the landmarks."""
+
+    def __init__(self, landmarks: list[np.ndarray], names: list[str]):
+        own = np.unique(np.concatenate(landmarks)) if landmarks else np.zeros(0, np.uint32)
+        self.feature_of = np.full(TABLE, len(own), np.int32)  # the last row is of n-grams that no landmark has
+        self.feature_of[own] = np.arange(len(own))
+        self.shared = np.zeros((len(own) + 1, len(landmarks)), np.float32)
+        for k, g in enumerate(landmarks):
+            self.shared[self.feature_of[g], k] = 1
+        self.root_sizes = np.sqrt(np.maximum([len(g) for g in landmarks], 1))
+        self.weights, self.names = np.zeros((0, 0)), names
+
+    def similarity(self, sets: list[np.ndarray]) -> np.ndarray:
+        """A text's row is the sum of the landmarks' rows over its n-grams: a sparse product."""
+        out = np.zeros((len(sets), self.shared.shape[1]), np.float32)
+        for i, g in enumerate(sets):
+            at = self.feature_of[g]
+            out[i] = self.shared[at[at < len(self.shared) - 1]].sum(axis=0) / np.sqrt(max(len(g), 1))
+        return out / self.root_sizes
 
     def predict(self, texts: list[str | None]) -> tuple[list[str], np.ndarray]:
         if not self.names:
             return ["und"] * len(texts), np.zeros(len(texts))
-        m = self.similarity(self.presence(texts)) @ self.weights[:-1] + self.weights[-1]
+        m = self.similarity([gram_set(t) for t in texts]) @ self.weights[:-1] + self.weights[-1]
         best = m.argmax(axis=1)
         e = np.exp(4 * (m - m.max(axis=1, keepdims=True)).astype(np.float64))
         score = 1 / e.sum(axis=1)
@@ -74,28 +86,19 @@ class Kernel:
 
 def fit(texts: list[str], langs: list[str]) -> Kernel:
     names = sorted(set(langs))
-    df = np.zeros(TABLE, np.int32)
-    for t in texts:
-        for g in grams(t):
-            df[np.unique(g)] += 1
-    top = np.argsort(-df, kind="stable")[:FEATURES]
-    top = top[df[top] > 0]
-    feature_of = np.full(TABLE, FEATURES, np.int16)
-    feature_of[top] = np.arange(len(top))
-    kernel = Kernel(feature_of, np.zeros((0, FEATURES + 1), np.float32), np.zeros((0, 0)), names)
     if not names:
-        return kernel
-    rows = kernel.presence(texts)
+        return Kernel([], names)
+    sets = [gram_set(t) for t in texts]
     y = np.array([names.index(x) for x in langs])
-    size = rows.sum(axis=1)
+    size = np.array([len(g) for g in sets])
     share = -(-LANDMARKS // len(names))
     pick = np.concatenate([np.flatnonzero(y == k)[np.argsort(-size[y == k], kind="stable")][: 4 * share : 4] for k in range(len(names))])
-    kernel.landmarks = rows[pick]
-    k_mm = kernel.similarity(kernel.landmarks).astype(np.float64)
+    kernel = Kernel([sets[i] for i in pick], names)
+    k_mm = kernel.similarity([sets[i] for i in pick]).astype(np.float64)
     value, vector = np.linalg.eigh((k_mm + k_mm.T) / 2)
     good = value > 1e-6 * value.max()
     root = vector[:, good] / np.sqrt(value[good])  # K^(-1/2) on what has rank
-    z = kernel.similarity(rows).astype(np.float64) @ root
+    z = kernel.similarity(sets).astype(np.float64) @ root
     z = np.concatenate((z, np.ones((len(z), 1))), axis=1)
     # every language weighs the same, however many rows it has
     w = (1 / np.bincount(y, minlength=len(names)))[y] * len(y) / len(names)

@@ -377,3 +377,12 @@ def test_lm_tree_is_normalised():
     every = np.arange(90)
     p = [np.exp(m.scorer().log_p(every, np.full(90, a), np.full(90, b))).sum() for a, b in ((0, 1), (7, 89), (44, 44))]
     assert np.allclose(p, 1, atol=1e-4)
+
+
+def test_rare_language_keeps_its_ngrams():
+    """Two languages of 1 % each in scripts of their own, beside one with thousands of frequent n-grams."""
+    rng = np.random.default_rng(3)
+    write = lambda first, n: " ".join("".join(chr(first + c) for c in rng.integers(0, 24, 5)) for _ in range(n))
+    texts = [write(97, 200) for _ in range(490)] + [write(0x430, 40) for _ in range(5)] + [write(0x5D0, 40) for _ in range(5)]
+    k = language_id.fit(texts, ["aa"] * 490 + ["bb"] * 5 + ["cc"] * 5)
+    assert k.predict([write(97, 40), write(0x430, 40), write(0x5D0, 40)])[0] == ["aa", "bb", "cc"]
