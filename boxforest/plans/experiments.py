@@ -19,6 +19,7 @@ from ..sources.points import PointSet, point_set
 
 METHODS = ("box_forest", "box_tree", "min_skew", "gen_hist", "hilbert_rtree", "equal_width", "single_box")
 BUDGETS, SIZES = (50, 100, 250, 500, 750, 1000), (0.01, 0.02, 0.05, 0.10, 0.15, 0.20)
+QUERIES = 100_000  # of the paper's workload
 
 
 def _union(parts: list[DataFrame]) -> DataFrame:
@@ -41,6 +42,10 @@ def _named(df: DataFrame, name: str, size: float) -> DataFrame:
     return df.select(F.lit(name).alias("point_set"), parts[0].alias("hist_id"), parts[1].cast("int").alias("budget"), F.lit(size).alias("query_size"), "e_rel", *(["boxes"] if "boxes" in df.columns else []))
 
 
+def _truth(ps: PointSet, q: DataFrame, s: H.Summary, n_queries: int) -> DataFrame:
+    return workload.truth_nested(ps.df, q, ps.d) if n_queries <= 500 else workload.truth(ps.df, q, ps.d, s.grid)
+
+
 def sweep_set(spark: SparkSession, ps: PointSet, budgets, sizes, n_queries: int, methods=METHODS) -> DataFrame:
     s = H.Summary.of(ps.df, ps.d)
     made = build(s, budgets, methods)
@@ -48,18 +53,18 @@ def sweep_set(spark: SparkSession, ps: PointSet, budgets, sizes, n_queries: int,
     parts = []
     for size in sizes:
         q = workload.queries(spark, s.grid, size, n_queries)
-        actual = workload.truth_nested(ps.df, q, ps.d) if n_queries <= 500 else workload.truth(ps.df, q, ps.d, s.grid)
+        actual = _truth(ps, q, s, n_queries)
         e = workload.errors(actual, estimate.flattened(buckets, q, ps.d))
         parts.append(_named(_with_boxes(workload.average_relative_error(e), made), ps.name, size))
     return _union(parts)
 
 
-def bucket_sweep(spark: SparkSession, sf_dir: str, sets=("P1", "P2", "P3", "P4", "P5", "P6", "P7", "P8"), budgets=BUDGETS, n_queries: int = 200) -> DataFrame:
+def bucket_sweep(spark: SparkSession, sf_dir: str, sets=("P1", "P2", "P3", "P4", "P5", "P6", "P7", "P8"), budgets=BUDGETS, n_queries: int = QUERIES) -> DataFrame:
     """Error against the number of boxes, at a query size of 5 %."""
     return _union([sweep_set(spark, point_set(spark, sf_dir, n), budgets, (0.05,), n_queries) for n in sets])
 
 
-def size_sweep(spark: SparkSession, sf_dir: str, sets=("P1", "P2", "P3", "P4", "P5", "P6", "P7", "P8"), sizes=SIZES, n_queries: int = 200) -> DataFrame:
+def size_sweep(spark: SparkSession, sf_dir: str, sets=("P1", "P2", "P3", "P4", "P5", "P6", "P7", "P8"), sizes=SIZES, n_queries: int = QUERIES) -> DataFrame:
     """Error against the query size, at 500 boxes."""
     return _union([sweep_set(spark, point_set(spark, sf_dir, n), (500,), sizes, n_queries) for n in sets])
 
@@ -70,7 +75,7 @@ def layouts(spark: SparkSession, sf_dir: str, name: str = "P3", p: int = 50) ->
     return measures.layout(H.boxes_frame(spark, build(H.Summary.of(ps.df, ps.d), (p,)), ps.d), ps.d)
 
 
-def grid_resolution(spark: SparkSession, sf_dir: str, sets=("P2", "P7", "P8"), p: int = 500, n_queries: int = 200) -> DataFrame:
+def grid_resolution(spark: SparkSession, sf_dir: str, sets=("P2", "P7", "P8"), p: int = 500, n_queries: int = QUERIES) -> DataFrame:
     """min_skew on 10^4 against 10^6 cells, in three dimensions."""
     parts = []
     for n in sets:
@@ -78,17 +83,17 @@ def grid_resolution(spark: SparkSession, sf_dir: str, sets=("P2", "P7", "P8"), p
         s = H.Summary.of(ps.df, ps.d)
         made = {f"min_skew|{c}": H.min_skew(s, p, c) for c in (10_000, 1_000_000)}
         q = workload.queries(spark, s.grid, 0.05, n_queries)
-        e = workload.errors(workload.truth_nested(ps.df, q, ps.d), estimate.flattened(H.boxes_frame(spark, made, ps.d), q, ps.d))
+        e = workload.errors(_truth(ps, q, s, n_queries), estimate.flattened(H.boxes_frame(spark, made, ps.d), q, ps.d))
         parts.append(_with_boxes(workload.average_relative_error(e), made).select(F.lit(n).alias("point_set"), F.split("hist_id", r"\|")[1].cast("int").alias("grid_cells"), "e_rel", "boxes"))
     return _union(parts)
 
 
-def uniform_control(spark: SparkSession, sf_dir: str, sets=("C1", "C2", "C3"), n_queries: int = 200) -> DataFrame:
+def uniform_control(spark: SparkSession, sf_dir: str, sets=("C1", "C2", "C3"), n_queries: int = QUERIES) -> DataFrame:
     """On uniform sets the forest should not lose to the equal-width grid."""
     return _union([sweep_set(spark, point_set(spark, sf_dir, n), (100, 500), (0.05,), n_queries, ("box_forest", "equal_width")) for n in sets])
 
 
-def gap_queries(spark: SparkSession, sf_dir: str, sets=("P1", "P3"), p: int = 100, n_queries: int = 400) -> DataFrame:
+def gap_queries(spark: SparkSession, sf_dir: str, sets=("P1", "P3"), p: int = 100, n_queries: int = QUERIES) -> DataFrame:
     """Tree against forest, on queries that touch hot regions of the tree and on those in the gap."""
     parts = []
     for n in sets:
@@ -99,12 +104,12 @@ def gap_queries(spark: SparkSession, sf_dir: str, sets=("P1", "P3"), p: int = 10
         q = workload.queries(spark, s.grid, 0.005, n_queries)
         hot = buckets.where("hist_id = 'box_tree' and depth = 1").alias("b")
         near = q.alias("q").join(F.broadcast(hot), estimate.G.meets(ps.d, "b", "q")).select("q.qid").distinct().withColumn("place", F.lit("hot"))
-        e = workload.errors(workload.truth_nested(ps.df, q, ps.d), estimate.flattened(buckets, q, ps.d)).join(near, "qid", "left").withColumn("place", F.coalesce("place", F.lit("gap")))
+        e = workload.errors(_truth(ps, q, s, n_queries), estimate.flattened(buckets, q, ps.d)).join(near, "qid", "left").withColumn("place", F.coalesce("place", F.lit("gap")))
         parts.append(e.groupBy("hist_id", "place").agg(F.avg("rel_err").alias("e_rel"), F.count("*").alias("n_queries")).withColumn("point_set", F.lit(n)))
     return _union(parts)
 
 
-def overlap_diagnosis(spark: SparkSession, sf_dir: str, sets=("P1", "P3"), sizes=SIZES, n_queries: int = 100) -> DataFrame:
+def overlap_diagnosis(spark: SparkSession, sf_dir: str, sets=("P1", "P3"), sizes=SIZES, n_queries: int = QUERIES) -> DataFrame:
     """How many boxes a query holds, cuts, misses; the share held should grow with the query size."""
     parts = []
     for n in sets:
@@ -135,7 +140,7 @@ def detection_ablation(spark: SparkSession, sf_dir: str, name: str = "P3", budge
     return spark.createDataFrame(rows, "setting string, k double, regions long, points long, anchors_tested long, anchors_pruned long, items_counted long")
 
 
-def policy_ablation(spark: SparkSession, sf_dir: str, sets=("P1", "P3", "P5"), p: int = 100, n_queries: int = 200) -> DataFrame:
+def policy_ablation(spark: SparkSession, sf_dir: str, sets=("P1", "P3", "P5"), p: int = 100, n_queries: int = QUERIES) -> DataFrame:
     """Budgets by skew, by frequency, equally; the two extents of segments; slack in merging."""
     parts = []
     for n in sets:
@@ -144,7 +149,7 @@ def policy_ablation(spark: SparkSession, sf_dir: str, sets=("P1", "P3", "P5"), p
         made = {f"{x}|{p}": H.box_forest(s, p, Options(policy=x)) for x in ("skew", "freq", "equal")}
         made |= {f"grid_extent|{p}": H.box_forest(s, p, extent="grid"), f"slack|{p}": H.box_forest(s, p, slack=0.1), f"relax|{p}": H.box_forest(s, p, Options(on_empty="relax"))}
         q = workload.queries(spark, s.grid, 0.05, n_queries)
-        e = workload.errors(workload.truth_nested(ps.df, q, ps.d), estimate.flattened(H.boxes_frame(spark, made, ps.d), q, ps.d))
+        e = workload.errors(_truth(ps, q, s, n_queries), estimate.flattened(H.boxes_frame(spark, made, ps.d), q, ps.d))
         parts.append(_named(workload.average_relative_error(e), n, 0.05))
     return _union(parts)
 
@@ -164,11 +169,11 @@ def scaling(spark: SparkSession, sf_dir: str, name: str = "P3", sizes=(500, 1000
     return spark.createDataFrame(rows, "n long, boxes long, anchors_tested long, windows_tested long, rounds long, seconds double")
 
 
-def leaderboard(spark: SparkSession, sf_dir: str, sets=("P1", "P3", "P5", "P7"), budgets=(50, 250), n_queries: int = 200) -> DataFrame:
+def leaderboard(spark: SparkSession, sf_dir: str, sets=("P1", "P3", "P5", "P7"), budgets=(50, 250), n_queries: int = QUERIES) -> DataFrame:
     return workload.leaderboard(bucket_sweep(spark, sf_dir, sets, budgets, n_queries), ["point_set", "budget"])
 
 
-def baseline_variants(spark: SparkSession, sf_dir: str, sets=("P1", "P3", "P8"), p: int = 200, n_queries: int = 100) -> DataFrame:
+def baseline_variants(spark: SparkSession, sf_dir: str, sets=("P1", "P3", "P8"), p: int = 200, n_queries: int = QUERIES) -> DataFrame:
     """Variants of the baselines and of the tree: refined splits, equal runs, bucket numbers per round, k > 1."""
     parts = []
     for n in sets:
@@ -181,6 +186,6 @@ def baseline_variants(spark: SparkSession, sf_dir: str, sets=("P1", "P3", "P8"),
             f"forest|{p}": H.box_forest(s, p), f"forest_k2|{p}": H.box_forest(s, p, Options(k=2.0, on_empty="relax")), f"forest_densest|{p}": H.box_forest(s, p, Options(order="densest")),
         }
         q = workload.queries(spark, s.grid, 0.05, n_queries)
-        e = workload.errors(workload.truth_nested(ps.df, q, ps.d), estimate.flattened(H.boxes_frame(spark, made, ps.d), q, ps.d))
+        e = workload.errors(_truth(ps, q, s, n_queries), estimate.flattened(H.boxes_frame(spark, made, ps.d), q, ps.d))
         parts.append(_named(workload.average_relative_error(e), n, 0.05))
     return _union(parts)

@@ -364,6 +364,4 @@ def tree_describe(spark, sf):
     return measures.describe(parts[0].unionByName(parts[1]).unionByName(parts[2]))
 
 
-Q |= {f"experiment_{n}": getattr(experiments, n) for n in ("layouts", "grid_resolution", "uniform_control", "gap_queries", "overlap_diagnosis", "detection_ablation", "policy_ablation", "scaling", "leaderboard", "baseline_variants")}
-Q["experiment_bucket_sweep"] = lambda spark, sf: experiments.bucket_sweep(spark, sf, n_queries=50)
-Q["experiment_size_sweep"] = lambda spark, sf: experiments.size_sweep(spark, sf, n_queries=50)
+Q |= {f"experiment_{n}": getattr(experiments, n) for n in ("layouts", "grid_resolution", "uniform_control", "gap_queries", "overlap_diagnosis", "detection_ablation", "policy_ablation", "scaling", "leaderboard", "baseline_variants", "bucket_sweep", "size_sweep")}

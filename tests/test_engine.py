@@ -186,3 +186,16 @@ def test_budgets_are_built_as_asked(spark):
     assert all(10 < len(b) <= 20 for b in made.values())
     got = experiments.sweep_set(spark, PointSet("t", points, 2), (20,), (0.05,), 10, ("min_skew",)).collect()
     assert [r.boxes for r in got] == [len(made["min_skew|20"])]
+
+
+def test_experiments_run_the_whole_workload(monkeypatch):
+    """The registered sweeps ask for 100,000 queries on every set."""
+    from boxforest.queries import Q
+
+    asked = []
+    monkeypatch.setattr(experiments, "point_set", lambda *a: None)
+    monkeypatch.setattr(experiments, "_union", lambda parts: None)
+    monkeypatch.setattr(experiments, "sweep_set", lambda spark, ps, budgets, sizes, n, *a: asked.append(n))
+    for name in ("experiment_bucket_sweep", "experiment_size_sweep"):
+        Q[name](None, "")
+    assert asked == [100_000] * 16
