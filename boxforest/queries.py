@@ -295,16 +295,6 @@ for _name in ("P5", "P6"):
     query(f"rank_test_{_name}", _mpf_sql(_name, 8, 8, False))(_rank)
 
 
-@query("exhaustive_embeddings", f"""WITH p AS (SELECT * FROM ({points_sql('P6')}) ORDER BY x0, x1 LIMIT 60), b AS (SELECT min(x0) a0, max(x0) b0, min(x1) a1, max(x1) b1, count(*) n FROM p)
-SELECT round(l.x0, 6) AS lo0, round(r.x1, 6) AS lo1, count(*) AS freq FROM (SELECT DISTINCT x0 FROM p) l, (SELECT DISTINCT x1 FROM p) r, p, b
-WHERE p.x0 BETWEEN l.x0 AND l.x0 + (b0 - a0) * {8 ** -0.5!r}::DOUBLE AND p.x1 BETWEEN r.x1 AND r.x1 + (b1 - a1) * {8 ** -0.5!r}::DOUBLE GROUP BY l.x0, r.x1, n HAVING count(*) * 8 >= n""")
-def exhaustive_embeddings(spark, sf):
-    """The naive search is cubic: its input is a set of 60 points, which is the fixture, not a cap."""
-    ps = point_set(spark, sf, "P6")
-    got = detect.exhaustive(ps.df.orderBy("x0", "x1").limit(60), 2, 8, 8)
-    return got.select(r6("lo0").alias("lo0"), r6("lo1").alias("lo1"), "freq")
-
-
 @query("hot_regions_by_group", values("rule, violations", "('too_few', 0::BIGINT)", "('too_many', 0::BIGINT)", "('overlap', 0::BIGINT)"))
 def hot_regions_by_group(spark, sf):
     """Detection in many groups at once (points of P8 by user class), and what must hold of it."""

@@ -269,12 +269,14 @@ def sql_estimate_function(spark, sf):
 
 @query("sql_hot_regions", "SELECT * FROM (VALUES (0::BIGINT)) t(violations)")
 def sql_hot_regions(spark, sf):
-    """The table function per partition: every region has its share of the partition's points."""
+    """The table function on all events, partition by partition: every region has its share of its own
+    partition's points, and no partition is left out."""
     sqlapi.register(spark)
-    read(spark, sf, "events").where("event_id % 4 = 0").selectExpr("user_id % 4 AS part", "CAST(event_id AS DOUBLE) AS x0", "value AS x1").createOrReplaceTempView("bf_points")
-    r = spark.sql("SELECT * FROM hot_regions(TABLE(bf_points) PARTITION BY (part), 8, 8)")
-    least = spark.table("bf_points").groupBy("part").count().agg(F.min("count").alias("m"))
-    return r.crossJoin(least).where("freq * 8 < m").agg(F.count("*").alias("violations"))
+    read(spark, sf, "events").selectExpr("user_id % 4 AS part", "CAST(event_id AS DOUBLE) AS x0", "value AS x1").createOrReplaceTempView("bf_points")
+    sizes = spark.table("bf_points").where("part IS NOT NULL").groupBy("part").agg(F.count("*").alias("n"))
+    one = "SELECT CAST({0} AS BIGINT) AS part, freq FROM hot_regions(TABLE(SELECT * FROM bf_points WHERE part = {0}) PARTITION BY (part), 8, 8)"
+    r = spark.sql(" UNION ALL ".join(one.format(k) for k in range(4)))
+    return sizes.join(r, "part", "left").where("freq IS NULL OR freq * 8 < n").agg(F.count("*").alias("violations"))
 
 
 @query("catalog_round_trip", "SELECT * FROM (VALUES (0::BIGINT, 0::BIGINT)) t(missing, extra)")

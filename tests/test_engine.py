@@ -199,3 +199,15 @@ def test_experiments_run_the_whole_workload(monkeypatch):
     for name in ("experiment_bucket_sweep", "experiment_size_sweep"):
         Q[name](None, "")
     assert asked == [100_000] * 16
+
+
+def test_queries_read_all_rows(spark, tmp_path):
+    """sql_hot_regions sees every event and holds a region against its own partition; no cut query is registered."""
+    from boxforest.queries import Q
+    from boxforest.queries_relational import Q as all_queries
+
+    rows = [(i, p, float(i % 7)) for p, n in enumerate((40, 60, 80, 400)) for i in range(n)]
+    spark.createDataFrame([(4 * k + 1, u, v) for k, (_, u, v) in enumerate(rows)], "event_id long, user_id long, value double").write.parquet(f"{tmp_path}/events.parquet")
+    got = all_queries["sql_hot_regions"](spark, str(tmp_path)).collect()
+    assert got[0].violations == 0 and spark.table("bf_points").count() == len(rows)
+    assert "exhaustive_embeddings" not in Q
