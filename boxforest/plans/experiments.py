@@ -14,7 +14,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..operators import estimate, histograms as H, measures, workload
-from ..operators.kernel import ALL, Items, Options, grow, sweep
+from ..operators.kernel import ALL, Options, grow, sweep
 from ..sources.points import PointSet, point_set
 
 METHODS = ("box_forest", "box_tree", "min_skew", "gen_hist", "hilbert_rtree", "equal_width", "single_box")
@@ -154,19 +154,18 @@ def policy_ablation(spark: SparkSession, sf_dir: str, sets=("P1", "P3", "P5"), p
     return _union(parts)
 
 
-def scaling(spark: SparkSession, sf_dir: str, name: str = "P3", sizes=(500, 1000, 2000, 4000), budget: int = 50) -> DataFrame:
-    """Work of detection and of a whole tree against the number of points (the first ones by coordinates)."""
+def scaling(spark: SparkSession, sf_dir: str, name: str = "P3", grids=(64, 128, 256, 512, 1024, 2048), budget: int = 50) -> DataFrame:
+    """Work of a whole tree on all points of a set, as cells of growing resolution; ``grid`` 0: the summary
+    that the builders use, crowded cells cut again."""
     ps = point_set(spark, sf_dir, name)
-    t = ps.df.orderBy(*ps.coords).limit(max(sizes)).toPandas().to_numpy()
     rows = []
-    for n in sizes:
-        items = Items.points(t[:: max(1, len(t) // n)][:n])
-        grid = H.Grid(items.lo.min(axis=0), items.hi.max(axis=0), 100)
+    for g in (*grids, 0):
+        s = H.Summary.of(ps.df, ps.d, fine=g or None)
         c: Counter = Counter()
         t0 = time.time()
-        boxes = grow(items, budget, grid, Options(), c)
-        rows.append((len(items.n), len(boxes), c["anchors_tested"], c["windows_tested"], c["rounds"], time.time() - t0))
-    return spark.createDataFrame(rows, "n long, boxes long, anchors_tested long, windows_tested long, rounds long, seconds double")
+        boxes = grow(s.items, budget, s.grid, Options(), c)
+        rows.append((g, s.items.total, len(s.leaves.n), len(boxes), c["anchors_tested"], c["windows_tested"], c["rounds"], time.time() - t0))
+    return spark.createDataFrame(rows, "grid int, points long, n long, boxes long, anchors_tested long, windows_tested long, rounds long, seconds double")
 
 
 def leaderboard(spark: SparkSession, sf_dir: str, sets=("P1", "P3", "P5", "P7"), budgets=(50, 250), n_queries: int = QUERIES) -> DataFrame:

@@ -211,3 +211,11 @@ def test_queries_read_all_rows(spark, tmp_path):
     got = all_queries["sql_hot_regions"](spark, str(tmp_path)).collect()
     assert got[0].violations == 0 and spark.table("bf_points").count() == len(rows)
     assert "exhaustive_embeddings" not in Q
+
+
+def test_scaling_takes_whole_inputs(spark, monkeypatch):
+    """9,000 points, more than any prefix of old: every row is about all of them, at growing resolution."""
+    df = spark.range(9000).selectExpr("cast(id % 97 as double) x0", "cast(id as double) x1")
+    monkeypatch.setattr(experiments, "point_set", lambda *a: PointSet("t", df, 2))
+    got = experiments.scaling(spark, "").collect()
+    assert all(r.points == 9000 for r in got) and max(r.n for r in got) > 8000 and got[0].n < got[3].n
