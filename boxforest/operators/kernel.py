@@ -279,7 +279,6 @@ class Options:
     shrink: bool = True
     accelerate: frozenset = ALL
     detector: str = "sweep"
-    redistribute: bool = False
 
 
 DETECTORS = {"sweep": sweep}

@@ -219,3 +219,8 @@ def test_scaling_takes_whole_inputs(spark, monkeypatch):
     monkeypatch.setattr(experiments, "point_set", lambda *a: PointSet("t", df, 2))
     got = experiments.scaling(spark, "").collect()
     assert all(r.points == 9000 for r in got) and max(r.n for r in got) > 8000 and got[0].n < got[3].n
+
+
+def test_no_option_without_effect():
+    with pytest.raises(TypeError):
+        Options(redistribute=True)
