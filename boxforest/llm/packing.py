@@ -17,13 +17,14 @@ from __future__ import annotations
 
 import zlib
 
+import numpy as np
 import pyarrow as pa
 from pyspark import TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .common import Workspace, id_and_text
-from .tokens import END_ID, WordIds
+from .tokens import END_ID, WordIds, blocks
 
 CAPACITY, CLASSES, WHOLE, NEAR = 4096, 64, 16, 0.99
 SCHEMA = "doc_id long, start long, length long, ids_crc32 long, doc_tokens long, sequence_id long, offset long, class int"
@@ -120,20 +121,24 @@ def pack(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", tokeni
     work = Workspace(docs.sparkSession, "packing")
 
     def first(batches):
-        encode, bins, n = WordIds(tokenizer, end_id), Bins(), TaskContext.get().partitionId() << 32
+        words, bins, n = WordIds.of_worker(tokenizer, end_id), Bins(), TaskContext.get().partitionId() << 32
         for batch in batches:
-            out = []
-            ids = batch.column("doc_id").to_pylist()
-            for doc_id, data in zip(ids, encode.many(t.as_py() for t in batch.column("text")), strict=True):
-                at = 0
-                total = len(data) // 4
-                for length in cut(total):
-                    full = bins.put((doc_id, at, length, zlib.crc32(data[4 * at : 4 * (at + length)]), total))
-                    at += length
-                    if full:
-                        out += _placed(full, n)
-                        n += 1
-            yield _batch(out)
+            texts, doc_ids = batch.column("text"), batch.column("doc_id").to_pylist()
+            for here in blocks(texts):
+                out = []
+                ids, ends = words.encode(texts[here])
+                data, begin = memoryview(ids.astype("<u4").view(np.uint8)), 0
+                for doc_id, end in zip(doc_ids[here], ends.tolist(), strict=True):
+                    at = 0
+                    for length in cut(end - begin):
+                        piece = data[4 * (begin + at) : 4 * (begin + at + length)]
+                        full = bins.put((doc_id, at, length, zlib.crc32(piece), end - begin))
+                        at += length
+                        if full:
+                            out += _placed(full, n)
+                            n += 1
+                    begin = end
+                yield _batch(out)
         yield _batch([(*p[:5], -1, 0, k) for k, left in bins.rest() for p in left])
 
     done = work.write(id_and_text(docs, id_col, text_col).mapInArrow(first, SCHEMA), "first")

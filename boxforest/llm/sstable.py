@@ -26,7 +26,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .common import Workspace, id_and_text
-from .tokens import END_ID, AtomicFile, WordIds, open_fs
+from .tokens import END_ID, AtomicFile, WordIds, blocks, open_fs
 
 BLOCK, PROBES, BITS = 1 << 16, 7, 10
 MAGIC = b"BFSSTAB1"
@@ -163,24 +163,24 @@ class Reader:
         return found
 
 
-def _narrow(ids: bytes, width: int) -> bytes:
-    return ids if width == 4 else np.frombuffer(ids, "<u4").astype("<u2").tobytes()
-
-
-def write_shards(docs: DataFrame, work: Workspace, folder_uri: str, id_col: str = "doc_id", text_col: str = "text", tokenizer: str | None = None, end_id: int = END_ID, width: int = 2) -> DataFrame:
+def write_shards(docs: DataFrame, work: Workspace, folder_uri: str, id_col: str = "doc_id", text_col: str = "text", tokenizer: str | None = None, end_id: int = END_ID) -> DataFrame:
     """Encodes all rows and writes them in ascending id order; one row per shard: shard, name, entries, tokens.
 
     Null ids come first. Null and empty texts are the end id alone. Rows with equal ids are in an order
     that their token ids settle; a hot id may span shards. The number of shards follows the session's shuffle partitions.
+    An id takes two bytes if the tokenizer's vocabulary and ``end_id`` allow it, four otherwise.
     """
+    width = 2 if WordIds.of_worker(tokenizer, end_id).largest < 1 << 16 else 4
 
     def encode(batches):
-        ids_of = WordIds(tokenizer, end_id)
+        words = WordIds.of_worker(tokenizer, end_id)
         for batch in batches:
-            for at in range(0, batch.num_rows, 1024):
-                part = batch.slice(at, 1024)
-                ids = pa.array([_narrow(x, width) for x in ids_of.many(t.as_py() for t in part.column("text"))], pa.binary())
-                yield pa.RecordBatch.from_arrays([part.column("doc_id"), ids], ["doc_id", "ids"])
+            texts = batch.column("text")
+            for at in blocks(texts):
+                ids, ends = words.encode(texts[at])
+                places = (np.concatenate(([0], ends)) * width).astype(np.int64)
+                data = pa.LargeBinaryArray.from_buffers(pa.large_binary(), len(ends), [None, pa.py_buffer(places), pa.py_buffer(ids.astype(f"<u{width}"))])
+                yield pa.RecordBatch.from_arrays([batch.column("doc_id")[at], data.cast(pa.binary())], ["doc_id", "ids"])
 
     # ids are a fraction of the text's size, so they are what is moved and sorted
     base = work.write(id_and_text(docs, id_col, text_col).mapInArrow(encode, "doc_id long, ids binary"), "ids", "zstd")

@@ -1,12 +1,15 @@
 """Token ids of a public tokenizer, and files in the shared folder.
 
-A pretokenizer that never joins text across ASCII white space encodes a text as the concatenation of
-its words, so ids are remembered per word (up to a bound) and a text costs one lookup per word.
-``word_bpe_49k`` is of that kind: it drops white space and its rules and special tokens hold none.
-
-Words that are new are gathered over a block of texts. If one is Latin letters and then ASCII punctuation,
-its pre-tokens are known without the pipeline (letters; the punctuation), and the letters go straight
-to the tokenizer's BPE model; all others, and any other kind of tokenizer file, take the whole pipeline.
+``word_bpe_49k`` drops white space, and neither its rules nor its special tokens join text across it, so it
+encodes a text as the concatenation of its words and ids are remembered per word. Texts come in blocks: Arrow
+splits a block and numbers its distinct words, each of these is looked up once, and the texts' ids are gathered
+as arrays. A tokenizer file of any other kind encodes whole texts.
+
+What is remembered stays with the Python worker from task to task, in two generations: a word that the
+younger one lacks is taken over from the older or learnt; when the younger is full it becomes the older, so
+words in use stay and memory is bounded. A new word of Latin letters and then ASCII punctuation has known
+pre-tokens (letters; the punctuation), and the letters go straight to the tokenizer's BPE model; all other
+words take the whole pipeline.
 """
 
 from __future__ import annotations
@@ -14,10 +17,16 @@ from __future__ import annotations
 import json
 import uuid
 from array import array
+from collections.abc import Iterator
+
+import numpy as np
+import pyarrow as pa
+import pyarrow.compute as pc
 
 END_ID = 2
 PUNCTUATION = "!\"#$%&'()*+,-./:;<=>?@[\\]^_`{|}~"
-BLOCK_WORDS = 150_000
+GENERATION = 500_000  # words; about 200 bytes each
+BLOCK_BYTES = 8 << 20  # of text that is encoded at once
 
 
 def default_path() -> str:
@@ -34,10 +43,24 @@ def byte_characters() -> dict[int, str]:
     return {b: chr(b) for b in own} | {b: chr(256 + i) for i, b in enumerate(rest)}
 
 
+class Memory(dict):
+    """Ids by word; a word that is not here comes from the older generation or is learnt."""
+
+    def __init__(self, learn, older):
+        self.learn, self.older = learn, older
+
+    def __missing__(self, word: bytes) -> bytes:
+        ids = self.older.get(word)
+        if ids is None:
+            ids = self.learn(word)
+        self[word] = ids
+        return ids
+
+
 class WordIds:
     """Ids of whole texts as little-endian unsigned 32-bit integers, the end id appended."""
 
-    def __init__(self, path: str | None = None, end_id: int = END_ID, bound: int = 250_000):
+    def __init__(self, path: str | None = None, end_id: int = END_ID, bound: int = GENERATION):
         import os
 
         os.environ["TOKENIZERS_PARALLELISM"] = "false"  # a task has one core
@@ -45,66 +68,94 @@ class WordIds:
 
         path = path or default_path()
         self.tokenizer = Tokenizer.from_file(path)
-        self.end, self.known, self.bound = array("I", [end_id]).tobytes(), {}, bound
+        self.model = self.tokenizer.model
+        self.model._resize_cache(0)  # words are remembered here
+        self.end_id, self.known, self.bound = end_id, Memory(self._learn, {}), bound
+        self.largest = max(end_id, self.tokenizer.get_vocab_size() - 1)
         with open(path, encoding="utf-8") as f:
             plan = json.load(f)
         split = [x for x in (plan.get("pre_tokenizer") or {}).get("pretokenizers", []) if x["type"] == "Split"]
         norms = [x["type"] for x in (plan.get("normalizer") or {}).get("normalizers", [])]
-        self.direct = norms == ["NFC", "Replace", "Lowercase"] and len(split) == 1 and split[0]["pattern"] == {"Regex": "'s|'t|'re|'ve|'m|'ll|'d|[\\p{L}]+|[\\p{N}]|[^\\s\\p{L}\\p{N}]+"}
-        self.characters, self.tails = byte_characters(), {}
+        self.by_word = norms == ["NFC", "Replace", "Lowercase"] and len(split) == 1 and split[0]["pattern"] == {"Regex": "'s|'t|'re|'ve|'m|'ll|'d|[\\p{L}]+|[\\p{N}]|[^\\s\\p{L}\\p{N}]+"}
+        self.characters, self.tails = byte_characters(), Memory(self._whole, {"": b""})
+
+    @classmethod
+    def of_worker(cls, path: str | None = None, end_id: int = END_ID) -> WordIds:
+        """The one of this Python process, with what it remembers from earlier tasks."""
+        import tokenizers
+
+        kept = vars(tokenizers).setdefault("_word_ids", {})  # a module of the installation outlives a task
+        key = path or default_path(), end_id
+        if key not in kept:
+            kept[key] = cls(*key)
+        return kept[key]
+
+    def _whole(self, text: str) -> bytes:
+        return array("I", self.tokenizer.encode(text, add_special_tokens=False).ids).tobytes()
 
     def _letters(self, core: str) -> bytes:
         """Ids of lower-case Latin letters by the BPE model alone."""
         if not core.isascii():
             core = core.encode().decode("latin-1").translate(self.characters)
-        return array("I", [t.id for t in self.tokenizer.model.tokenize(core)]).tobytes()
-
-    def _learn(self, new: set[bytes]) -> None:
-        known, slow = self.known, []
-        for w in new:
-            try:
-                low = w.decode().lower() if self.direct else ""
-            except UnicodeDecodeError:  # lone surrogates
-                low = ""
-            core = low.rstrip(PUNCTUATION)
-            if not core.isalpha() or max(core) > "\u024f" or "\u0130" in w.decode() or len(core) > 64:
-                slow.append(w)
-                continue
-            raw = core.encode()
-            ids = known.get(raw)
-            if ids is None:
-                ids = known[raw] = self._letters(core)
-            if len(core) < len(low):
-                tail = low[len(core) :].encode()
-                if tail not in self.tails:
-                    self.tails[tail] = array("I", self.tokenizer.encode(tail.decode(), add_special_tokens=False).ids).tobytes()
-                ids += self.tails[tail]
-            known[w] = ids
-        if slow:
-            for w, e in zip(slow, self.tokenizer.encode_batch_fast([w.decode("utf-8", "replace") for w in slow], add_special_tokens=False), strict=True):
-                known[w] = array("I", e.ids).tobytes()
-
-    def many(self, texts):
-        """Yields the ids of each text, null and empty ones as the end id alone."""
-        held, size = [], 0
-        for text in texts:
-            held.append(text.encode("utf-8", "surrogatepass").split() if text else [])
-            size += len(held[-1])
-            if size >= BLOCK_WORDS:
-                yield from self._block(held)
-                held, size = [], 0
-        yield from self._block(held)
-
-    def _block(self, held: list[list[bytes]]):
-        here = set().union(*held)
-        if len(self.known) > self.bound:  # what this block needs stays, so frequent words are never learnt again
-            self.known = {w: self.known[w] for w in here if w in self.known}
-        new = here - self.known.keys()
-        if new:
-            self._learn(new)
-        get = self.known.__getitem__
-        for words in held:
-            yield b"".join(map(get, words)) + self.end
+        return array("I", [t.id for t in self.model.tokenize(core)]).tobytes()
+
+    def _learn(self, word: bytes) -> bytes:
+        if word.isalpha() and len(word) <= 64:  # ASCII letters
+            low = word.lower()
+            return self._letters(low.decode()) if low == word else self.known[low]
+        text = word.decode("utf-8", "replace")  # lone surrogates
+        low = text.lower()
+        core = low.rstrip(PUNCTUATION)
+        if not core.isalpha() or len(core) > 64 or max(core) > "\u024f" or "\u0130" in text:
+            return self._whole(text)
+        if core == text:
+            return self._letters(core)
+        return self.known[core.encode()] + self.tails[low[len(core) :]]
+
+    def encode(self, texts: pa.Array) -> tuple[np.ndarray, np.ndarray]:
+        """Ids of all texts one after the other, each with the end id, and where each text's ids end; a null
+        or empty text is the end id alone."""
+        texts = pc.fill_null(texts.cast(pa.string()), "")
+        if not self.by_word:
+            found = [np.frombuffer(self._whole(t) if t else b"", np.uint32) for t in texts.to_pylist()]
+            ends = np.cumsum([len(x) + 1 for x in found])
+            return np.concatenate([x for f in found for x in (f, [self.end_id])] or [[]]).astype(np.uint32), ends
+        if len(self.known) > self.bound:
+            self.known, self.tails = Memory(self._learn, dict(self.known)), Memory(self._whole, {"": b""})
+        lists = pc.ascii_split_whitespace(texts)
+        coded = lists.flatten().dictionary_encode()
+        distinct, at = coded.dictionary, coded.indices.to_numpy()
+        places = np.frombuffer(distinct.buffers()[1], np.int32)[distinct.offset : distinct.offset + len(distinct) + 1].tolist()
+        raw = (distinct.buffers()[2] or b"")[: places[-1]] if places else b""
+        raw = raw.to_pybytes() if isinstance(raw, pa.Buffer) else raw
+        ids = list(map(self.known.__getitem__, [raw[i:j] for i, j in zip(places, places[1:])]))
+        pool = np.frombuffer(b"".join(ids), np.uint32)
+        sizes = np.fromiter(map(len, ids), np.int64, len(ids)) // 4
+        begin, n = np.cumsum(sizes) - sizes, sizes[at]
+        placed = np.concatenate(([0], np.cumsum(n)))
+        words = lists.offsets.to_numpy() - lists.offsets[0].as_py()
+        ends = placed[words[1:]] + np.arange(1, len(texts) + 1)
+        own = np.ones(placed[-1] + len(texts), bool)
+        own[ends - 1] = False
+        out = np.full(len(own), self.end_id, np.uint32)
+        out[own] = pool[np.repeat(begin[at] - placed[:-1], n) + np.arange(placed[-1])]
+        return out, ends
+
+    def many(self, texts: list[str | None]) -> Iterator[bytes]:
+        """The ids of each text, as little-endian integers."""
+        ids, ends = self.encode(pa.array(texts, pa.string()))
+        for a, b in zip([0, *ends], ends):
+            yield ids[a:b].astype("<u4").tobytes()
+
+
+def blocks(column: pa.Array, size: int = BLOCK_BYTES) -> Iterator[slice]:
+    """Slices of a column of texts, of about ``size`` bytes each; a longer text is a block of its own."""
+    sizes = pc.fill_null(pc.binary_length(column), 0).to_numpy(zero_copy_only=False).astype(np.int64)
+    group = np.cumsum(sizes) // size
+    edges = [0, *(np.flatnonzero(np.diff(group)) + 1).tolist(), len(sizes)]
+    for a, b in zip(edges, edges[1:]):
+        if b > a:
+            yield slice(a, b)
 
 
 def open_fs(uri: str):

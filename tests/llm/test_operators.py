@@ -179,6 +179,50 @@ def test_tokens_equal_the_whole_pipeline(odd):
         assert got == np.array(w.tokenizer.encode(t or "", add_special_tokens=False).ids + [2], "<u4").tobytes()
 
 
+@pytest.mark.parametrize("name", ["word_bpe_49k.json", "byte_bpe_50k.json"])
+def test_tokens_of_any_file(name):
+    """Blocks, a forgetful memory and a tokenizer that joins white space to words: the library's own ids."""
+    from boxforest import _tokenizer_assets
+
+    w = tokens.WordIds(_tokenizer_assets.path(name), bound=3)
+    texts = [t for _, t in ROWS if t != LONG] + ["Several words, Several times;  twice\n\nAnd café café, CAFÉ!", " lead", "trail "]
+    for _ in range(3):
+        for t, got in zip(texts, w.many(texts), strict=True):
+            assert got == np.array(w.tokenizer.encode(t or "", add_special_tokens=False).ids + [2], "<u4").tobytes()
+
+
+def test_blocks_cover_a_column():
+    import pyarrow as pa
+
+    col = pa.array(["abc", None, "", "x" * 50, "y", "zz"])
+    got = [col[s].to_pylist() for s in tokens.blocks(col, 4)]
+    assert sum(got, []) == col.to_pylist() and len(got) > 2 and list(tokens.blocks(col[:0])) == []
+
+
+def test_sstable_wide_ids(spark, tmp_path):
+    work = common.Workspace(spark, "wide")
+    docs = spark.createDataFrame([(1, "a b"), (2, None)], "doc_id long, text string")
+    folder = f"file://{tmp_path}/w"
+    shards = sstable.write_shards(docs, work, folder, end_id=70_000).collect()
+    rows = [(sstable.id_of(k), np.frombuffer(v, "<u4").tolist()[-1]) for s in shards for k, v in sstable.Reader(folder, s.name).scan()]
+    assert sorted(rows) == [(1, 70_000), (2, 70_000)]
+
+
+def test_packing_pads_little(spark):
+    docs = common.documents(spark, "/root/testdata/sf0.01")
+    got = packing.pack(docs).groupBy("sequence_id").sum("length").toPandas()["sum(length)"]
+    assert got.max() <= 4096 and got.sum() > 0.98 * 4096 * len(got)
+
+
+def test_harmonic_bins_hold_a_fixed_number():
+    rng = np.random.default_rng(0)
+    bins = packing.Bins()
+    for n in rng.integers(1, 4097, 5000).tolist():
+        if full := bins.put((0, 0, n, 0, n)):
+            k = {min(4096 // p[2], packing.CLASSES) for p in full}
+            assert len(k) == 1 and sum(p[2] for p in full) <= 4096 and (k == {packing.CLASSES} or len(full) == k.pop())
+
+
 def test_packing(odd, none):
     got = packing.pack(odd).toPandas()
     assert packing.pack(none).collect() == []
