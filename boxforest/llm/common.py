@@ -13,6 +13,7 @@ from collections.abc import Callable, Iterator
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
@@ -80,6 +81,52 @@ def words_of(text: str | None) -> list[bytes]:
     return text.encode("utf-8", "surrogatepass").split() if text else []
 
 
+BLOCK_BYTES = 8 << 20  # of text that is split at once
+
+
+def blocks(column: pa.Array, size: int = BLOCK_BYTES) -> Iterator[slice]:
+    """Slices of a column of texts, of about ``size`` bytes each; a longer text is a block of its own."""
+    sizes = pc.fill_null(pc.binary_length(column), 0).to_numpy(zero_copy_only=False).astype(np.int64)
+    group = np.cumsum(sizes) // size
+    edges = [0, *(np.flatnonzero(np.diff(group)) + 1).tolist(), len(sizes)]
+    for a, b in zip(edges, edges[1:]):
+        if b > a:
+            yield slice(a, b)
+
+
+def split_words(texts: pa.Array, lower: bool = False) -> tuple[list[bytes], np.ndarray, np.ndarray]:
+    """(distinct words, which of them each word of the texts is, where the words of each text end).
+
+    Null and empty texts have no words; ``lower`` maps A-Z and nothing else.
+    """
+    texts = pc.fill_null(texts.cast(pa.string()), "")
+    lists = pc.ascii_split_whitespace(pc.ascii_lower(texts) if lower else texts)
+    coded = lists.flatten().dictionary_encode()
+    distinct, at = coded.dictionary, coded.indices.to_numpy()
+    ends = lists.offsets.to_numpy()[1:] - lists.offsets[0].as_py()
+    if not len(distinct):
+        return [], at, ends
+    places = np.frombuffer(distinct.buffers()[1], np.int32)[distinct.offset : distinct.offset + len(distinct) + 1].tolist()
+    raw = distinct.buffers()[2].to_pybytes() if distinct.buffers()[2] else b""
+    words = [raw[i:j] for i, j in zip(places, places[1:])]
+    if b"" in words:  # white space at a text's ends
+        empty = words.index(b"")
+        words.pop(empty)
+        keep = at != empty
+        ends = np.concatenate(([0], np.cumsum(keep)))[ends]
+        at = at[keep]
+        at = at - (at > empty)
+    return words, at, ends
+
+
+def restored(kind: type, state: dict):
+    """An object of plain arrays from its ``vars``, which is what is broadcast: broadcasts pickle classes by
+    name, and executors have no copy of this package."""
+    out = kind.__new__(kind)
+    out.__dict__.update(state)
+    return out
+
+
 def mix64(x: np.ndarray) -> np.ndarray:
     """A bijective mixer of unsigned 64-bit integers (the finaliser of splitmix64)."""
     x = x + _GOLD

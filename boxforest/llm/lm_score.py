@@ -1,20 +1,24 @@
 """Language-model scoring with a log-bilinear model trained by noise-contrastive estimation in numpy.
 
 *Model.* The predicted vector of a position is ``r[h1] C1 + r[h2] C2`` for the two tokens before it. Every
-word with at least ``least_count`` occurrences has its own context vector ``r`` and is a leaf of a tree of
-fixed branching, in order of rank; the vocabulary so grows with the counts. The probability of a word is
-the product, over the levels, of a softmax of the log-bilinear scores (product of the predicted vector with
-``q`` plus a bias) among the siblings. So all token log-probabilities are exactly normalised, and the
-positions of one parent share one matrix product. Rarer words share one symbol whose probability is divided
-among them in proportion to their corpus counts plus one (one share for all unseen words).
+word with at least ``least_count`` occurrences has its own context vector ``r`` and is a leaf of a tree, in
+order of rank: the ``DIRECT`` most frequent are children of the root, the others are below inner nodes of at
+most ``BRANCH`` children, with as many levels as that takes. The probability of a word is the product, over
+its levels, of a softmax of the log-bilinear scores (product of the predicted vector with ``q``, plus a
+bias) among the siblings. So all token log-probabilities are exactly normalised, and the positions of one
+parent share one matrix product. The vocabulary grows with the counts, up to ``LARGEST`` words, which bounds
+what is broadcast (about 130 bytes a word). Rarer words share one symbol whose probability is divided among
+them in proportion to their corpus counts plus one (one share for all unseen words).
 
 *Training.* Word counts cover the whole training corpus. Then every training document is visited once:
 in each of ``ROUNDS`` rounds the tasks run NCE on their part of the corpus, with shared noise at the first
 level and noise siblings below, starting from the same parameters, and the parameters are averaged, weighted
-by tokens (parameter blocks are summed in a stream, so the number of tasks does not bound anything).
+by tokens (parameter blocks are summed in a stream, so the number of tasks does not bound anything). A task's
+noise and order come from its partition number, and sums of floats are rounded as tasks arrive, so the
+parameters depend on how the input is split, and reruns agree but for rounding.
 
 *Scoring.* Tasks get the ``HEAD`` most frequent words with counts, or the model's words if these are more. A document's other
-words are joined with the table of counts, so the vocabulary may be of any size.
+words are joined with the table of counts, so the corpus may have any number of words.
 """
 
 from __future__ import annotations
@@ -27,11 +31,11 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import Workspace, fold, id_and_text
+from .common import Workspace, blocks, fold, id_and_text, split_words
 
-DIM, NOISE, BATCH, ROUNDS = 24, 48, 8192, 2
-BRANCH, SIBLINGS = 64, 2  # children of a node at most; noise siblings of a token at each lower level
-HEAD = 1 << 17
+DIM, NOISE, BATCH, ROUNDS = 15, 48, 4096, 2
+DIRECT, BRANCH, SIBLINGS = 64, 256, 2  # SIBLINGS: noise siblings of a token at each lower level
+LARGEST, HEAD = 1 << 19, 1 << 17
 BLOCK = 1 << 16
 END, UNK = 0, 1  # ids of the model; words follow by rank
 END_KEY = b"\n"  # holds white space, so no word is like it
@@ -42,11 +46,6 @@ def least_count(n: int) -> int:
     return max(5, round(n**0.5 / 200))
 
 
-def tokens_of(text: str | None) -> list[bytes]:
-    """The words of a text, A-Z lower-cased, without the end."""
-    return text.encode("utf-8", "surrogatepass").lower().split() if text else []
-
-
 def word_counts(docs: DataFrame) -> DataFrame:
     """(token binary, c long) over whole texts; the end of each document counts as a token."""
 
@@ -57,11 +56,11 @@ def word_counts(docs: DataFrame) -> DataFrame:
             return pa.RecordBatch.from_arrays([pa.array(list(counts), pa.binary()), pa.array(list(counts.values()), pa.int64())], ["token", "c"])
 
         for batch in batches:
-            for at in range(0, batch.num_rows, 256):
-                part = batch.column("text").slice(at, 256).to_pylist()
-                for text in part:
-                    counts.update(tokens_of(text))
-                counts[END_KEY] += len(part)
+            texts = batch.column("text")
+            for here in blocks(texts):
+                words, at, ends = split_words(texts[here], lower=True)
+                counts.update(dict(zip(words, np.bincount(at, minlength=len(words)).tolist(), strict=True)))
+                counts[END_KEY] += len(ends)
                 if len(counts) > 500_000:
                     yield out()
                     counts.clear()
@@ -72,25 +71,35 @@ def word_counts(docs: DataFrame) -> DataFrame:
 
 
 class Tree:
-    """Leaves 0 to vocab - 1 under inner nodes of at most ``branch`` children; nodes of a level are numbered."""
+    """Leaves 0 to vocab - 1. The ``direct`` first are nodes of level 0 themselves; the others follow below
+    further nodes of level 0, and the nodes of a lower level are numbered in order of their leaves."""
 
-    def __init__(self, vocab: int, branch: int = BRANCH):
+    def __init__(self, vocab: int, direct: int = DIRECT, branch: int = BRANCH):
+        self.direct = min(direct, vocab)
+        tail = vocab - self.direct
         self.levels = 1
-        while branch**self.levels < vocab:
+        while branch**self.levels < tail:
             self.levels += 1
         self.branch = 2
-        while self.branch**self.levels < vocab:
+        while self.branch**self.levels < tail:
             self.branch += 1
         self.width = [self.branch ** (self.levels - 1 - k) for k in range(self.levels)]  # leaves below a node
-        self.nodes = [-(-vocab // w) for w in self.width]
+        self.nodes = [-(-tail // w) + (self.direct if k == 0 else 0) for k, w in enumerate(self.width)]
+
+    def first(self, ids: np.ndarray) -> np.ndarray:
+        """The nodes of level 0 above leaves."""
+        return np.where(ids < self.direct, ids, self.direct + (ids - self.direct) // self.width[0])
 
     def masses(self, p: np.ndarray) -> list[np.ndarray]:
-        return [np.add.reduceat(p, np.arange(0, len(p), w)) for w in self.width]
+        tail = p[self.direct :]
+        sums = [np.add.reduceat(tail, np.arange(0, len(tail), w)) if len(tail) else tail for w in self.width]
+        return [np.concatenate((p[: self.direct], sums[0])), *sums[1:]]
 
     def conditional(self, p: np.ndarray) -> list[np.ndarray]:
         """Probability of a node among its siblings, by level."""
-        out = []
-        for m in self.masses(p):
+        first, *lower = self.masses(p)
+        out = [first / first.sum()]
+        for m in lower:
             out.append(m / np.repeat(np.add.reduceat(m, np.arange(0, len(m), self.branch)), self.branch)[: len(m)])
         return out
 
@@ -110,15 +119,33 @@ class Noise:
             log_kp = np.log(SIBLINGS * slots / np.repeat(sizes, tree.branch)[: len(m)]).astype(np.float32)
             self.lower.append((np.repeat(np.arange(len(m), dtype=np.int32), slots), begin, sizes, log_kp))
 
+    def siblings(self, k: int, parent: np.ndarray, rng) -> np.ndarray:
+        """``SIBLINGS`` noise nodes of level k below each parent."""
+        table, begin, sizes, _ = self.lower[k - 1]
+        parent = np.tile(parent, SIBLINGS)
+        return table[begin[parent] + (rng.random(len(parent), np.float32) * sizes[parent]).astype(np.int64)]
+
+
+def _sums(at: np.ndarray, g: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Sums of the rows of ``g`` by key: (keys, sums), as differences of running sums."""
+    o = np.argsort(at)
+    at = at[o]
+    last = np.flatnonzero(np.concatenate((at[1:] != at[:-1], [True])[: 2 if len(at) else 1]))
+    run = np.cumsum(g.take(o, axis=0), axis=0).take(last, axis=0)
+    run[1:] -= run[:-1].copy()
+    return at[last], run
+
+
+def _sigmoid(x: np.ndarray) -> np.ndarray:
+    return 1 / (1 + np.exp(-x))
+
 
 class Model:
-    """Parameters in one float32 vector; views by name."""
+    """Parameters in one float32 vector; views by name. The last column of a ``q`` is the bias."""
 
-    def __init__(self, vocab: int, dim: int, flat: np.ndarray | None = None, log_p: np.ndarray | None = None, seed: int = 5, branch: int = BRANCH):
-        self.tree = Tree(vocab, branch)
-        sizes = [("r", (vocab, dim)), ("c1", (dim, dim)), ("c2", (dim, dim))]
-        for k, n in enumerate(self.tree.nodes):
-            sizes += [(f"q{k}", (n, dim)), (f"b{k}", (n,))]
+    def __init__(self, vocab: int, dim: int, flat: np.ndarray | None = None, log_p: np.ndarray | None = None, seed: int = 5, direct: int = DIRECT, branch: int = BRANCH):
+        self.tree = Tree(vocab, direct, branch)
+        sizes = [("r", (vocab, dim)), ("c1", (dim, dim)), ("c2", (dim, dim)), *((f"q{k}", (n, dim + 1)) for k, n in enumerate(self.tree.nodes))]
         self.vocab, self.dim = vocab, dim
         total = sum(int(np.prod(s)) for _, s in sizes)
         self.flat = np.zeros(total, np.float32) if flat is None else np.array(flat, np.float32)
@@ -128,120 +155,134 @@ class Model:
             setattr(self, name, self.flat[at : at + n].reshape(shape))
             at += n
         self.q = [getattr(self, f"q{k}") for k in range(self.tree.levels)]
-        self.b = [getattr(self, f"b{k}") for k in range(self.tree.levels)]
         if flat is None:
             rng = np.random.default_rng(seed)
             self.r[:] = rng.normal(0, 0.1, self.r.shape)
             self.c1[:], self.c2[:] = np.eye(dim), 0.5 * np.eye(dim)
             for k, p in enumerate(self.tree.conditional(np.exp(log_p))):
                 self.q[k][:] = rng.normal(0, 0.1, self.q[k].shape)
-                self.b[k][:] = np.log(p)
+                self.q[k][:, -1] = np.log(p)
+
+    def gradients(self, ids: np.ndarray, h1: np.ndarray, h2: np.ndarray, noise: Noise, first: np.ndarray, lower: list[np.ndarray]) -> dict:
+        """Ascent directions of the mean NCE objective by parameter: (rows, sums) or a whole array.
+
+        ``first``: noise nodes of level 0, for all positions; ``lower[k - 1]``: noise siblings of level k for
+        the positions whose word is below an inner node.
+        """
+        tree, n = self.tree, len(ids)
+        r1, r2 = self.r.take(h1, axis=0), self.r.take(h2, axis=0)
+        pred = np.ones((n, self.dim + 1), np.float32)
+        pred[:, :-1] = r1 @ self.c1 + r2 @ self.c2
+        found = {}
+        mine, q = tree.first(ids), self.q[0]
+        offset = np.log(NOISE * noise.first).astype(np.float32)
+        qw, qn = q.take(mine, axis=0), q[first]
+        gp = _sigmoid(offset[mine] - np.einsum("ij,ij->i", pred, qw))[:, None] / n
+        gn = -_sigmoid(pred @ qn.T - offset[first]) / n
+        d_pred = gn @ qn + gp * qw
+        found["q0"] = _sums(np.concatenate((mine, first)), np.concatenate((gp * pred, gn.T @ pred)))
+        if tree.levels > 1:
+            at = np.flatnonzero(ids >= tree.direct)
+            tail, below = ids[at] - tree.direct, pred.take(at, axis=0)
+            d_below = np.zeros_like(below)
+            for k in range(1, tree.levels):
+                q, log_kp, mine, other = self.q[k], noise.lower[k - 1][3], tail // tree.width[k], lower[k - 1]
+                qw, qo = q.take(mine, axis=0), q.take(other, axis=0).reshape(SIBLINGS, len(at), self.dim + 1)
+                gp = _sigmoid(log_kp[mine] - np.einsum("ij,ij->i", below, qw))[:, None] / n
+                gn = -_sigmoid(np.einsum("ij,kij->ki", below, qo) - log_kp[other].reshape(SIBLINGS, len(at)))[:, :, None] / n
+                d_below += gp * qw + (gn * qo).sum(axis=0)
+                found[f"q{k}"] = _sums(np.concatenate((mine, other)), np.concatenate((gp * below, (gn * below).reshape(-1, below.shape[1]))))
+            d_pred[at] += d_below
+        d_pred = d_pred[:, :-1]
+        found["r"] = _sums(np.concatenate((h1, h2)), np.concatenate((d_pred @ self.c1.T, d_pred @ self.c2.T)))
+        return found | {"c1": r1.T @ d_pred, "c2": r2.T @ d_pred}
 
     def train(self, ids: np.ndarray, h1: np.ndarray, h2: np.ndarray, noise: Noise, state: Model, rng, rate: float = 0.1) -> None:
         """One NCE step with Adagrad at all levels; ``state`` holds squared gradients."""
-        order = np.argsort(ids)  # so the nodes of every level are in order
-        ids, h1, h2 = ids[order], h1[order], h2[order]
-        r1, r2 = self.r[h1], self.r[h2]
-        pred = r1 @ self.c1 + r2 @ self.c2
-        d_pred = np.zeros_like(pred)
-
-        def put(name, keys, g):
+        tail = ids[ids >= self.tree.direct] - self.tree.direct
+        lower = [noise.siblings(k, tail // self.tree.width[k - 1], rng) for k in range(1, self.tree.levels)]
+        first = rng.choice(len(noise.first), NOISE, p=noise.first)
+        for name, g in self.gradients(ids, h1, h2, noise, first, lower).items():
             value, sq = getattr(self, name), getattr(state, name)
-            sq[keys] += g * g
-            value[keys] += rate * g / (np.sqrt(sq[keys]) + 1e-7)
-
-        def rows(name, at, *grads):
-            first = np.flatnonzero(np.concatenate(([True], at[1:] != at[:-1])))
-            for x, g in zip(name, grads, strict=True):
-                put(x, at[first], np.add.reduceat(g, first))
-
-        def shuffled(name, at, *grads):
-            o = np.argsort(at)
-            rows(name, at[o], *(g[o] for g in grads))
-
-        n = rng.choice(len(noise.first), NOISE, p=noise.first)
-        offset = np.log(NOISE * noise.first).astype(np.float32)
-        for k in range(self.tree.levels):
-            q, b = self.q[k], self.b[k]
-            mine = ids // self.tree.width[k]
-            qw = q[mine]
-            pos = np.einsum("ij,ij->i", pred, qw) + b[mine]
-            if k == 0:
-                gp = 1 / (1 + np.exp(pos - offset[mine])) / len(ids)  # ascent directions, averaged
-                gn = -1 / (1 + np.exp(-(pred @ q[n].T + (b[n] - offset[n])))) / len(ids)
-                d_pred += gn @ q[n]
-                others = n, gn.T @ pred, gn.sum(axis=0)
+            if isinstance(g, tuple):
+                keys, g = g
+                if len(keys):
+                    s = sq.take(keys, axis=0) + g * g
+                    sq[keys] = s
+                    value[keys] = value.take(keys, axis=0) + rate * g / (np.sqrt(s) + 1e-7)
             else:
-                table, begin, sizes, log_kp = noise.lower[k - 1]
-                parent = np.tile(mine // self.tree.branch, SIBLINGS)
-                other = table[begin[parent] + (rng.random(len(parent), np.float32) * sizes[parent]).astype(np.int64)]
-                qo, again = q[other], np.tile(pred, (SIBLINGS, 1))
-                gp = 1 / (1 + np.exp(pos - log_kp[mine])) / len(ids)
-                gn = -1 / (1 + np.exp(log_kp[other] - np.einsum("ij,ij->i", again, qo) - b[other])) / len(ids)
-                d_pred += (gn[:, None] * qo).reshape(SIBLINGS, len(ids), -1).sum(axis=0)
-                others = other, gn[:, None] * again, gn
-            d_pred += gp[:, None] * qw
-            names = f"q{k}", f"b{k}"
-            rows(names, mine, gp[:, None] * pred, gp)
-            shuffled(names, *others)
-        d_c1, d_c2 = r1.T @ d_pred, r2.T @ d_pred
-        shuffled(("r",), np.concatenate((h1, h2)), np.concatenate((d_pred @ self.c1.T, d_pred @ self.c2.T)))
-        for name, g in (("c1", d_c1), ("c2", d_c2)):
-            value, sq = getattr(self, name), getattr(state, name)
-            sq += g * g
-            value += 0.3 * rate * g / (np.sqrt(sq) + 1e-7)
+                sq += g * g
+                value += 0.3 * rate * g / (np.sqrt(sq) + 1e-7)
 
     def scorer(self) -> Scorer:
-        return Scorer(self.tree, self.r @ self.c1, self.r @ self.c2, self.q, self.b)
-
-    def tables(self) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-        """Of a model of one level: a1[h1, w], a2[h2, w] and logz[h1, h2]: log p(w | h1, h2) = a1 + a2 - logz."""
-        a1 = (self.r @ self.c1) @ self.q[0].T
-        a2 = (self.r @ self.c2) @ self.q[0].T + self.b[0]
-        m1, m2 = a1.max(axis=1, keepdims=True), a2.max(axis=1, keepdims=True)
-        z = np.exp(a1 - m1) @ np.exp(a2 - m2).T
-        return a1, a2, np.log(np.maximum(z, 1e-37)) + m1 + m2.T
+        return Scorer(self.tree, self.r @ self.c1, self.r @ self.c2, self.q)
 
 
 class Scorer:
     """Exactly normalised log-probabilities of words after two context words."""
 
-    def __init__(self, tree: Tree, r1: np.ndarray, r2: np.ndarray, q: list[np.ndarray], b: list[np.ndarray]):
-        self.tree, self.r1, self.r2, self.q, self.b = tree, r1, r2, q, b
+    def __init__(self, tree: Tree, r1: np.ndarray, r2: np.ndarray, q: list[np.ndarray]):
+        self.tree, self.r1, self.r2, self.q = tree, r1, r2, q
+        length = lambda x: float(np.sqrt((x * x).sum(axis=1).max(initial=0)))
+        #: No score is larger; if this is small, exponentials need no shift.
+        self.bound = max((length(r1) + length(r2)) * length(x[:, :-1]) + float(np.abs(x[:, -1]).max(initial=0)) for x in q)
+
+    def _log_softmax(self, pred: np.ndarray, q: np.ndarray, mine: np.ndarray) -> np.ndarray:
+        x = pred @ q.T
+        own = x[np.arange(len(mine)), mine]
+        if self.bound > 60:
+            m = x.max(axis=1)
+            x -= m[:, None]
+            own -= m
+        return own - np.log(np.exp(x, out=x).sum(axis=1))
 
     def log_p(self, ids: np.ndarray, h1: np.ndarray, h2: np.ndarray) -> np.ndarray:
-        order = np.argsort(ids)
-        ids = ids[order]
-        pred = self.r1[h1[order]] + self.r2[h2[order]]
-        got = np.zeros(len(ids), np.float32)
-        for k, (q, b) in enumerate(zip(self.q, self.b, strict=True)):
-            mine = ids // self.tree.width[k]
-            got += np.einsum("ij,ij->i", pred, q[mine]) + b[mine]
-            parent = mine // self.tree.branch
-            first = np.flatnonzero(np.concatenate(([True], parent[1:] != parent[:-1])))
-            for lo, hi in zip(first.tolist(), [*first[1:].tolist(), len(ids)], strict=True):
-                c = slice(parent[lo] * self.tree.branch, (parent[lo] + 1) * self.tree.branch)
-                for at in range(lo, hi, BATCH):
-                    to = min(hi, at + BATCH)
-                    x = q[c] @ pred[at:to].T
-                    x += b[c, None]
-                    m = x.max(axis=0)
-                    x -= m
-                    got[at:to] -= m + np.log(np.exp(x, out=x).sum(axis=0))
         out = np.empty(len(ids), np.float32)
-        out[order] = got
+        for at in range(0, len(ids), 32 * BATCH):
+            here = slice(at, at + 32 * BATCH)
+            out[here] = self._log_p(ids[here], h1[here], h2[here])
         return out
 
+    def _log_p(self, ids: np.ndarray, h1: np.ndarray, h2: np.ndarray) -> np.ndarray:
+        tree, step = self.tree, BATCH // 4
+        pred = np.ones((len(ids), self.r1.shape[1] + 1), np.float32)
+        np.add(self.r1.take(h1, axis=0), self.r2.take(h2, axis=0), out=pred[:, :-1])
+        out, mine = np.empty(len(ids), np.float32), tree.first(ids)
+        for at in range(0, len(ids), step):
+            out[at : at + step] = self._log_softmax(pred[at : at + step], self.q[0], mine[at : at + step])
+        if tree.levels == 1:
+            return out
+        below = np.flatnonzero(ids >= tree.direct)
+        below = below[np.argsort(ids[below])]
+        tail, pred, got = ids[below] - tree.direct, pred.take(below, axis=0), np.zeros(len(below), np.float32)
+        for k in range(1, tree.levels):
+            mine = tail // tree.width[k]
+            parent = mine // tree.branch
+            cuts = np.flatnonzero(parent[1:] != parent[:-1]) + 1
+            for lo, hi in zip([0, *cuts.tolist()], [*cuts.tolist(), len(tail)], strict=True):
+                for at in range(lo, hi, step):
+                    to, c = min(hi, at + step), parent[lo] * tree.branch
+                    got[at:to] += self._log_softmax(pred[at:to], self.q[k][c : c + tree.branch], mine[at:to] - c)
+        out[below] += got
+        return out
+
+
+def with_ends(words: np.ndarray, ends: np.ndarray, end: int) -> tuple[np.ndarray, np.ndarray]:
+    """The words' numbers with ``end`` after each text, and where texts start."""
+    last = ends + np.arange(len(ends))
+    out = np.full(len(words) + len(ends), end, np.int64)
+    own = np.ones(len(out), bool)
+    own[last] = False
+    out[own] = words
+    return out, np.concatenate(([0], last[:-1] + 1))
 
-def contexts(lists: list[list[int]]) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
-    """Ids with an end after each document, the two context ids, and where documents start."""
-    lengths = np.array([len(x) + 1 for x in lists])
-    starts = np.concatenate(([0], np.cumsum(lengths)))[:-1]
-    ids = np.fromiter((i for x in lists for i in (*x, END)), np.int64, int(lengths.sum()))
+
+def contexts(ids: np.ndarray, starts: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """The token before each and the one before that; ends of texts stand before a text."""
     h1 = np.concatenate(([END], ids[:-1]))
     h2 = np.concatenate(([END, END], ids[:-2]))[: len(ids)]
     h2[starts] = END
-    return ids, h1, h2, starts
+    return h1, h2
 
 
 def _averaged(rows: DataFrame, n_params: int) -> tuple[np.ndarray | None, int]:
@@ -272,37 +313,29 @@ def train(docs: DataFrame, vocab: list[bytes], counts: np.ndarray) -> Model:
     """NCE over all of ``docs`` (doc_id, text); ``counts``: of the end, of all unknown words, of the words."""
     p = (counts + 1.0) / (counts + 1.0).sum()
     model = Model(len(p), DIM, log_p=np.log(p))
-    ids_of = {w: i + 2 for i, w in enumerate(vocab)}
-    noise = Noise(model.tree, p)
     sc = docs.sparkSession.sparkContext
+    words = sc.broadcast({w: i + 2 for i, w in enumerate(vocab)})
     for r in range(ROUNDS):
-        shared = sc.broadcast((ids_of, model.flat, noise))
+        shared = sc.broadcast((model.flat, p))
 
-        def run(batches, shared=shared, r=r, size=len(p)):
-            ids_of, flat, noise = shared.value
-            mine, state = Model(size, DIM, flat), Model(size, DIM, np.full(len(flat), 1e-8))
+        def run(batches, shared=shared, r=r):
+            ids_of, (flat, p) = words.value, shared.value
+            mine, state = Model(len(p), DIM, flat), Model(len(p), DIM, np.full(len(flat), 1e-8))
+            noise = Noise(mine.tree, p)
             rng = np.random.default_rng([r, TaskContext.get().partitionId()])
-            held: list[list[int]] = []
-            waiting = seen = 0
-
-            def step():
-                nonlocal held, waiting, seen
-                ids, h1, h2, _ = contexts(held)
-                order = rng.permutation(len(ids))
-                for at in range(0, len(ids), BATCH):
-                    o = order[at : at + BATCH]
-                    mine.train(ids[o], h1[o], h2[o], noise, state, rng)
-                seen += len(ids)
-                held, waiting = [], 0
-
+            seen = 0
             for batch in batches:
-                for text in batch.column("text"):
-                    held.append([ids_of.get(w, UNK) for w in tokens_of(text.as_py())])
-                    waiting += len(held[-1]) + 1
-                    if waiting >= 32 * BATCH:
-                        step()
-            if held:
-                step()
+                texts = batch.column("text")
+                for here in blocks(texts, 2 << 20):
+                    distinct, at, ends = split_words(texts[here], lower=True)
+                    own = np.array([ids_of.get(w, UNK) for w in distinct], np.int64)
+                    ids, starts = with_ends(own[at], ends, END)
+                    h1, h2 = contexts(ids, starts)
+                    order = rng.permutation(len(ids))
+                    for a in range(0, len(ids), BATCH):
+                        o = order[a : a + BATCH]
+                        mine.train(ids[o], h1[o], h2[o], noise, state, rng)
+                    seen += len(ids)
             if seen:
                 data = [mine.flat[at : at + BLOCK].tobytes() for at in range(0, len(flat), BLOCK)]
                 yield pa.RecordBatch.from_arrays([pa.array(range(len(data)), pa.int32()), pa.array([seen] * len(data), pa.int64()), pa.array(data, pa.binary())], ["block", "tokens", "data"])
@@ -312,6 +345,7 @@ def train(docs: DataFrame, vocab: list[bytes], counts: np.ndarray) -> Model:
         if seen:
             model = Model(len(p), DIM, flat)
         shared.unpersist()
+    words.unpersist()
     return model
 
 
@@ -331,58 +365,52 @@ def score(docs: DataFrame, learn_from=None, id_col: str = "doc_id", text_col: st
     total = counts.agg(F.coalesce(F.sum("c"), F.lit(0)).alias("n"), F.count("*").alias("v")).first()
     n, v = total.n, total.v
     in_model = counts.where((F.col("token") != F.lit(END_KEY)) & (F.col("c") >= least_count(n))).count()
+    in_model = min(in_model, LARGEST)
     head = counts.where(F.col("token") != F.lit(END_KEY)).orderBy(F.desc("c"), "token").limit(max(HEAD, in_model)).toArrow()
     words, freq = head.column("token").to_pylist(), np.array(head.column("c").to_pylist(), np.float64)
-    ends = sum(x.c for x in counts.where(F.col("token") == F.lit(END_KEY)).collect())
-    rest = n - ends - freq[:in_model].sum()  # tokens of words outside the model
-    model = train(known, words[:in_model], np.concatenate(([ends, rest], freq[:in_model])))
-    shares = rest + (v - (1 if ends else 0) - in_model) + 1  # counts plus one of those words, and one for unseen words
+    ends_seen = sum(x.c for x in counts.where(F.col("token") == F.lit(END_KEY)).collect())
+    rest = n - ends_seen - freq[:in_model].sum()  # tokens of words outside the model
+    model = train(known, words[:in_model], np.concatenate(([ends_seen, rest], freq[:in_model])))
+    shares = rest + (v - (1 if ends_seen else 0) - in_model) + 1  # counts plus one of those words, and one for unseen words
     floor = n + v + 1
     log_base = np.log10((freq + 1) / floor)
     log_share = np.where(np.arange(len(words)) < in_model, 0.0, np.log10((freq + 1) / shares))
-    shared = spark.sparkContext.broadcast(({w: i for i, w in enumerate(words)}, log_base, log_share, model.scorer()))
-    end_base = float(np.log10((ends + 1) / floor))
+    best = model.scorer()
+    shared = spark.sparkContext.broadcast(({w: i for i, w in enumerate(words)}, log_base, log_share, len(model.r), best.r1, best.r2, best.q))
+    end_base = float(np.log10((ends_seen + 1) / floor))
 
     def run(batches):
-        rank_of, log_base, log_share, scorer = shared.value
+        rank_of, log_base, log_share, vocab, *arrays = shared.value
+        scorer = Scorer(Tree(vocab), *arrays)
         uid = TaskContext.get().partitionId() << 33
         names = ["uid", "doc_id", "token", "tf", "n_tokens", "n_known", "base", "score"]
+        kinds = [pa.int64(), pa.int64(), pa.binary(), pa.int64(), pa.int64(), pa.int64(), pa.float64(), pa.float64()]
+        rows_of = lambda *columns: pa.RecordBatch.from_arrays([pa.array(x, k) for x, k in zip(columns, kinds, strict=True)], names)
         for batch in batches:
-            ids, texts = batch.column("doc_id").to_pylist(), batch.column("text")
-            at = 0
-            while at < len(ids):
-                rows, found, ranks, size = [], [], [], 0
-                while at < len(ids) and size < 400_000:
-                    toks = tokens_of(texts[at].as_py())
-                    rank = [rank_of.get(w, -1) for w in toks]
-                    ranks.append(rank)
-                    found.append(Counter(w for w, r in zip(toks, rank, strict=True) if r < 0) if -1 in rank else None)
-                    rows.append(ids[at])
-                    size += len(toks) + 1
-                    at += 1
-                lengths = np.array([len(x) for x in ranks], np.int64)
-                starts = np.concatenate(([0], np.cumsum(lengths + 1)))[:-1]
-                flat = np.fromiter((i for x in ranks for i in (*x, -2)), np.int64, int((lengths + 1).sum()))
-                model_ids = np.where(flat == -2, END, np.where((flat < 0) | (flat >= in_model), UNK, flat + 2))
-                h1 = np.concatenate(([END], model_ids[:-1]))
-                h2 = np.concatenate(([END, END], model_ids[:-2]))[: len(flat)]
-                h2[starts] = END
-                lp = scorer.log_p(model_ids, h1, h2).astype(np.float64) / np.log(10)
+            texts = batch.column("text")
+            for here in blocks(texts):
+                distinct, at, ends = split_words(texts[here], lower=True)
+                rank = np.array([rank_of.get(w, -1) for w in distinct], np.int64)
+                flat, starts = with_ends(rank[at], ends, -2)
+                ids = np.where(flat == -2, END, np.where((flat < 0) | (flat >= in_model), UNK, flat + 2))
+                lp = scorer.log_p(ids, *contexts(ids, starts)).astype(np.float64) / np.log(10)
                 seen = flat >= 0
                 b = np.where(flat == -2, end_base, 0.0)
                 b[seen] = log_base[flat[seen]]
                 lp[seen] += log_share[flat[seen]]
-                k = len(rows)
-                uids = list(range(uid, uid + k))
+                doc_ids, k = batch.column("doc_id")[here], len(ends)
+                uids = np.arange(uid, uid + k)
                 uid += k
-                n_known = np.add.reduceat(seen | ((flat == -2) & (ends > 0)), starts, dtype=np.int64)
-                own = [np.array(uids), rows, [b" %d" % u for u in uids], [0] * k, lengths + 1, n_known, np.add.reduceat(b, starts), np.add.reduceat(lp, starts)]
-                yield pa.RecordBatch.from_arrays([pa.array(x) if i != 1 else pa.array(x, pa.int64()) for i, x in enumerate(own)], names)
-                tail = [(u, d, w, c) for u, d, f in zip(uids, rows, found, strict=True) if f for w, c in f.items()]
-                if tail:
-                    u, d, w, c = zip(*tail, strict=True)
-                    zero, none = np.zeros(len(u), np.int64), np.zeros(len(u))
-                    yield pa.RecordBatch.from_arrays([pa.array(u), pa.array(d, pa.int64()), pa.array(w, pa.binary()), pa.array(c, pa.int64()), pa.array(zero), pa.array(zero), pa.array(none), pa.array(none)], names)
+                n_tokens = np.diff(starts, append=len(flat))
+                n_known = np.add.reduceat(seen | ((flat == -2) & (ends_seen > 0)), starts, dtype=np.int64)
+                yield rows_of(uids, doc_ids, [b" %d" % u for u in uids.tolist()], np.zeros(k, np.int64), n_tokens, n_known, np.add.reduceat(b, starts), np.add.reduceat(lp, starts))
+                # words that the task has no counts of, by document
+                rare = np.flatnonzero(rank[at] < 0)
+                if len(rare):
+                    owner = np.searchsorted(ends, rare, side="right")
+                    pair, tf = np.unique(owner * len(distinct) + at[rare], return_counts=True)
+                    owner, word, zero = pair // len(distinct), pair % len(distinct), np.zeros(len(pair), np.int64)
+                    yield rows_of(uids[owner], doc_ids.take(pa.array(owner)), [distinct[i] for i in word.tolist()], tf, zero, zero, zero.astype(float), zero.astype(float))
 
     parts = base.mapInArrow(run, "uid long, doc_id long, token binary, tf long, n_tokens long, n_known long, base double, score double")
     c = F.coalesce("c", F.lit(0))

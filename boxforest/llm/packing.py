@@ -23,8 +23,8 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import Workspace, id_and_text
-from .tokens import END_ID, WordIds, blocks
+from .common import Workspace, blocks, id_and_text
+from .tokens import END_ID, WordIds
 
 CAPACITY, CLASSES, WHOLE, NEAR = 4096, 64, 16, 0.99
 SCHEMA = "doc_id long, start long, length long, ids_crc32 long, doc_tokens long, sequence_id long, offset long, class int"

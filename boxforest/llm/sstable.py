@@ -25,8 +25,8 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import Workspace, id_and_text
-from .tokens import END_ID, AtomicFile, WordIds, blocks, open_fs
+from .common import Workspace, blocks, id_and_text
+from .tokens import END_ID, AtomicFile, WordIds, open_fs
 
 BLOCK, PROBES, BITS = 1 << 16, 7, 10
 MAGIC = b"BFSSTAB1"

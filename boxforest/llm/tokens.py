@@ -23,10 +23,11 @@ import numpy as np
 import pyarrow as pa
 import pyarrow.compute as pc
 
+from .common import split_words
+
 END_ID = 2
 PUNCTUATION = "!\"#$%&'()*+,-./:;<=>?@[\\]^_`{|}~"
 GENERATION = 500_000  # words; about 200 bytes each
-BLOCK_BYTES = 8 << 20  # of text that is encoded at once
 
 
 def default_path() -> str:
@@ -122,19 +123,13 @@ class WordIds:
             return np.concatenate([x for f in found for x in (f, [self.end_id])] or [[]]).astype(np.uint32), ends
         if len(self.known) > self.bound:
             self.known, self.tails = Memory(self._learn, dict(self.known)), Memory(self._whole, {"": b""})
-        lists = pc.ascii_split_whitespace(texts)
-        coded = lists.flatten().dictionary_encode()
-        distinct, at = coded.dictionary, coded.indices.to_numpy()
-        places = np.frombuffer(distinct.buffers()[1], np.int32)[distinct.offset : distinct.offset + len(distinct) + 1].tolist()
-        raw = (distinct.buffers()[2] or b"")[: places[-1]] if places else b""
-        raw = raw.to_pybytes() if isinstance(raw, pa.Buffer) else raw
-        ids = list(map(self.known.__getitem__, [raw[i:j] for i, j in zip(places, places[1:])]))
+        words, at, word_ends = split_words(texts)
+        ids = list(map(self.known.__getitem__, words))
         pool = np.frombuffer(b"".join(ids), np.uint32)
         sizes = np.fromiter(map(len, ids), np.int64, len(ids)) // 4
         begin, n = np.cumsum(sizes) - sizes, sizes[at]
         placed = np.concatenate(([0], np.cumsum(n)))
-        words = lists.offsets.to_numpy() - lists.offsets[0].as_py()
-        ends = placed[words[1:]] + np.arange(1, len(texts) + 1)
+        ends = placed[word_ends] + np.arange(1, len(texts) + 1)
         own = np.ones(placed[-1] + len(texts), bool)
         own[ends - 1] = False
         out = np.full(len(own), self.end_id, np.uint32)
@@ -148,16 +143,6 @@ class WordIds:
             yield ids[a:b].astype("<u4").tobytes()
 
 
-def blocks(column: pa.Array, size: int = BLOCK_BYTES) -> Iterator[slice]:
-    """Slices of a column of texts, of about ``size`` bytes each; a longer text is a block of its own."""
-    sizes = pc.fill_null(pc.binary_length(column), 0).to_numpy(zero_copy_only=False).astype(np.int64)
-    group = np.cumsum(sizes) // size
-    edges = [0, *(np.flatnonzero(np.diff(group)) + 1).tolist(), len(sizes)]
-    for a, b in zip(edges, edges[1:]):
-        if b > a:
-            yield slice(a, b)
-
-
 def open_fs(uri: str):
     """(file system, path) of a folder; any scheme that Arrow knows, plain paths are local."""
     from pyarrow import fs

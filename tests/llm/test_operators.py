@@ -51,13 +51,59 @@ def test_lm(odd, none):
         assert np.isfinite(by[i].score) and by[i].score <= 0
 
 
-def test_lm_is_normalised():
-    rng = np.random.default_rng(0)
-    m = lm_score.Model(20, 4, log_p=np.log(np.full(20, 0.05)))
+def brute_objective(flat, m, ids, h1, h2, noise, first, lower):
+    """The mean NCE objective by loops in double precision, the parameters read from one vector."""
+    dim, tree, sig = m.dim, m.tree, lambda x: 1 / (1 + np.exp(-x))
+    shapes = [(m.vocab, dim), (dim, dim), (dim, dim), *((n, dim + 1) for n in tree.nodes)]
+    parts, at = [], 0
+    for s in shapes:
+        parts.append(flat[at : at + s[0] * s[1]].reshape(s))
+        at += s[0] * s[1]
+    r, c1, c2, *q = parts
+    total, t, tails = 0.0, 0, [i for i in ids if i >= tree.direct]
+    for i, a, b in zip(ids, h1, h2, strict=True):
+        v = np.append(r[a] @ c1 + r[b] @ c2, 1)
+        node = i if i < tree.direct else tree.direct + (i - tree.direct) // tree.width[0]
+        kp = lm_score.NOISE * noise.first
+        total += np.log(sig(v @ q[0][node] - np.log(kp[node]))) + sum(np.log(sig(np.log(kp[x]) - v @ q[0][x])) for x in first)
+        if i >= tree.direct:
+            for k in range(1, tree.levels):
+                lkp, node = noise.lower[k - 1][3], (i - tree.direct) // tree.width[k]
+                total += np.log(sig(v @ q[k][node] - lkp[node]))
+                for s in range(lm_score.SIBLINGS):
+                    x = lower[k - 1][s * len(tails) + t]
+                    total += np.log(sig(lkp[x] - v @ q[k][x]))
+            t += 1
+    return total / len(ids)
+
+
+@pytest.mark.parametrize(("vocab", "levels"), [(30, 3), (6, 1)])
+def test_nce_gradient(vocab, levels):
+    rng = np.random.default_rng(5)
+    p = rng.random(vocab)
+    p /= p.sum()
+    m = lm_score.Model(vocab, 3, log_p=np.log(p), direct=4, branch=3)
+    assert m.tree.levels == levels
     m.flat += rng.normal(0, 0.3, len(m.flat)).astype(np.float32)
-    a1, a2, z = m.tables()
-    p = np.exp(a1[:, None, :] + a2[None, :, :] - z[:, :, None]).sum(axis=2)
-    assert np.allclose(p, 1, atol=1e-4)
+    noise = lm_score.Noise(m.tree, p)
+    ids, h1, h2 = (rng.integers(0, vocab, 12) for _ in range(3))
+    first, tail = rng.choice(len(noise.first), lm_score.NOISE, p=noise.first), ids[ids >= 4] - 4
+    lower = [noise.siblings(k, tail // m.tree.width[k - 1], rng) for k in range(1, levels)]
+    for k, x in enumerate(lower, 1):
+        assert (x // m.tree.branch == np.tile(tail // m.tree.width[k - 1], lm_score.SIBLINGS)).all()
+    found = lm_score.Model(vocab, 3, np.zeros(len(m.flat)), direct=4, branch=3)
+    for name, g in m.gradients(ids, h1, h2, noise, first, lower).items():
+        if isinstance(g, tuple):
+            getattr(found, name)[g[0]] = g[1]
+        else:
+            getattr(found, name)[:] = g
+    flat = m.flat.astype(np.float64)
+    for at in range(len(flat)):
+        up, down = flat.copy(), flat.copy()
+        up[at] += 1e-5
+        down[at] -= 1e-5
+        want = (brute_objective(up, m, ids, h1, h2, noise, first, lower) - brute_objective(down, m, ids, h1, h2, noise, first, lower)) / 2e-5
+        assert abs(want - found.flat[at]) < 1e-3
 
 
 def test_lm_beats_its_base(spark, sf):
@@ -195,8 +241,8 @@ def test_blocks_cover_a_column():
     import pyarrow as pa
 
     col = pa.array(["abc", None, "", "x" * 50, "y", "zz"])
-    got = [col[s].to_pylist() for s in tokens.blocks(col, 4)]
-    assert sum(got, []) == col.to_pylist() and len(got) > 2 and list(tokens.blocks(col[:0])) == []
+    got = [col[s].to_pylist() for s in common.blocks(col, 4)]
+    assert sum(got, []) == col.to_pylist() and len(got) > 2 and list(common.blocks(col[:0])) == []
 
 
 def test_sstable_wide_ids(spark, tmp_path):
@@ -413,14 +459,27 @@ def test_lm_vocabulary_grows_with_counts(spark):
     assert got[10_000] != got[10_001]
 
 
-def test_lm_tree_is_normalised():
+@pytest.mark.parametrize("size", [0.5, 30])
+def test_lm_tree_is_normalised(size):
+    """Also with scores so large that exponentials need a shift; and equal to softmaxes by loops."""
     rng = np.random.default_rng(1)
-    m = lm_score.Model(90, 4, log_p=np.log(np.full(90, 1 / 90)), branch=5)
+    m = lm_score.Model(90, 4, log_p=np.log(np.full(90, 1 / 90)), direct=10, branch=5)
     assert m.tree.levels == 3
-    m.flat += rng.normal(0, 0.5, len(m.flat)).astype(np.float32)
-    every = np.arange(90)
-    p = [np.exp(m.scorer().log_p(every, np.full(90, a), np.full(90, b))).sum() for a, b in ((0, 1), (7, 89), (44, 44))]
-    assert np.allclose(p, 1, atol=1e-4)
+    m.flat += rng.normal(0, size, len(m.flat)).astype(np.float32)
+    every, s, t = np.arange(90), m.scorer(), m.tree
+    assert (s.bound > 60) == (size > 1)
+    for a, b in ((0, 1), (7, 89), (44, 44)):
+        got = s.log_p(every, np.full(90, a), np.full(90, b))
+        assert abs(np.exp(got).sum() - 1) < 1e-4
+        v = np.append(m.r[a] @ m.c1 + m.r[b] @ m.c2, 1)
+        soft = lambda x: x - x.max() - np.log(np.exp(x - x.max()).sum())
+        for i in (3, 10, 57, 89):
+            want = soft(m.q[0] @ v)[t.first(np.array([i]))[0]]
+            for k in range(1, 3) if i >= 10 else ():
+                node = (i - 10) // t.width[k]
+                c = node // t.branch * t.branch
+                want += soft(m.q[k][c : c + t.branch] @ v)[node - c]
+            assert abs(want - got[i]) < 1e-3 * max(1, abs(want))
 
 
 def test_rare_language_keeps_its_ngrams():
