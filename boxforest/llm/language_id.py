@@ -21,7 +21,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import fold, id_and_text, sample_rows
+from .common import fold, id_and_text, restored, sample_rows
 
 LANDMARKS, SAMPLE, RIDGE = 96, 4_000, 1e-3
 LEAST_SCORE = 0.3  # of a text to be kept; with four languages 0.25 is a guess
@@ -124,10 +124,10 @@ def with_language(docs: DataFrame, least_score: float = LEAST_SCORE, id_col: str
 
     Nothing is shuffled. If no row can be learnt from, all rows are ``und``.
     """
-    shared = docs.sparkSession.sparkContext.broadcast(trained(docs, None, id_col, text_col, lang_col))
+    shared = docs.sparkSession.sparkContext.broadcast(vars(trained(docs, None, id_col, text_col, lang_col)))
 
     def run(batches):
-        kernel = shared.value
+        kernel = restored(Kernel, shared.value)
         for batch in batches:
             for at in range(0, batch.num_rows, 512):
                 part = batch.slice(at, 512)
@@ -145,10 +145,10 @@ def identify(docs: DataFrame, learn_from=None, id_col: str = "doc_id", text_col:
     from, every row is ``und``. Repeated rows get equal results; other columns are not read.
     """
     base = id_and_text(docs, id_col, text_col)
-    shared = docs.sparkSession.sparkContext.broadcast(trained(docs, learn_from, id_col, text_col, lang_col))
+    shared = docs.sparkSession.sparkContext.broadcast(vars(trained(docs, learn_from, id_col, text_col, lang_col)))
 
     def run(batches):
-        kernel = shared.value
+        kernel = restored(Kernel, shared.value)
         for batch in batches:
             for at in range(0, batch.num_rows, 512):
                 part = batch.slice(at, 512)

@@ -57,11 +57,11 @@ def word_counts(docs: DataFrame) -> DataFrame:
 
         for batch in batches:
             texts = batch.column("text")
-            for here in blocks(texts):
+            for here in blocks(texts, 4 << 20):
                 words, at, ends = split_words(texts[here], lower=True)
                 counts.update(dict(zip(words, np.bincount(at, minlength=len(words)).tolist(), strict=True)))
                 counts[END_KEY] += len(ends)
-                if len(counts) > 500_000:
+                if len(counts) > 300_000:
                     yield out()
                     counts.clear()
         if counts:
@@ -238,8 +238,8 @@ class Scorer:
 
     def log_p(self, ids: np.ndarray, h1: np.ndarray, h2: np.ndarray) -> np.ndarray:
         out = np.empty(len(ids), np.float32)
-        for at in range(0, len(ids), 32 * BATCH):
-            here = slice(at, at + 32 * BATCH)
+        for at in range(0, len(ids), 16 * BATCH):
+            here = slice(at, at + 16 * BATCH)
             out[here] = self._log_p(ids[here], h1[here], h2[here])
         return out
 
@@ -388,7 +388,7 @@ def score(docs: DataFrame, learn_from=None, id_col: str = "doc_id", text_col: st
         rows_of = lambda *columns: pa.RecordBatch.from_arrays([pa.array(x, k) for x, k in zip(columns, kinds, strict=True)], names)
         for batch in batches:
             texts = batch.column("text")
-            for here in blocks(texts):
+            for here in blocks(texts, 4 << 20):
                 distinct, at, ends = split_words(texts[here], lower=True)
                 rank = np.array([rank_of.get(w, -1) for w in distinct], np.int64)
                 flat, starts = with_ends(rank[at], ends, -2)

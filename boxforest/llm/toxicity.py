@@ -19,7 +19,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import fold, id_and_text, sample_rows
+from .common import fold, id_and_text, restored, sample_rows
 
 BUCKETS, DIM, FILTERS, WIDTHS = 1 << 17, 8, 8, (1, 2, 3)
 SAMPLE, EPOCHS, GROUP = 8_000, 6, 32
@@ -248,10 +248,12 @@ def trained(docs: DataFrame, labels: DataFrame, learn_from=None, id_col: str = "
 
 def without_toxic(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col: str = "text", lang_col: str = "lang") -> DataFrame:
     """The rows of ``docs``, all columns, that are not flagged; nothing is shuffled."""
-    shared = docs.sparkSession.sparkContext.broadcast(trained(docs, labels, None, id_col, text_col, lang_col))
+    net, limits = trained(docs, labels, None, id_col, text_col, lang_col)
+    shared = docs.sparkSession.sparkContext.broadcast((vars(net), limits))
 
     def run(batches):
-        (net, limits), bucket = shared.value, Buckets()
+        (state, limits), bucket = shared.value, Buckets()
+        net = restored(Net, state)
         for batch in batches:
             for at in range(0, batch.num_rows, 512):
                 part = batch.slice(at, 512)
@@ -272,10 +274,10 @@ def score(docs: DataFrame, labels: DataFrame, learn_from=None, id_col: str = "do
     """
     net, limits = trained(docs, labels, learn_from, id_col, text_col, lang_col)
     sc = docs.sparkSession.sparkContext
-    shared = sc.broadcast(net)
+    shared = sc.broadcast(vars(net))
 
     def run(batches):
-        net, bucket = shared.value, Buckets()
+        net, bucket = restored(Net, shared.value), Buckets()
         for batch in batches:
             for at in range(0, batch.num_rows, 512):
                 part = batch.slice(at, 512)

@@ -9,7 +9,7 @@ import pytest
 from boxforest.llm import common, language_id, line_quality, lm_score, media, mixing, near_dup, packing, sstable, tokens, tool_calls, toxicity
 
 LONG = " ".join(f"w{i % 977}" for i in range(60_000))
-ROWS = [(1, None), (2, ""), (3, " \n\t"), (4, "a b c d e f g h i j"), (5, "a b c d e f g h i j"), (6, "A B c D e f g h i j"), (7, "one"), (7, "one"), (None, "x y z"), (8, LONG), (9, "tab\tvert\x0bform\x0c nbsp x"), (10, "é ç ß 漢字 <|endoftext|> it's")]
+ROWS = [(1, None), (2, ""), (3, " \n\t"), (4, "a b c d e f g h i j"), (5, "a b c d e f g h i j"), (6, "A B c D e f g h i j"), (7, "one"), (7, "one"), (None, "x y z"), (8, LONG), (9, "tab\tvert\x0bform\x0c nbsp x"), (10, "é ç ß 漢字 <|endoftext|> it's"), (11, "same line | # $\n \t\nsame line | # $\nother\nsame line | # $\n")]
 
 
 @pytest.fixture(scope="module")
@@ -174,6 +174,8 @@ def test_quality(odd, none, labels):
         win = Counter(tuple(w[k : k + 5]) for k in range(len(w) - 4))
         cover = {k + j for k in range(len(w) - 4) if win[tuple(w[k : k + 5])] > 1 for j in range(5)}
         r = got[(i, len(w))]
+        lines = [x for x in (t or "").encode().split(b"\n") if x.split()]
+        assert r.n_symbols == sum((t or "").count(c) for c in "#*$%&|<>") and r.n_dup_lines == len(lines) - len(set(lines))
         assert r.word_chars == sum(len(x.decode()) for x in w) and r.n_repeat_words == len(cover)
         assert r.base_failed == (len(w) < 10 or 100 * len(cover) > 20 * len(w)) and not (r.base_failed and r.kept)
 
@@ -194,30 +196,63 @@ def test_viterbi_is_the_best_path():
 def test_field_gradient():
     rng = np.random.default_rng(2)
     f = line_quality.Field()
-    feats, y = [rng.random((n, line_quality.N_FEATURES)).astype(np.float32) for n in (4, 2)], np.array([1, 0])
+    feats = [rng.random((n, line_quality.N_FEATURES)).astype(np.float32) for n in (2, 4, 1)]
+    marks = [np.array([1, 0]), np.array([0, 0, 1, 1]), np.array([1])]
 
-    def loss():
+    def likelihood():
         import itertools
 
         total = 0
-        for x, lab in zip(feats, y):
+        for x, lab in zip(feats, marks, strict=True):
             e = x @ f.w
             s = lambda p: sum(e[i, a] for i, a in enumerate(p)) + sum(f.t[a, b] for a, b in zip(p, p[1:]))
-            total += s([lab] * len(x)) - np.log(sum(np.exp(s(p)) for p in itertools.product((0, 1), repeat=len(x))))
+            total += s(lab) - np.log(sum(np.exp(s(p)) for p in itertools.product((0, 1), repeat=len(x))))
         return total / sum(map(len, feats))
 
-    gw, gt, _ = f.gradient(feats, y)
+    gw, gt = f.gradient(feats, marks)
     for arr, g in ((f.w, gw), (f.t, gt)):
-        for at in [(0, 1), (1, 0)]:
+        for at in np.ndindex(arr.shape):
             old = arr[at]
             arr[at] = old + 1e-5
-            up = loss()
+            up = likelihood()
             arr[at] = old - 1e-5
-            down = loss()
+            down = likelihood()
             arr[at] = old
             assert abs((up - down) / 2e-5 - g[at]) < 1e-4
 
 
+def test_boilerplate_lines_inside_documents():
+    """Menus and notes planted among prose are marked line by line, also in documents that are kept."""
+    rng = np.random.default_rng(8)
+    prose = lambda: " ".join("".join(chr(97 + c) for c in rng.integers(0, 26, rng.integers(2, 9))) for _ in range(15)).capitalize() + "."
+    menu = ["Home | News | About | Contact", "Sign in | Register | Help", "All rights reserved"]
+    junk = lambda: " | ".join("".join(chr(97 + c) for c in rng.integers(0, 26, 5)) for _ in range(6))
+    texts, quality, truth = [], [], []
+    for i in range(120):
+        good = i % 3 > 0
+        doc = [(prose(), 1) for _ in range(5)] if good else [(junk(), 0) for _ in range(5)] + [(prose(), 1)]
+        if i % 2:
+            doc = [(menu[0], 0), (menu[1], 0), *doc, (menu[2], 0)]
+        texts.append("\n".join(x for x, _ in doc))
+        truth.append([t for _, t in doc])
+        quality.append(int(good))
+    f = line_quality.fit(texts[:90], quality[:90])
+    feats = [line_quality.line_features(line_quality.lines_of(t), f.repeated) for t in texts]
+    got = [x.tolist() for x in f.viterbi(feats)][90:]
+    right = sum(a == b for g, t in zip(got, truth[90:], strict=True) for a, b in zip(g, t, strict=True))
+    assert right > 0.95 * sum(map(len, truth[90:]))
+    assert sum(0 < np.mean(g) < 1 for g in got) >= 10
+
+
+def test_lines_differ_inside_documents(spark):
+    sf = "/root/testdata/sf0.01"
+    docs, lab = common.documents(spark, sf), spark.read.parquet(f"{sf}/labels.parquet")
+    got = line_quality.mark(docs, lab).join(lab, "doc_id", "left").toPandas()
+    assert ((got.content_share > 0) & (got.content_share < 1)).sum() > 20
+    clean = got[(got.quality == 1) & ~got.base_failed]
+    assert clean.kept.mean() > 0.98 and got[(got.quality == 0) & ~got.base_failed].kept.mean() < 0.1
+
+
 def test_tokens_equal_the_whole_pipeline(odd):
     w = tokens.WordIds()
     texts = [t for _, t in ROWS] + ["Don't we'll I'd a'T ÀÉİstanbul ΣΑΣ ς <|startoftext|>foo ½3 x² Å ﬁne 12,345.6 __a__ ... 'tis s' ..'s ok's", "a\x1cb\x85c", "😀 x"]
