@@ -6,7 +6,12 @@ sidecar next to each archive holds the offset of the first member at or after ev
 seeks to its range; without a sidecar it walks the headers from the archive's start. Payloads stream in
 Arrow batches of bounded size. A member that can't be read is tried again by its offset, with a newly
 opened file, without touching its neighbours; after the last attempt its row carries the error instead
-of the payload. Each member's CRC is kept in its header and checked.
+of the payload. Behind a header that stays unreadable the walk goes on record by record to the next valid
+header, so every member with a valid header comes back; one row with the error stands for that stretch. Each member's CRC is kept in its header and checked.
+
+A write adds archives with names of their own, which appear when the whole write is committed; an aborted
+write leaves none, and mode ``overwrite`` removes the archives that were there before. Names of over 100
+bytes are kept in extended headers.
 
 Media here are 8-bit grey images, 64 samples a row, in PNG: lossless, and equal texts give equal files.
 """
@@ -16,6 +21,7 @@ from __future__ import annotations
 import hashlib
 import struct
 import time
+import uuid
 import zlib
 from dataclasses import dataclass
 
@@ -101,28 +107,70 @@ def feature(payload: bytes) -> str:
 
 
 def tar_header(name: str, size: int, crc: int) -> bytes:
-    """A ustar header without time or owner; the payload's CRC is the owner's name."""
+    """A ustar header without time or owner; the payload's CRC is the owner's name. A name of over 100 bytes
+    is in an extended header before it."""
+    raw, kind = name.encode("utf-8", "surrogatepass"), b"0"
+    if len(raw) <= 100:
+        return _ustar(raw, size, crc, kind)
+    n = len(raw) + 7  # digits of the record's length count too
+    n += len(str(n + len(str(n))))
+    more = b"%d path=%s\n" % (n, raw)
+    return _ustar(b"name", len(more), zlib.crc32(more), b"x") + more + bytes(-len(more) % RECORD) + _ustar(raw[:100], size, crc, kind)
+
+
+def _ustar(name: bytes, size: int, crc: int, kind: bytes) -> bytes:
     head = bytearray(RECORD)
-    head[0:100] = name.encode()[:100].ljust(100, b"\0")
+    head[0:100] = name.ljust(100, b"\0")
     head[100:108], head[108:116], head[116:124] = b"0000644\0", b"0000000\0", b"0000000\0"
     head[124:136], head[136:148] = b"%011o\0" % size if size < 8**11 else b"\x80" + size.to_bytes(11, "big"), b"00000000000\0"
-    head[156:157], head[257:265] = b"0", b"ustar\x0000"
+    head[156:157], head[257:265] = kind, b"ustar\x0000"
     head[265:273] = b"%08x" % crc
     head[148:156] = b" " * 8
     head[148:156] = b"%06o\0 " % sum(head)
     return bytes(head)
 
 
-def parse_header(head: bytes) -> tuple[str, int, int | None] | None:
-    """(name, size, crc if known); None at the end of an archive; ValueError if damaged."""
-    if not head.strip(b"\0"):
-        return None
+def parse_header(head: bytes) -> tuple[bytes, str, int, int | None]:
+    """(kind, name, size, crc if known); ValueError if damaged."""
     if len(head) < RECORD or head[257:262] != b"ustar" or int(head[148:156].strip(b" \0") or b"0", 8) != sum(head[:148]) + 256 + sum(head[156:]):
         raise ValueError("damaged header")
-    size = int.from_bytes(head[125:136], "big") if head[124] & 128 else int(head[124:136].strip(b" \0"), 8)
+    size = int.from_bytes(head[125:136], "big") if head[124] & 128 else int(head[124:136].strip(b" \0") or b"0", 8)
     owner = head[265:297].rstrip(b"\0")
     crc = int(owner, 16) if len(owner) == 8 and not owner.strip(b"0123456789abcdef") else None
-    return head[:100].rstrip(b"\0").decode(), size, crc
+    return head[156:157], head[:100].rstrip(b"\0").decode("utf-8", "surrogatepass"), size, crc
+
+
+def read_header(f, at: int) -> tuple[str, int, int | None, int]:
+    """(name, size, crc if known, offset of the payload) of the member at ``at``."""
+    kind, name, size, crc = parse_header(f.read_at(RECORD, at))
+    if kind == b"x":
+        more = f.read_at(size, at + RECORD)
+        if len(more) != size or crc is not None and zlib.crc32(more) != crc:
+            raise ValueError("damaged extended header")
+        at += span(size)
+        _, name, size, crc = parse_header(f.read_at(RECORD, at))
+        while more:
+            n = int(more[: more.index(b" ")])
+            key, _, value = more[more.index(b" ") + 1 : n - 1].partition(b"=")
+            name, more = value.decode("utf-8", "surrogatepass") if key == b"path" else name, more[n:] if n > 0 else b""
+    return name, size, crc, at + RECORD
+
+
+def next_header(f, at: int, end: int) -> int:
+    """Offset of the first valid header at or after ``at``, by records; ``end`` if there is none before."""
+    while at < end:
+        data = f.read_at(min(MEBI, end - at + RECORD), at)
+        for i in range(0, len(data) - RECORD + 1, RECORD):
+            if at + i < end and data[i + 257 : i + 262] == b"ustar":
+                try:
+                    parse_header(data[i : i + RECORD])
+                    return at + i
+                except ValueError:
+                    pass
+        if len(data) < RECORD:
+            break
+        at += len(data) // RECORD * RECORD
+    return end
 
 
 def span(size: int) -> int:
@@ -143,7 +191,7 @@ class MediaArchive(DataSource):
         return ArchiveReader(self.options)
 
     def writer(self, schema, overwrite: bool) -> DataSourceArrowWriter:
-        return ArchiveWriter(self.options["path"])
+        return ArchiveWriter(self.options["path"], overwrite)
 
 
 @dataclass
@@ -155,7 +203,7 @@ class Range(InputPartition):
 
 @dataclass
 class Written(WriterCommitMessage):
-    name: str | None
+    files: list  # (temporary path, name), the archive last
     members: int
 
 
@@ -178,32 +226,49 @@ class ArchiveReader(DataSourceReader):
         """Offset of the first member at or after ``start``, or of one before it from which to walk."""
         if start == 0:
             return 0
-        system = open_fs(self.path)[0]
         try:
-            with system.open_input_file(archive + ".idx") as f:
+            with open_fs(self.path)[0].open_input_file(archive + ".idx") as f:
                 marks = np.frombuffer(f.read(), "<u8")
-        except FileNotFoundError:
+        except (OSError, ValueError):  # none, or damaged
             return 0
         return int(marks[min(start // MEBI, len(marks) - 1)]) if len(marks) else 0
 
-    def member(self, archive: str, offset: int):
-        """(name, size, payload, attempts, error), tried again by offset; name None at the archive's end."""
-        name, size, error = "", -1, ""
+    def tried(self, archive: str, fn):
+        """(result of ``fn`` on the opened archive, attempts, error), each attempt with a newly opened file."""
+        error = ""
         for attempt in range(1, self.attempts + 1):
             try:
                 with self.open(archive) as f:
-                    head = parse_header(f.read_at(RECORD, offset))
-                    if head is None:
-                        return None, 0, None, attempt, None
-                    name, size, crc = head
-                    payload = f.read_at(size, offset + RECORD)
-                if len(payload) != size or crc is not None and zlib.crc32(payload) != crc:
-                    raise ValueError("payload cut short or damaged")
-                return name, size, payload, attempt, None
+                    return fn(f), attempt, None
             except (OSError, ValueError) as e:
                 error = f"{type(e).__name__}: {e}"
                 time.sleep(0.05 * (attempt - 1))
-        return name, size, None, self.attempts, error
+        return None, self.attempts, error
+
+    def member(self, f, archive: str, at: int, wanted: bool) -> tuple[tuple, int]:
+        """((name, size, payload, attempts, error), offset at which members go on); the payload if ``wanted``."""
+
+        def payload(f, size, crc, data_at):
+            data = f.read_at(size, data_at)
+            if len(data) != size or crc is not None and zlib.crc32(data) != crc:
+                raise ValueError("payload cut short or damaged")
+            return data
+
+        tries = 1
+        try:
+            head = read_header(f, at)
+        except (OSError, ValueError):
+            head, tries, error = self.tried(archive, lambda f: read_header(f, at))
+            if head is None:
+                return ("", -1, None, tries, error), next_header(f, at + RECORD, f.size())
+        name, size, crc, data_at = head
+        on, data, error = data_at + span(size) - RECORD, None, None
+        if wanted:
+            try:
+                data = payload(f, size, crc, data_at)
+            except (OSError, ValueError):
+                data, tries, error = self.tried(archive, lambda f: payload(f, size, crc, data_at))
+        return (name, size, data, tries, error), on
 
     def read(self, part: Range):
         rows, held = [], 0
@@ -213,51 +278,33 @@ class ArchiveReader(DataSourceReader):
         def batch():
             return pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(zip(*rows, strict=True), kinds, strict=True)], names)
 
-        at = self.first_member(part.archive, part.start) if part.archive else part.end
-        shared = self.open(part.archive) if part.archive else None
-        while at < part.end:
-            if at < part.start:  # walking: headers only
-                head = parse_header(shared.read_at(RECORD, at))
-                if head is None:
-                    break
-                at += span(head[1])
-                continue
-            try:
-                head = parse_header(shared.read_at(RECORD, at))
-                if head is None:
-                    break
-                name, size, crc = head
-                payload, tries, error = shared.read_at(size, at + RECORD), 1, None
-                if len(payload) != size or crc is not None and zlib.crc32(payload) != crc:
-                    raise ValueError("payload cut short or damaged")
-            except (OSError, ValueError):
-                name, size, payload, tries, error = self.member(part.archive, at)
-                if name is None:
-                    break
-            rows.append((name, part.archive, at, size, payload, tries, error))
-            held += len(payload or b"")
-            if held >= BATCH_BYTES or len(rows) >= 2000:
-                yield batch()
-                rows, held = [], 0
-            if size < 0:  # the header itself is lost: the next mark, if any, is where members go on
-                nxt = self.first_member(part.archive, (at // MEBI + 1) * MEBI)
-                if nxt <= at:
-                    break
-                at = nxt
-            else:
-                at += span(size)
+        if not part.archive:
+            return
+        at = self.first_member(part.archive, part.start)
+        with self.open(part.archive) as f:
+            while at < part.end:
+                if at + 2 * RECORD >= f.size() and not f.read_at(2 * RECORD, at).strip(b"\0"):
+                    break  # the end of the archive
+                (name, size, payload, tries, error), on = self.member(f, part.archive, at, at >= part.start)
+                if at >= part.start:
+                    rows.append((name, part.archive, at, size, payload, tries, error))
+                    held += len(payload or b"")
+                at = on
+                if held >= BATCH_BYTES or len(rows) >= 2000:
+                    yield batch()
+                    rows, held = [], 0
         if rows:
             yield batch()
 
 
 class ArchiveWriter(DataSourceArrowWriter):
-    """One archive and sidecar per task, under their names only when complete."""
+    """One archive and sidecar per task, under hidden names until the write is committed."""
 
-    def __init__(self, path: str):
-        self.path = path
+    def __init__(self, path: str, overwrite: bool = False):
+        self.path, self.overwrite = path, overwrite
 
     def write(self, iterator):
-        name, marks, out, n = f"part-{TaskContext.get().partitionId():06d}.tar", [], None, 0
+        name, marks, out, n = f"part-{TaskContext.get().partitionId():06d}-{uuid.uuid4().hex}.tar", [], None, 0
         for batch in iterator:
             for member, payload in zip(batch.column("name"), batch.column("payload"), strict=True):
                 out = out or AtomicFile(self.path, name)
@@ -267,13 +314,28 @@ class ArchiveWriter(DataSourceArrowWriter):
                 out.write(tar_header(member.as_py() or "", len(payload), zlib.crc32(payload)) + payload + bytes(-len(payload) % RECORD))
                 n += 1
         if not out:
-            return Written(None, 0)
+            return Written([], 0)
         out.write(bytes(2 * RECORD))
         side = AtomicFile(self.path, name + ".idx")
         side.write(np.array(marks, "<u8").tobytes())
-        side.commit()
-        out.commit()
-        return Written(name, n)
+        return Written([(x.close(), x.path) for x in (side, out)], n)
+
+    def commit(self, messages) -> None:
+        from pyarrow import fs
+
+        system, folder = open_fs(self.path)
+        old = [f.path for f in system.get_file_info(fs.FileSelector(folder, allow_not_found=True)) if f.path.endswith((".tar", ".tar.idx")) and not f.base_name.startswith(".")] if self.overwrite else []
+        for m in messages:
+            for temp, path in m.files if m else ():
+                system.move(temp, path)
+        for path in old:
+            system.delete_file(path)
+
+    def abort(self, messages) -> None:
+        system = open_fs(self.path)[0]
+        for m in messages:
+            for temp, _ in m.files if m else ():
+                system.delete_file(temp)
 
 
 # --- the operator

@@ -167,7 +167,11 @@ class AtomicFile:
         self.at += len(data)
         return at
 
-    def commit(self) -> str:
+    def close(self) -> str:
+        """Ends the file under its temporary path, which is returned."""
         self.out.close()
-        self.fs.move(self.temp, self.path)
+        return self.temp
+
+    def commit(self) -> str:
+        self.fs.move(self.close(), self.path)
         return self.path

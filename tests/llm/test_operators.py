@@ -1,5 +1,6 @@
 """Every operator on awkward rows, and against brute force on a small table."""
 
+import hashlib
 import zlib
 from collections import Counter
 
@@ -138,6 +139,19 @@ def test_toxicity_held_out(spark):
     assert (got.predicted == got.toxic).mean() > 0.93
 
 
+def brute_feature(payload):
+    """Block means, their bits, mean and entropy by loops over samples."""
+    rows = [payload[k : k + 64] for k in range(0, len(payload), 64)]
+    means = []
+    for i in range(8):
+        lo, hi = i * len(rows) // 8, (i + 1) * len(rows) // 8
+        block = rows[lo : max(hi, lo + 1)]
+        means += [sum(sum(r[8 * j : 8 * j + 8]) for r in block) / (8 * len(block)) for j in range(8)]
+    bits = sum((m > sum(means) / 64) << (63 - k) for k, m in enumerate(means))
+    n, counts = len(payload), Counter(payload)
+    return f"{bits:016x}:{sum(payload) / n:.3f}:{-sum(c / n * np.log2(c / n) for c in counts.values()):.3f}"
+
+
 def test_media(odd, none):
     got = media.round_trip(odd).collect()
     assert len(got) == len(ROWS) and media.round_trip(none).collect() == []
@@ -145,6 +159,9 @@ def test_media(odd, none):
     for i, t in ROWS:
         n, payload = media.to_payload(t)
         assert (by[i].n_bytes, by[i].payload_bytes, by[i].tail_crc32) == (n, len(payload), zlib.crc32(payload[-64:])) and by[i].error is None
+        stored = media.encode_png(payload, n)
+        assert (by[i].payload_sha256, by[i].media_bytes, by[i].media_sha256) == (hashlib.sha256(payload).hexdigest(), len(stored), hashlib.sha256(stored).hexdigest())
+        assert media.decode_png(stored) == (n, payload) and by[i].feature == brute_feature(payload)
     assert by[4].media_sha256 == by[5].media_sha256 and by[1].payload_bytes == 64
 
 
@@ -166,6 +183,54 @@ def test_media_member_is_retried_alone(spark, odd, tmp_path):
     assert len([x for p in r.partitions() for b in r.read(p) for x in b.to_pylist()]) == len(rows)
 
 
+@pytest.mark.parametrize("how", ["flip", "wipe"])
+@pytest.mark.parametrize("size", [1 << 30, 700, 5000])
+def test_media_goes_on_behind_damaged_headers(spark, tmp_path, size, how):
+    """Every member but those of the damaged headers comes back, with one range and many, with and without sidecar."""
+    folder = f"file://{tmp_path}/h"
+    docs = spark.createDataFrame([(i, f"text {i} " * (i * 7)) for i in range(40)], "doc_id long, text string")
+    media.store(docs.coalesce(1), folder)
+    r = media.ArchiveReader({"path": folder, "range_bytes": str(size), "attempts": "2"})
+    read = lambda: [x for p in r.partitions() for b in r.read(p) for x in b.to_pylist()]
+    rows = read()
+    assert sorted(x["name"] for x in rows) == sorted(f"{i}.png" for i in range(40))
+    (tar,) = (tmp_path / "h").glob("*.tar")
+    data = bytearray(tar.read_bytes())
+    bad = [rows[k]["offset"] for k in (0, 5, 6, 39)]
+    for at in bad:
+        data[at : at + 512] = bytes(512) if how == "wipe" else bytes(255 - x for x in data[at : at + 512])
+    tar.write_bytes(data)
+    for _ in range(2):
+        again = read()
+        assert [x["offset"] for x in again if x["error"]] == [bad[0], bad[1], bad[3]]  # one row for a damaged stretch
+        assert {(x["name"], x["payload"]) for x in again if not x["error"]} == {(x["name"], x["payload"]) for x in rows if x["offset"] not in bad}
+        for side in (tmp_path / "h").glob("*.idx"):
+            side.unlink()
+    full = media.features(spark, folder).collect()
+    assert len(full) == 39 and sum(x.error is not None for x in full) == 3
+
+
+def test_media_writes_add_or_replace(spark, tmp_path):
+    folder = f"file://{tmp_path}/w"
+    spark.dataSource.register(media.MediaArchive)
+    frame = lambda *names: spark.createDataFrame([(n, n.encode()) for n in names], "name string, payload binary").coalesce(1)
+    names = lambda: sorted(x.name for x in spark.read.format("media_archive").load(folder).collect())
+    long = "é" * 90 + "/" + "x" * 300
+    frame("a", long).write.format("media_archive").mode("append").save(folder)
+    frame("c").write.format("media_archive").mode("append").save(folder)
+    assert names() == sorted(["a", long, "c"])
+    import tarfile
+
+    assert sorted(n for t in (tmp_path / "w").glob("*.tar") for n in tarfile.open(t).getnames()) == sorted(["a", long, "c"])
+    frame("d").write.format("media_archive").mode("overwrite").save(folder)
+    assert names() == ["d"] and not list((tmp_path / "w").glob(".*"))
+    w = media.ArchiveWriter(folder)
+    out = media.AtomicFile(folder, "gone.tar")
+    out.write(b"x")
+    w.abort([media.Written([(out.close(), out.path)], 1), None])
+    assert names() == ["d"] and not list((tmp_path / "w").glob(".*"))
+
+
 def test_quality(odd, none, labels):
     got = {(r.doc_id, r.n_words): r for r in line_quality.mark(odd, labels).collect()}
     assert line_quality.mark(none, labels).collect() == [] and len(line_quality.mark(odd).collect()) == len(ROWS)
