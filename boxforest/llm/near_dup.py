@@ -15,7 +15,8 @@ with the bucket's smallest member, on full sets. Verified links are grouped (uni
 partitions, then rounds of minimum labels with pointer jumping). Buckets that still hold more than one
 component get every pair that crosses components compared: pairs that are connected already can't
 change the result and are never formed. Buckets of up to SMALL members list these pairs; larger ones are
-cut into blocks of bounded size that meet two at a time, compared in vectors, so that only links come out.
+cut into blocks of bounded size that meet two at a time. There sketches tell which members have candidates;
+only for these the full sets are fetched, and only links come out.
 No step sees an unbounded group in one task.
 
 A pair with similarity J shares a band with probability 1-(1-J^4)^31, over 0.9999999 at J = 0.8.
@@ -36,7 +37,7 @@ BANDS = SLOTS // ROWS
 SMALL = 64
 BLOCK = 1024  # members of a large bucket that meet at once
 #: Of the 248 bits of two sketches 25 are expected to differ at similarity 0.8, with a deviation of 5.7; more
-#: than this differ with probability 1e-7.
+#: than this differ with probability 1e-7, as rare as a pair without a common band. Holds for buckets of any size.
 MOST_UNEQUAL = 56
 _FAR = np.int64(1 << 62)
 
@@ -153,22 +154,20 @@ def verified(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
     return compared(pairs, sets, percent).where("linked").select("a", "b").distinct()
 
 
-def _block_links(t, percent: int):
-    """Links across components between two blocks of one bucket (or inside one block).
+def _block_candidates(t, percent: int):
+    """(x, y, [(i, places in y)]): pairs across components between two blocks of one bucket (or inside one block)
+    that may be links.
 
     Three vector tests leave few pairs: sizes; distances to the hub (one minus the similarity is a metric, so
-    members whose distances to the hub differ by more than a link's can't be linked); bit sketches. What is
-    left is compared on full sets, in the first bucket that the pair shares.
+    members whose distances to the hub differ by more than a link's can't be linked); bit sketches. A pair is
+    left to the first bucket that it shares.
     """
-    import pandas as pd
-
     t = t.sort_values("doc_id", ignore_index=True)
     x, y = t[t.block == t.one.iloc[0]], t[t.block == t.two.iloc[0]]
-    out, band, same = [], int(t.band.iloc[0]), t.one.iloc[0] == t.two.iloc[0]
+    found, band, same = [], int(t.band.iloc[0]), t.one.iloc[0] == t.two.iloc[0]
     if len(x) and len(y):
         xs, ys = (np.stack([v[f"s{i}"].to_numpy() for i in range(4)], axis=1).view(np.uint64) for v in (x, y))
         xb, yb = (np.stack(v["bands"].to_numpy()) for v in (x, y))
-        xe, ye = list(x["elements"]), list(y["elements"])
         xi, yi, xn, yn = x.doc_id.to_numpy(), y.doc_id.to_numpy(), x.n.to_numpy(), y.n.to_numpy()
         xc, yc, xj, yj = x.component.to_numpy(), y.component.to_numpy(), x.j.to_numpy(float), y.j.to_numpy(float)
         for i in range(len(xi)):
@@ -178,10 +177,30 @@ def _block_links(t, percent: int):
             at = np.flatnonzero(ok)
             at = at[np.bitwise_count(ys[at] ^ xs[i]).sum(axis=1) <= MOST_UNEQUAL]
             at = at[(yb[at] == xb[i]).argmax(axis=1) == band]
-            for j in at:
-                both = len(np.intersect1d(xe[i], ye[j], assume_unique=True))
-                if 100 * both >= percent * (xn[i] + yn[j] - both):
-                    out.append((max(xi[i], yi[j]), min(xi[i], yi[j])))
+            if len(at):
+                found.append((i, at))
+    return x, y, found
+
+
+def _block_members(t, percent: int):
+    """The members of two blocks that have a candidate there: only their full sets are needed."""
+    x, y, found = _block_candidates(t, percent)
+    keep = {x.doc_id.iloc[i] for i, _ in found}.union(*(y.doc_id.to_numpy()[at].tolist() for _, at in found))
+    return t[t.doc_id.isin(keep)][["band", "key", "one", "two", "doc_id"]]
+
+
+def _block_links(t, percent: int):
+    """The candidates of two blocks that are links by their full sets."""
+    import pandas as pd
+
+    x, y, found = _block_candidates(t, percent)
+    out, xe, ye = [], list(x["elements"]), list(y["elements"])
+    for i, at in found:
+        for j in at:
+            both = len(np.intersect1d(xe[i], ye[j], assume_unique=True))
+            if 100 * both >= percent * (len(xe[i]) + len(ye[j]) - both):
+                a, b = x.doc_id.iloc[i], y.doc_id.iloc[j]
+                out.append((max(a, b), min(a, b)))
     return pd.DataFrame(out, columns=["a", "b"], dtype="int64")
 
 
@@ -264,19 +283,23 @@ def near_duplicates(docs: DataFrame, width: int = 5, percent: int = 80, id_col:
         x = rows.where("component <> main").select("band", "key", F.col("doc_id").alias("a"), F.col("n").alias("na"), F.col("component").alias("ca"), *(F.col(m).alias(f"{m}_a") for m in more))
         return x, rows.select("band", "key", F.col("doc_id").alias("b"), F.col("n").alias("nb"), F.col("component").alias("cb"), "main", *(F.col(m).alias(f"{m}_b") for m in more))
 
+    sketches = [f"s{i}" for i in range(4)]
+    marks = linked.select("doc_id", *sketches, "bands").dropDuplicates(["doc_id"])
     few, many = rest.where(F.col("size") <= SMALL), rest.where(F.col("size") > SMALL)
     if not few.isEmpty():
-        x, y = sides(few)
-        cross = x.join(y, ["band", "key"]).where(crosses).select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b")).distinct().join(pairs, ["a", "b"], "left_anti")
+        x, y = sides(few.join(marks.drop("bands"), "doc_id"), *sketches)
+        unequal = sum(F.bit_count(F.col(f"{c}_a").bitwiseXOR(F.col(f"{c}_b"))) for c in sketches)
+        cross = x.join(y, ["band", "key"]).where(crosses & (unequal <= MOST_UNEQUAL)).select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b")).distinct().join(pairs, ["a", "b"], "left_anti")
         links = links.union(work.write(verified(work.write(cross, "cross"), sets, percent), "more"))
     if not many.isEmpty():
-        marks = linked.select("doc_id", "s0", "s1", "s2", "s3", "bands").dropDuplicates(["doc_id"])
         near_hub = to_hub.groupBy(F.col("a").alias("doc_id"), F.col("b").alias("hub")).agg(F.max("similarity").alias("j"))
         many = many.join(near_hub, ["doc_id", "hub"], "left").withColumn("j", F.when(F.col("doc_id") == F.col("hub"), 1.0).otherwise(F.col("j")))
         blocks = F.ceil(F.col("size") / BLOCK).cast("int")
-        many = many.join(marks, "doc_id").join(sets, "doc_id").withColumn("block", F.pmod(F.xxhash64("doc_id"), blocks).cast("int"))
-        many = many.withColumn("other", F.explode(F.sequence(F.lit(0), blocks - 1))).withColumn("one", F.least("block", "other")).withColumn("two", F.greatest("block", "other")).drop("other", "hub", "size")
-        found = many.groupBy("band", "key", "one", "two").applyInPandas(lambda t: _block_links(t, percent), "a long, b long")
+        many = work.write(many.join(marks, "doc_id").withColumn("block", F.pmod(F.xxhash64("doc_id"), blocks).cast("int")).withColumn("blocks", blocks).drop("hub", "size", "main"), "members")
+        many = many.withColumn("other", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1))).withColumn("one", F.least("block", "other")).withColumn("two", F.greatest("block", "other")).drop("other", "blocks")
+        keys = ["band", "key", "one", "two"]
+        needed = work.write(many.groupBy(*keys).applyInPandas(lambda t: _block_members(t, percent), "band int, key long, one int, two int, doc_id long"), "needed")
+        found = many.join(needed, [*keys, "doc_id"], "left_semi").join(sets, "doc_id").groupBy(*keys).applyInPandas(lambda t: _block_links(t, percent), "a long, b long")
         links = links.union(work.write(found.distinct(), "most"))
     groups = components(links.union(copies), work, "all")
     return rows.select("doc_id", "n_shingles").join(groups.withColumnRenamed("node", "doc_id"), "doc_id", "left").select("doc_id", "n_shingles", F.coalesce("component", "doc_id").alias("component_id"), (F.col("doc_id") == F.coalesce("component", "doc_id")).alias("k")).select("doc_id", "n_shingles", "component_id", F.coalesce("k", F.lit(True)).alias("kept"))

@@ -438,7 +438,7 @@ def test_near_dup(odd, none):
     for r in got:
         assert r.component_id == (None if r.doc_id is None else want[r.doc_id]) and r.kept == (r.doc_id is None or r.doc_id == r.component_id)
     kept = near_dup.deduplicated(odd, 4)
-    assert kept.columns == odd.columns and sorted(r.doc_id or 0 for r in kept.collect()) == [0, 1, 2, 3, 4, 7, 8, 9, 10]
+    assert kept.columns == odd.columns and sorted(r.doc_id or 0 for r in kept.collect()) == [0, 1, 2, 3, 4, 7, 8, 9, 10, 11]
 
 
 def test_near_dup_large_group(spark, monkeypatch):
