@@ -6,8 +6,9 @@ rows with distinct texts (``SAMPLE``): the first embedding dimension starts from
 bucket with the label on that sample (a z-score, shrunk so that what was seen once or twice counts for
 nothing), the rest from small random values; then Adagrad on the logistic loss, with word dropout.
 
-The language never enters a score. It only picks the threshold that ``flagged`` applies: on the sample,
-per language, the threshold of the best F1, if the language has enough labels of both kinds; 0.5 otherwise.
+The language never enters a score. It only picks the threshold that ``flagged`` applies: on the fifth of the
+sample that is not fitted on, per language, the threshold of the best F1, if the language has enough labels of
+both kinds there; 0.5 otherwise. The best threshold for all of that fifth becomes the score 0.5.
 """
 
 from __future__ import annotations
@@ -125,6 +126,32 @@ class Net:
         top = np.maximum.reduceat(np.concatenate(tops), first, axis=0)
         return 1 / (1 + np.exp(-(np.maximum(top + self.bias, 0) @ self.out[:-1] + self.out[-1]).astype(np.float64)))
 
+    def gradients(self, docs: list[np.ndarray], y: np.ndarray, weight: np.ndarray) -> tuple:
+        """Of the mean weighted logistic loss: filters, bias, output layer, and embedding rows (keys, sums)."""
+        top, ys, ids, starts, ends = self.pooled(docs)
+        act = np.maximum(top + self.bias, 0)
+        p = 1 / (1 + np.exp(-(act @ self.out[:-1] + self.out[-1])))
+        g = ((p - y) * weight / len(docs)).astype(np.float32)
+        d_act = g[:, None] * self.out[:-1] * (act > 0)
+        rows, grads, g_w = [], [], []
+        for k, (w, yk) in enumerate(zip(self.w, ys, strict=True)):
+            d_k = d_act[:, k * FILTERS : (k + 1) * FILTERS]
+            where = np.stack([s + yk[s:e].argmax(axis=0) for s, e in zip(starts, ends, strict=True)])
+            d_w = np.zeros_like(w)
+            for j in range(len(w)):
+                at = ids[np.minimum(where + j, len(ids) - 1)]  # (docs, filters, 3)
+                x = self.emb[at].sum(axis=2)
+                d_w[j] = np.einsum("nf,nfd->df", d_k, x)
+                d_x = (d_k[:, :, None] * w[j].T[None]).reshape(-1, DIM)
+                for i in range(3):
+                    rows.append(at[:, :, i].ravel())
+                    grads.append(d_x)
+            g_w.append(d_w)
+        keys, inverse = np.unique(np.concatenate(rows), return_inverse=True)
+        g_emb = np.zeros((len(keys), DIM), np.float32)
+        np.add.at(g_emb, inverse, np.concatenate(grads))
+        return g_w, d_act.sum(axis=0), np.concatenate((act.T @ g, [g.sum()])).astype(np.float32), keys, g_emb
+
 
 def association(docs: list[np.ndarray], y: np.ndarray) -> np.ndarray:
     """Per bucket: z-score of the number of positive documents that have it, soft-thresholded and scaled."""
@@ -165,39 +192,40 @@ def fit(texts: list[str | None], labels: list[int]) -> Net:
         for a in range(0, len(order), GROUP):
             pick = order[a : a + GROUP]
             group = [d[rng.random(len(d)) > 0.1] for d in (docs[i] for i in pick)]
-            top, ys, ids, starts, ends = net.pooled(group)
-            act = np.maximum(top + net.bias, 0)
-            p = 1 / (1 + np.exp(-(act @ net.out[:-1] + net.out[-1])))
-            g = ((p - y[pick]) * weight[pick] / len(pick)).astype(np.float32)
-            d_act = g[:, None] * net.out[:-1] * (act > 0)
-            rows, grads = [], []
-            for k, (w, yk) in enumerate(zip(net.w, ys, strict=True)):
-                d_k = d_act[:, k * FILTERS : (k + 1) * FILTERS]
-                where = np.stack([s + yk[s:e].argmax(axis=0) for s, e in zip(starts, ends, strict=True)])
-                d_w = np.zeros_like(w)
-                for j in range(len(w)):
-                    at = ids[np.minimum(where + j, len(ids) - 1)]  # (docs, filters, 3)
-                    x = net.emb[at].sum(axis=2)
-                    d_w[j] = np.einsum("nf,nfd->df", d_k, x)
-                    d_x = (d_k[:, :, None] * w[j].T[None]).reshape(-1, DIM)
-                    for i in range(3):
-                        rows.append(at[:, :, i].ravel())
-                        grads.append(d_x)
-                move(f"w{k}", w, d_w)
-            move("out", net.out, np.concatenate((act.T @ g, [g.sum()])).astype(np.float32))
-            move("bias", net.bias, d_act.sum(axis=0))
-            at, grad = np.concatenate(rows), np.concatenate(grads)
-            keys, inverse = np.unique(at, return_inverse=True)
-            total = np.zeros((len(keys), DIM), np.float32)
-            np.add.at(total, inverse, grad)
-            move("emb", net.emb, 0.3 * total, keys)
+            g_w, g_bias, g_out, keys, g_emb = net.gradients(group, y[pick], weight[pick])
+            for k, (w, g) in enumerate(zip(net.w, g_w, strict=True)):
+                move(f"w{k}", w, g)
+            move("out", net.out, g_out)
+            move("bias", net.bias, g_bias)
+            move("emb", net.emb, 0.3 * g_emb, keys)
             net.emb[BUCKETS] = 0
-    # the best single threshold on the sample becomes 0.5
-    s = net.scores(docs)
-    net.out[-1] -= _logit(best_threshold(s, y))
     return net
 
 
+def calibrated(texts: list[str | None], labels: list[int], langs: list[str | None], least: int = 20) -> tuple[Net, dict]:
+    """(net, threshold by language). Every fifth row of the sample is not fitted on but used for the thresholds:
+    the best single one becomes the score 0.5, and languages with enough such rows of both kinds get their own."""
+    held = np.arange(len(texts)) % 5 == 4
+    pick = lambda x, keep: [v for v, k in zip(x, keep, strict=True) if k]
+    y = np.array(pick(labels, held))
+    if min((y == 1).sum(), (y == 0).sum()) < least:  # too few to be told apart: all rows serve both
+        held[:] = True
+        net, y = fit(texts, labels), np.array(labels)
+    else:
+        net = fit(pick(texts, ~held), pick(labels, ~held))
+    if len(set(labels)) < 2:
+        return net, {}
+    bucket = Buckets()
+    docs = [bucket(t) for t in pick(texts, held)]
+    net.out[-1] -= _logit(best_threshold(net.scores(docs), y))
+    s, names, out = net.scores(docs), np.array(pick(langs, held), object), {}
+    for lang in sorted({x for x in langs if x is not None}):
+        at = names == lang
+        if min(y[at].sum(), (1 - y[at]).sum()) >= least:
+            out[lang] = best_threshold(s[at], y[at])
+    return net, out
+
+
 def _logit(p: float) -> float:
     p = min(max(p, 1e-6), 1 - 1e-6)
     return float(np.log(p / (1 - p)))
@@ -212,16 +240,6 @@ def best_threshold(scores: np.ndarray, y: np.ndarray) -> float:
     return float((s[i] + (s[i + 1] if i + 1 < len(s) else 0)) / 2)
 
 
-def thresholds(net: Net, texts: list, labels: list[int], langs: list, least: int = 20) -> dict:
-    bucket, out = Buckets(), {}
-    s, y = net.scores([bucket(t) for t in texts]), np.array(labels)
-    for lang in {x for x in langs if x is not None}:
-        at = np.array([x == lang for x in langs])
-        if min(y[at].sum(), (1 - y[at]).sum()) >= least:
-            out[lang] = best_threshold(s[at], y[at])
-    return out
-
-
 def labelled_sample(docs: DataFrame, labels: DataFrame, target: str, lang_col: str | None = "lang", bound: int = SAMPLE) -> list:
     """Rows (text, label, lang) with distinct texts, the same ones on every run, at most ``bound``.
 
@@ -242,8 +260,7 @@ def trained(docs: DataFrame, labels: DataFrame, learn_from=None, id_col: str = "
     usable = labels if learn_from is None else labels.where(learn_from)
     rows = labelled_sample(named, usable, "toxic", lang_col)
     texts, y, langs = [r.text for r in rows], [r.label for r in rows], [r.lang for r in rows]
-    net = fit(texts, y)
-    return net, thresholds(net, texts, y, langs)
+    return calibrated(texts, y, langs)
 
 
 def without_toxic(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col: str = "text", lang_col: str = "lang") -> DataFrame:

@@ -121,6 +121,75 @@ def test_toxicity(odd, none, labels):
     assert toxicity.without_toxic(odd, labels).columns == odd.columns
 
 
+def brute_net(net, doc, shift=None):
+    """The score by loops: sums of embeddings, every window of every width, maxima, one logistic unit."""
+    x = [sum(net.emb[b].astype(float) for b in word) for word in doc] or [np.zeros(toxicity.DIM)]
+    act = []
+    for w in net.w:
+        windows = [sum(x[i + j] @ w[j] for j in range(len(w)) if i + j < len(x)) for i in range(len(x))]
+        act += np.max(windows, axis=0).tolist()
+    z = np.maximum(np.array(act) + net.bias, 0) @ net.out[:-1] + net.out[-1]
+    return 1 / (1 + np.exp(-z))
+
+
+@pytest.fixture(scope="module")
+def small_net():
+    rng = np.random.default_rng(2)
+    net = toxicity.Net(rng.normal(size=toxicity.BUCKETS).astype(np.float32))
+    net.bias += rng.normal(0, 0.1, net.bias.shape).astype(np.float32)
+    bucket = toxicity.Buckets()
+    return net, [bucket(t) for t in ("a clown eats clowns, often", "", "one", "two words", "Never mind the ending of this; it ends here")]
+
+
+def test_toxicity_scores_equal_loops(small_net):
+    net, docs = small_net
+    assert np.allclose(net.scores(docs), [brute_net(net, d) for d in docs], atol=1e-5)
+
+
+def test_toxicity_gradients_equal_differences(small_net):
+    net, docs = small_net
+    y, weight = np.array([1.0, 0, 1, 0, 1]), np.array([1, 2, 0.5, 1, 3.0])
+
+    def loss():
+        p = np.array([brute_net(net, d) for d in docs])
+        return -float((weight * (y * np.log(p) + (1 - y) * np.log(1 - p))).mean())
+
+    g_w, g_bias, g_out, keys, g_emb = net.gradients(docs, y, weight)
+    full = np.zeros_like(net.emb)
+    full[keys] = g_emb
+    rng = np.random.default_rng(0)
+    own = sorted({int(b) for d in docs for b in d.ravel()} - {toxicity.BUCKETS})
+    for value, grad, places in [(w, g, [tuple(rng.integers(0, w.shape)) for _ in range(6)]) for w, g in zip(net.w, g_w, strict=True)] + [
+        (net.bias, g_bias, [(i,) for i in (0, 7, 20)]), (net.out, g_out, [(0,), (9,), (24,)]), (net.emb, full, [(b, int(rng.integers(toxicity.DIM))) for b in own[::3]])]:
+        for at in places:
+            old = value[at]
+            value[at] = old + 1e-3
+            up = loss()
+            value[at] = old - 1e-3
+            down = loss()
+            value[at] = old
+            assert abs((up - down) / 2e-3 - grad[at]) < 2e-3 * max(1, abs(grad[at]))
+
+
+def test_toxicity_learns_what_the_start_cannot():
+    """Toxic is a pair of words side by side; either alone is in clean texts, so a start by single words fails."""
+    rng = np.random.default_rng(6)
+    fill = lambda n: [f"v{rng.integers(300)}" for _ in range(n)]
+    texts, labels = [], []
+    for i in range(600):
+        w, bad = fill(20), i % 3 == 0
+        at = int(rng.integers(0, 17))
+        w[at : at + 3] = ["dark", "matter", "x"] if bad else ["dark", "x", "matter"] if i % 3 == 1 else ["matter", "x", "dark"]
+        texts.append(" ".join(w))
+        labels.append(int(bad))
+    bucket, y = toxicity.Buckets(), np.array(labels[400:])
+    docs = [bucket(t) for t in texts[400:]]
+    net, _ = toxicity.calibrated(texts[:400], labels[:400], [None] * 400)
+    start = toxicity.Net(toxicity.association([bucket(t) for t in texts[:400]], np.array(labels[:400], float)))
+    best = lambda s: max(((s >= c) == y).mean() for c in np.unique(s))
+    assert ((net.scores(docs) >= 0.5) == y).mean() > best(start.scores(docs)) + 0.1
+
+
 def test_toxicity_pieces():
     net = toxicity.Net(np.random.default_rng(0).normal(size=toxicity.BUCKETS).astype(np.float32))
     ids = toxicity.Buckets()(LONG)
@@ -483,6 +552,46 @@ def test_mixing_meets_targets(spark):
     assert (a.sort_values("doc_id").taken.to_numpy() == b.sort_values("doc_id").taken.to_numpy()).all()
 
 
+def brute_targets(sizes, weights=(5.0, 2.0, 1.0), cap=3):
+    """Shares by weight; what is above a limit is shared again among the others until none is above."""
+    names = sorted(sizes, key=lambda s: (s is None, (s or "").encode()))
+    weight = {s: weights[i % len(weights)] for i, s in enumerate(names)}
+    fixed, total = {}, float(sum(sizes.values()))
+    while True:
+        free = [s for s in names if s not in fixed]
+        rest, over = total - sum(fixed.values()), sum(weight[s] for s in free)
+        share = {s: rest * weight[s] / over for s in free}
+        above = [s for s in free if share[s] > cap * sizes[s]]
+        if not above:
+            return fixed | share
+        fixed |= {s: float(cap * sizes[s]) for s in above}
+
+
+def test_mixing_equals_loops(spark):
+    """Targets by repeated sharing; rates by bisection on the dual; taken words near both, source by source."""
+    rng = np.random.default_rng(12)
+    rows = [(k, " ".join(["w"] * int(n)), s) for k, (n, s) in enumerate((n, s) for s, m, hi in (("a", 40, 30), ("b", 400, 200), ("c", 3, 5), (None, 200, 90), ("d", 100, 50), ("e", 90, 400)) for n in rng.integers(0, hi, m))]
+    docs = spark.createDataFrame(rows, "doc_id long, text string, source string")
+    got = mixing.mix(docs).toPandas()
+    sizes = {}
+    for _, t, s in rows:
+        sizes[s] = sizes.get(s, 0) + len(t.split())
+    want = brute_targets(sizes)
+    got["source"] = got.source.where(got.source.notna(), None)
+    for s, goal in want.items():
+        mine = got[got.source.isna() if s is None else got.source == s]
+        assert abs(mine.target.iloc[0] - goal) < 1e-6 * max(goal, 1) and mine.source_size.iloc[0] == sizes[s]
+        n = mine["size"].to_numpy(float)
+        lo, hi = -50.0, 50.0
+        for _ in range(200):  # words taken grow with the tilt
+            mid = (lo + hi) / 2
+            lo, hi = (mid, hi) if (n * np.minimum(3, np.exp(mid * n / n.max()))).sum() < goal else (lo, mid)
+        rate = np.minimum(3, np.exp(lo * n / n.max()))
+        assert abs(mine.taken.sum() - goal) <= max(0.02 * goal, n.max())
+        by = mine.assign(rate=rate)[mine["size"] > 0].groupby("size").agg(copies=("copies", "sum"), rate=("rate", "sum"))
+        assert abs(np.cumsum((by.copies - by.rate)[::-1] * by.index[::-1])).max() <= 2.5 * n.max()  # rounding is handed on
+
+
 def test_language(odd, none):
     got = language_id.held_out_identify(odd).collect()
     assert len(got) == len(ROWS) and language_id.held_out_identify(none).collect() == []
@@ -490,6 +599,39 @@ def test_language(odd, none):
     assert language_id.with_language(odd).columns == odd.columns
 
 
+def brute_grams(text):
+    t = " ".join(text.lower().split())
+    return {t[i : i + n] for n in (1, 2, 3) for i in range(len(t) - n + 1)}
+
+
+def test_string_kernel_equals_loops():
+    """Similarity, Nystrom map and ridge regression on sets of n-grams, by the definitions in double precision."""
+    texts = ["the cat sat on the mat", "a dog and the cat", "der Hund und die Katze", "die Maus sitzt  auf", "le chat est sur", "la souris et le chien", "the mouse", "und der"]
+    langs = ["en", "en", "de", "de", "fr", "fr", "en", "de"]
+    k = language_id.fit(texts, langs)
+    sets = [brute_grams(t) for t in texts]
+    marks = []
+    for name in ("de", "en", "fr"):
+        own = sorted((i for i in range(8) if langs[i] == name), key=lambda i: (-len(sets[i]), i))
+        marks += own[: 4 * -(-language_id.LANDMARKS // 3) : 4]
+    kern = lambda a, b: len(a & b) / np.sqrt(len(a) * len(b))
+    asked = [*texts, "the Cat, the Hund", "une souris"]
+    sim = np.array([[kern(brute_grams(t), sets[m]) for m in marks] for t in asked])
+    assert np.allclose(k.similarity([language_id.gram_set(t) for t in asked]), sim, atol=1e-5)
+    value, vector = np.linalg.eigh(sim[marks])
+    good = value > 1e-6 * value.max()
+    z = np.hstack([sim @ (vector[:, good] / np.sqrt(value[good])), np.ones((len(asked), 1))])
+    y = np.array([["de", "en", "fr"].index(x) for x in langs])
+    w = np.array([len(y) / 3 / (y == c).sum() for c in y])
+    target = np.where(y[:, None] == np.arange(3), 1.0, -1.0)
+    a = sum(w[i] * np.outer(z[i], z[i]) for i in range(8)) + language_id.RIDGE * 8 * np.eye(z.shape[1])
+    best = z @ np.linalg.solve(a, sum(w[i] * np.outer(z[i], target[i]) for i in range(8)))
+    e = np.exp(4 * best)
+    names, score = k.predict(asked)
+    assert names == [["de", "en", "fr"][i] for i in best.argmax(axis=1)]
+    assert np.allclose(score, (e / e.sum(axis=1, keepdims=True)).max(axis=1), atol=1e-3)
+
+
 def test_language_held_out(spark):
     docs = common.documents(spark, "/root/testdata/sf0.01")
     got = language_id.held_out_identify(docs).join(docs.select("doc_id", "lang"), "doc_id").where("held_out").toPandas()
