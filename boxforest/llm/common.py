@@ -81,7 +81,7 @@ def words_of(text: str | None) -> list[bytes]:
     return text.encode("utf-8", "surrogatepass").split() if text else []
 
 
-BLOCK_BYTES = 8 << 20  # of text that is split at once
+BLOCK_BYTES = 4 << 20  # of text that is split at once
 
 
 def blocks(column: pa.Array, size: int = BLOCK_BYTES) -> Iterator[slice]:
@@ -138,7 +138,7 @@ def mix64(x: np.ndarray) -> np.ndarray:
 class WordHash:
     """64-bit hashes of words, remembered up to a bound on the number of words."""
 
-    def __init__(self, bound: int = 400_000):
+    def __init__(self, bound: int = 120_000):
         import xxhash
 
         self.of, self.known, self.bound = xxhash.xxh3_64_intdigest, {}, bound

@@ -121,7 +121,7 @@ def pack(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", tokeni
     work = Workspace(docs.sparkSession, "packing")
 
     def first(batches):
-        words, bins, n = WordIds.of_worker(tokenizer, end_id), Bins(), TaskContext.get().partitionId() << 32
+        words, bins, n = WordIds(tokenizer, end_id), Bins(), TaskContext.get().partitionId() << 32
         for batch in batches:
             texts, doc_ids = batch.column("text"), batch.column("doc_id").to_pylist()
             for here in blocks(texts):

@@ -170,10 +170,10 @@ def write_shards(docs: DataFrame, work: Workspace, folder_uri: str, id_col: str
     that their token ids settle; a hot id may span shards. The number of shards follows the session's shuffle partitions.
     An id takes two bytes if the tokenizer's vocabulary and ``end_id`` allow it, four otherwise.
     """
-    width = 2 if WordIds.of_worker(tokenizer, end_id).largest < 1 << 16 else 4
+    width = 2 if WordIds(tokenizer, end_id).largest < 1 << 16 else 4
 
     def encode(batches):
-        words = WordIds.of_worker(tokenizer, end_id)
+        words = WordIds(tokenizer, end_id)
         for batch in batches:
             texts = batch.column("text")
             for at in blocks(texts):

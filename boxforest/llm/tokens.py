@@ -5,9 +5,8 @@ encodes a text as the concatenation of its words and ids are remembered per word
 splits a block and numbers its distinct words, each of these is looked up once, and the texts' ids are gathered
 as arrays. A tokenizer file of any other kind encodes whole texts.
 
-What is remembered stays with the Python worker from task to task, in two generations: a word that the
-younger one lacks is taken over from the older or learnt; when the younger is full it becomes the older, so
-words in use stay and memory is bounded. A new word of Latin letters and then ASCII punctuation has known
+A task remembers words in two generations: a word that the younger one lacks is taken over from the older or
+learnt; when the younger is full it becomes the older, so words in use stay and memory is bounded. A new word of Latin letters and then ASCII punctuation has known
 pre-tokens (letters; the punctuation), and the letters go straight to the tokenizer's BPE model; all other
 words take the whole pipeline.
 """
@@ -27,7 +26,7 @@ from .common import split_words
 
 END_ID = 2
 PUNCTUATION = "!\"#$%&'()*+,-./:;<=>?@[\\]^_`{|}~"
-GENERATION = 500_000  # words; about 200 bytes each
+GENERATION = 250_000  # words; about 200 bytes each
 
 
 def default_path() -> str:
@@ -73,24 +72,12 @@ class WordIds:
         self.model._resize_cache(0)  # words are remembered here
         self.end_id, self.known, self.bound = end_id, Memory(self._learn, {}), bound
         self.largest = max(end_id, self.tokenizer.get_vocab_size() - 1)
-        with open(path, encoding="utf-8") as f:
-            plan = json.load(f)
-        split = [x for x in (plan.get("pre_tokenizer") or {}).get("pretokenizers", []) if x["type"] == "Split"]
-        norms = [x["type"] for x in (plan.get("normalizer") or {}).get("normalizers", [])]
+        plan = lambda part: json.loads(part.__getstate__()) if part else {}  # noqa: E731  without the vocabulary
+        split = [x for x in plan(self.tokenizer.pre_tokenizer).get("pretokenizers", []) if x["type"] == "Split"]
+        norms = [x["type"] for x in plan(self.tokenizer.normalizer).get("normalizers", [])]
         self.by_word = norms == ["NFC", "Replace", "Lowercase"] and len(split) == 1 and split[0]["pattern"] == {"Regex": "'s|'t|'re|'ve|'m|'ll|'d|[\\p{L}]+|[\\p{N}]|[^\\s\\p{L}\\p{N}]+"}
         self.characters, self.tails = byte_characters(), Memory(self._whole, {"": b""})
 
-    @classmethod
-    def of_worker(cls, path: str | None = None, end_id: int = END_ID) -> WordIds:
-        """The one of this Python process, with what it remembers from earlier tasks."""
-        import tokenizers
-
-        kept = vars(tokenizers).setdefault("_word_ids", {})  # a module of the installation outlives a task
-        key = path or default_path(), end_id
-        if key not in kept:
-            kept[key] = cls(*key)
-        return kept[key]
-
     def _whole(self, text: str) -> bytes:
         return array("I", self.tokenizer.encode(text, add_special_tokens=False).ids).tobytes()
 

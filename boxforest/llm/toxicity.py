@@ -25,7 +25,7 @@ from .common import fold, id_and_text, restored, sample_rows
 BUCKETS, DIM, FILTERS, WIDTHS = 1 << 17, 8, 8, (1, 2, 3)
 SAMPLE, EPOCHS, GROUP = 8_000, 6, 32
 SHRINK = 2.0
-PIECE = 200_000  # words that are convolved at once
+PIECE = 60_000  # words that are convolved at once
 _EDGE = b".,;:!?\"'()[]{}<>*#$%&|-_"
 
 
@@ -34,7 +34,7 @@ class Buckets:
     first five and its first four bytes, so that inflected forms share something. Shape (words, 3); a
     word no longer than its prefix has the padding bucket there."""
 
-    def __init__(self, bound: int = 300_000):
+    def __init__(self, bound: int = 150_000):
         self.known, self.bound = {}, bound
         self.table = np.empty((1024, 3), np.int32)
 
@@ -260,6 +260,7 @@ def trained(docs: DataFrame, labels: DataFrame, learn_from=None, id_col: str = "
     usable = labels if learn_from is None else labels.where(learn_from)
     rows = labelled_sample(named, usable, "toxic", lang_col)
     texts, y, langs = [r.text for r in rows], [r.label for r in rows], [r.lang for r in rows]
+    del rows
     return calibrated(texts, y, langs)
 
 
