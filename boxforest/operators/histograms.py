@@ -112,12 +112,16 @@ def _dense(s: Summary, g: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
 
 
 def _split(a: np.ndarray, starts: list[tuple], p: int) -> list[tuple]:
-    """Cuts index boxes of an array of counts, best cut first, until there are p or no cut helps."""
+    """Cuts index boxes of an array of counts, best cut first, until there are p or all boxes are uniform.
+
+    A box whose marginals show no gain but whose cells differ is cut in the middle of its longest axis, after
+    all boxes with a gain and by its error, so that a balanced box does not end the search.
+    """
 
     def best(first: tuple, last: tuple):
         view = a[tuple(slice(i, j) for i, j in zip(first, last, strict=True))]
         whole = view.sum() ** 2 / view.size
-        top = (0.0, None, None)
+        top = (0.0, 0.0, None, None)
         for k in range(view.ndim):
             if view.shape[k] < 2:
                 continue
@@ -127,24 +131,27 @@ def _split(a: np.ndarray, starts: list[tuple], p: int) -> list[tuple]:
             gain = left**2 / size + (m.sum() - left) ** 2 / (view.size - size) - whole
             i = int(np.argmax(gain))
             if gain[i] > top[0] + 1e-9:
-                top = (float(gain[i]), k, first[k] + i + 1)
+                top = (float(gain[i]), 0.0, k, first[k] + i + 1)
+        if top[2] is None and view.size > 1 and view.max() > view.min():
+            k = int(np.argmax(view.shape))
+            top = (0.0, float((view**2).sum() - whole), k, first[k] + view.shape[k] // 2)
         return top
 
     heap, leaves, after = [], [], 0
     for part in starts:
         b = best(*part)
-        heapq.heappush(heap, (-b[0], after, part, b[1:]))
+        heapq.heappush(heap, (-b[0], -b[1], after, part, b[2:]))
         after += 1
     while heap and len(leaves) + len(heap) < p:
-        _, _, (first, last), (k, at) = heapq.heappop(heap)
+        *_, (first, last), (k, at) = heapq.heappop(heap)
         if k is None:
             leaves.append((first, last))
             continue
         for part in ((first, (*last[:k], at, *last[k + 1 :])), ((*first[:k], at, *first[k + 1 :]), last)):
             b = best(*part)
-            heapq.heappush(heap, (-b[0], after, part, b[1:]))
+            heapq.heappush(heap, (-b[0], -b[1], after, part, b[2:]))
             after += 1
-    return leaves + [x[2] for x in heap]
+    return leaves + [x[3] for x in heap]
 
 
 def _index_boxes(a: np.ndarray, lo: np.ndarray, w: np.ndarray, parts: list[tuple]) -> list[Box]:

@@ -4,10 +4,12 @@ from __future__ import annotations
 
 import re
 
+import numpy as np
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql.functions import udtf
 
 from ..operators import estimate
+from ..operators.kernel import Items, sweep
 
 
 def register_estimate(spark: SparkSession, name: str, buckets: DataFrame, d: int) -> None:
@@ -31,10 +33,6 @@ class _HotRegions:
         self.s, self.f = float(s), float(f)
 
     def terminate(self):
-        import numpy as np
-
-        from boxforest.operators.kernel import Items, sweep
-
         if self.x:
             for i, b in enumerate(sweep(Items.points(np.array(self.x, float)), self.s, self.f)):
                 yield i, float(b.lo[0]), float(b.hi[0]), float(b.lo[1]), float(b.hi[1]), int(b.n)

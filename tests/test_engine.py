@@ -10,7 +10,7 @@ from boxforest.operators import estimate, histograms as H, measures, workload
 from boxforest.operators.detect import exhaustive
 from boxforest.operators.kernel import ALL, Grid, Items, Options, divisors, grow, merge, segment_grid, segments, shares_of, skew, sweep, window_sides
 from boxforest.plans import experiments
-from boxforest.sources.points import PointSet
+from boxforest.sources.points import PointSet, point_set
 
 
 def points(seed, n=120, d=2):
@@ -224,3 +224,46 @@ def test_scaling_takes_whole_inputs(spark, monkeypatch):
 def test_no_option_without_effect():
     with pytest.raises(TypeError):
         Options(redistribute=True)
+
+
+def test_greedy_splits_go_on_where_marginals_are_flat():
+    """Two diagonal blocks: no single cut lowers the error, two do."""
+    a = np.zeros((8, 8))
+    a[:4, :4] = a[4:, 4:] = 5
+    for p in (1, 2, 3, 4, 6):
+        parts = H._split(a, [((0, 0), a.shape)], p)
+        assert len(parts) == min(p, 4)
+        seen = np.zeros_like(a)
+        for (x0, y0), (x1, y1) in parts:
+            seen[x0:x1, y0:y1] += 1
+        assert (seen == 1).all()
+    assert all(np.ptp(a[x0:x1, y0:y1]) == 0 for (x0, y0), (x1, y1) in H._split(a, [((0, 0), a.shape)], 4))
+
+
+def test_greedy_splits_spend_the_budget_on_a_saw_tooth(spark, sf):
+    ps = point_set(spark, sf, "P5")
+    s = H.Summary.of(ps.df, ps.d)
+    made = H.min_skew(s, 60)
+    assert len(made) == 60 and sum(b.n for b in made) == ps.df.count()
+
+
+def test_executors_need_no_copy_of_the_package(tmp_path):
+    """The table function in a session whose Python workers cannot import the package."""
+    import os
+    import subprocess
+    import sys
+
+    root = os.path.dirname(os.path.dirname(os.path.abspath(__file__)))
+    code = f"""
+import sys
+sys.path.insert(0, {root!r})
+from pyspark.sql import SparkSession
+from boxforest.plans import sqlapi
+s = SparkSession.builder.master("local[2]").config("spark.ui.enabled", "false").config("spark.sql.shuffle.partitions", "2").getOrCreate()
+sqlapi.register(s)
+s.createDataFrame([(float(i % 5), float(i % 3)) for i in range(40)] + [(100.0, 100.0)], "x0 double, x1 double").createOrReplaceTempView("pts")
+print("rows", len(s.sql("select * from hot_regions(table(pts), 2.0, 2.0)").collect()))
+"""
+    env = {k: v for k, v in os.environ.items() if k != "PYTHONPATH"}
+    out = subprocess.run([sys.executable, "-c", code], capture_output=True, text=True, cwd=tmp_path, env=env, timeout=300)
+    assert "rows" in out.stdout, out.stderr[-2000:]
