@@ -77,7 +77,7 @@ def grow_trees(points: DataFrame, d: int, domain: Grid, budgets: dict[int, int],
 
 def window_width(points: DataFrame, k: int, d: int, s: float) -> float:
     r = points.agg(F.min(f"x{k}").alias("lo"), F.max(f"x{k}").alias("hi")).first()
-    return float(r.hi - r.lo) * s ** (-1 / d)
+    return float(r.hi - r.lo) * s ** (-1 / d) if r.lo is not None else 0.0  # no points
 
 
 def projected_frequency(points: DataFrame, axis: int, width: float, group: str | None = None) -> DataFrame:

@@ -80,12 +80,13 @@ def equal_width(s: Summary, p: int) -> list[Box]:
 
 
 def equal_width_frame(points: DataFrame, d: int, p: int) -> DataFrame:
-    """The same from all points, counted exactly in one aggregation: (bucket_id, lo*, hi*, freq, volume)."""
+    """The same from all points, counted exactly in one aggregation: (bucket_id, lo*, hi*, freq, volume).
+    Without points there are no boxes."""
     box = cells.bounding_box(points, d).first()
     parts = segment_grid(p, d)
-    lo = [float(box[f"lo{k}"]) for k in range(d)]
-    w = [(float(box[f"hi{k}"]) - lo[k]) / parts[k] for k in range(d)]
-    keys = [cells.cell_number(F.col(f"x{k}"), lo[k], float(box[f"hi{k}"]), parts[k]).alias(f"c{k}") for k in range(d)]
+    lo, hi = ([float(box[f"{side}{k}"] or 0.0) for k in range(d)] for side in ("lo", "hi"))
+    w = [(hi[k] - lo[k]) / parts[k] for k in range(d)]
+    keys = [cells.cell_number(F.col(f"x{k}"), lo[k], hi[k], parts[k]).alias(f"c{k}") for k in range(d)]
     x = points.groupBy(*keys).agg(F.count("*").alias("freq"))
     number = F.lit(0)
     for k in range(d):

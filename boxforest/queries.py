@@ -88,9 +88,8 @@ def example_4_mpf(spark, _):
     """32 objects: 22 in the region, 2 more in its x-range, 6 more in its y-range, 2 elsewhere."""
     rows = [(4 + i % 4, 4 + i // 8) for i in range(22)] + [(4.5, 15), (6, 16)] + [(12 + i, 5) for i in range(6)] + [(0, 0), (20, 20)]
     p = spark.createDataFrame([tuple(map(float, r)) for r in rows], "x0 double, x1 double")
-    n = F.sum(F.col("x0").between(4, 7).cast("long")), F.sum(F.col("x1").between(4, 7).cast("long"))
-    wide = p.agg(n[0].alias("x"), n[1].alias("y"), F.count("*").alias("all"))
-    return wide.unpivot(["all"], ["x", "y"], "axis", "projected").select("axis", "projected", (F.col("projected") * 2 >= F.col("all")).alias("enough"))
+    most = [detect.projected_frequency(p, k, 3.0).agg(F.max("n").cast("long").alias("projected")).select(F.lit(name).alias("axis"), "projected") for k, name in enumerate("xy")]
+    return most[0].unionByName(most[1]).select("axis", "projected", (F.col("projected") * 2 >= len(rows)).alias("enough"))
 
 
 @query("example_5_split", values("bucket_id, budget", "(1, 2::BIGINT)", "(2, 0::BIGINT)"))

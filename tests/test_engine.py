@@ -267,3 +267,31 @@ print("rows", len(s.sql("select * from hot_regions(table(pts), 2.0, 2.0)").colle
     env = {k: v for k, v in os.environ.items() if k != "PYTHONPATH"}
     out = subprocess.run([sys.executable, "-c", code], capture_output=True, text=True, cwd=tmp_path, env=env, timeout=300)
     assert "rows" in out.stdout, out.stderr[-2000:]
+
+
+@pytest.mark.parametrize("d", [1, 2, 3])
+def test_no_points(spark, d):
+    """Empty sets: no boxes from any builder, estimates and counts of zero."""
+    from boxforest.operators import detect
+
+    none = spark.createDataFrame([], ", ".join(f"x{k} double" for k in range(d)))
+    s = H.Summary.of(none, d)
+    made = {name: build(s, 10) for name, build in H.BUILDERS.items()}
+    assert not any(b.n for boxes in made.values() for b in boxes)
+    assert H.equal_width_frame(none, d, 10).collect() == [] and detect.window_width(none, 0, d, 2.0) == 0.0
+    assert detect.projected_frequency(none, 0, 1.0).collect() == []
+    q = workload.queries(spark, s.grid, 0.05, 5)
+    assert [r.actual for r in workload.truth_nested(none, q, d).collect()] == [0] * 5
+    assert [r.actual for r in workload.truth(none, q, d, s.grid).collect()] == [0] * 5
+
+
+def test_density_of_hot_regions():
+    """A region that passes the test has a relative density of s / f or more, and a box holds at most f of them."""
+    x = points(4, 200)
+    items = Items.points(x)
+    side = x.max(axis=0) - x.min(axis=0)
+    for s, f in ((4, 2), (8, 4), (16, 5)):
+        found = sweep(items, s, f)
+        assert len(found) <= f
+        for b in found:
+            assert (b.n / len(x)) / np.prod(side * s ** -0.5 / side) >= s / f - 1e-9
