@@ -7,6 +7,7 @@ encoded text; ``bytes.lower()`` likewise maps A-Z and nothing else.
 
 from __future__ import annotations
 
+import ctypes
 import uuid
 import zlib
 from collections.abc import Callable, Iterator
@@ -81,7 +82,7 @@ def words_of(text: str | None) -> list[bytes]:
     return text.encode("utf-8", "surrogatepass").split() if text else []
 
 
-BLOCK_BYTES = 4 << 20  # of text that is split at once
+BLOCK_BYTES = 2 << 20  # of text that is split at once
 
 
 def blocks(column: pa.Array, size: int = BLOCK_BYTES) -> Iterator[slice]:
@@ -119,6 +120,15 @@ def split_words(texts: pa.Array, lower: bool = False) -> tuple[list[bytes], np.n
     return words, at, ends
 
 
+def give_back() -> None:
+    """At a task's end: freed memory goes back to the system, as idle Python workers stay beside later stages."""
+    pa.default_memory_pool().release_unused()
+    try:
+        ctypes.CDLL("libc.so.6").malloc_trim(0)
+    except (OSError, AttributeError):  # another C library
+        pass
+
+
 def restored(kind: type, state: dict):
     """An object of plain arrays from its ``vars``, which is what is broadcast: broadcasts pickle classes by
     name, and executors have no copy of this package."""
@@ -168,6 +178,7 @@ def map_arrow(df: DataFrame, fn: Callable[[pa.RecordBatch], pa.RecordBatch | Ite
                 yield out
             else:
                 yield from out
+        give_back()
 
     return df.mapInArrow(run, schema)
 

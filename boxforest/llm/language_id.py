@@ -21,7 +21,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import fold, id_and_text, restored, sample_rows
+from .common import fold, give_back, id_and_text, restored, sample_rows
 
 LANDMARKS, SAMPLE, RIDGE = 96, 4_000, 1e-3
 LEAST_SCORE = 0.3  # of a text to be kept; with four languages 0.25 is a guess
@@ -133,6 +133,7 @@ def with_language(docs: DataFrame, least_score: float = LEAST_SCORE, id_col: str
                 part = batch.slice(at, 512)
                 names, score = kernel.predict(part.column(text_col).to_pylist())
                 yield part.filter(pa.array([n != "und" and s >= least_score for n, s in zip(names, score, strict=True)], pa.bool_()))
+        give_back()
 
     return docs.mapInArrow(run, docs.schema)
 

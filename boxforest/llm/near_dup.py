@@ -29,7 +29,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import WordHash, Workspace, id_and_text, map_arrow, mix64, words_of
+from .common import WordHash, Workspace, give_back, id_and_text, map_arrow, mix64, words_of
 
 SLOTS, ROWS = 127, 4
 BANDS = SLOTS // ROWS
@@ -123,6 +123,8 @@ def sketch(docs: DataFrame, width: int) -> DataFrame:
                 digest = [xxhash.xxh3_128_digest(x.tobytes()) if len(x) else None for x in sets]
                 flat = pa.ListArray.from_arrays(pa.array(np.arange(len(sets) + 1, dtype=np.int32) * keys.shape[1]), pa.array(keys.ravel()))
                 yield pa.RecordBatch.from_arrays([part.column("doc_id"), pa.array(sizes), pa.array(digest, pa.binary()), flat, *(pa.array(x) for x in sketch_of(keys).T)], ["doc_id", "n_shingles", "digest", "bands", "s0", "s1", "s2", "s3"])
+        del hasher
+        give_back()
 
     return docs.mapInArrow(run, "doc_id long, n_shingles long, digest binary, bands array<long>, s0 long, s1 long, s2 long, s3 long")
 

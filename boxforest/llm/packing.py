@@ -23,7 +23,7 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import Workspace, blocks, id_and_text
+from .common import Workspace, blocks, give_back, id_and_text
 from .tokens import END_ID, WordIds
 
 CAPACITY, CLASSES, WHOLE, NEAR = 4096, 64, 16, 0.99
@@ -140,6 +140,8 @@ def pack(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", tokeni
                     begin = end
                 yield _batch(out)
         yield _batch([(*p[:5], -1, 0, k) for k, left in bins.rest() for p in left])
+        del words
+        give_back()
 
     done = work.write(id_and_text(docs, id_col, text_col).mapInArrow(first, SCHEMA), "first")
     left = done.where("sequence_id < 0")

@@ -25,7 +25,7 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import Workspace, blocks, id_and_text
+from .common import Workspace, blocks, give_back, id_and_text
 from .tokens import END_ID, AtomicFile, WordIds, open_fs
 
 BLOCK, PROBES, BITS = 1 << 16, 7, 10
@@ -181,6 +181,8 @@ def write_shards(docs: DataFrame, work: Workspace, folder_uri: str, id_col: str
                 places = (np.concatenate(([0], ends)) * width).astype(np.int64)
                 data = pa.LargeBinaryArray.from_buffers(pa.large_binary(), len(ends), [None, pa.py_buffer(places), pa.py_buffer(ids.astype(f"<u{width}"))])
                 yield pa.RecordBatch.from_arrays([batch.column("doc_id")[at], data.cast(pa.binary())], ["doc_id", "ids"])
+        del words
+        give_back()
 
     # ids are a fraction of the text's size, so they are what is moved and sorted
     base = work.write(id_and_text(docs, id_col, text_col).mapInArrow(encode, "doc_id long, ids binary"), "ids", "zstd")

@@ -26,7 +26,7 @@ from .common import split_words
 
 END_ID = 2
 PUNCTUATION = "!\"#$%&'()*+,-./:;<=>?@[\\]^_`{|}~"
-GENERATION = 250_000  # words; about 200 bytes each
+GENERATION = 120_000  # words; about 200 bytes each
 
 
 def default_path() -> str:

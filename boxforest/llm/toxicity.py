@@ -20,7 +20,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import fold, id_and_text, restored, sample_rows
+from .common import fold, give_back, id_and_text, restored, sample_rows
 
 BUCKETS, DIM, FILTERS, WIDTHS = 1 << 17, 8, 8, (1, 2, 3)
 SAMPLE, EPOCHS, GROUP = 8_000, 6, 32
@@ -278,6 +278,8 @@ def without_toxic(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", te
                 s = net.scores([bucket(t.as_py()) for t in part.column(text_col).cast(pa.string())])
                 langs = part.column(lang_col).to_pylist() if lang_col in part.schema.names else [None] * len(s)
                 yield part.filter(pa.array([x < limits.get(k, 0.5) for x, k in zip(s, langs, strict=True)], pa.bool_()))
+        del bucket
+        give_back()
 
     return docs.mapInArrow(run, docs.schema)
 
