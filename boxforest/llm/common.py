@@ -8,6 +8,7 @@ encoded text; ``bytes.lower()`` likewise maps A-Z and nothing else.
 from __future__ import annotations
 
 import ctypes
+import re
 import uuid
 import zlib
 from collections.abc import Callable, Iterator
@@ -26,9 +27,12 @@ _GOLD = np.uint64(0x9E3779B97F4A7C15)
 
 
 def shared_root(spark: SparkSession) -> str:
-    """The folder that driver and executors share: ``spark.checkpoint.dir``; one of our own if unset."""
+    """The folder that driver and executors share: ``spark.checkpoint.dir``. If unset, one of our own on a local
+    master, where all tasks run in the driver's process; on a cluster that is an error."""
     root = spark.sparkContext.getConf().get("spark.checkpoint.dir") or spark.conf.get("spark.checkpoint.dir", None)
     if not root:
+        if not re.fullmatch(r"local(\[[^\]]*\])?", spark.sparkContext.master):
+            raise ValueError("spark.checkpoint.dir must name a folder that driver and executors share")
         root = "file:///tmp/checkpoints"
         if spark.sparkContext.getCheckpointDir() is None:
             spark.sparkContext.setCheckpointDir(root)
@@ -52,9 +56,9 @@ class Workspace:
         return self.spark.read.schema(df.schema).parquet(f"{self.path}/{table}")
 
     @classmethod
-    def drop_all(cls) -> None:
-        """Delete every folder made so far; frames that read them end with this."""
-        while cls.made:
+    def drop_since(cls, mark: int = 0) -> None:
+        """Delete the folders made after the first ``mark`` ones; frames that read them end with this."""
+        while len(cls.made) > mark:
             spark, path = cls.made.pop()
             p = spark._jvm.org.apache.hadoop.fs.Path(path)
             p.getFileSystem(spark._jsc.hadoopConfiguration()).delete(p, True)

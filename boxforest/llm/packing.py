@@ -8,13 +8,15 @@ Documents may be cut. First whole bins are cut off; then, as long as the rest is
 within 1 % of a class's upper end, a piece of exactly C/k tokens for the largest such class: k of these
 fill a bin without padding. What is left of a document is small, so it wastes little in its own class.
 
-What a worker can't complete (fewer than k pieces per class) is brought together by class and filled
-again; the fewer than k pieces per class that still remain, a fixed number, are packed next-fit,
-longest first.
+What a worker can't complete (fewer than k pieces per class) is brought together by class and group of
+workers and filled again, then by class alone: with the root of the number of workers as the number of
+groups, no task reads a class of all workers. The fewer than k pieces per class that still remain, a fixed
+number, are packed next-fit, longest first.
 """
 
 from __future__ import annotations
 
+import math
 import zlib
 
 import numpy as np
@@ -139,12 +141,16 @@ def pack(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", tokeni
                             n += 1
                     begin = end
                 yield _batch(out)
-        yield _batch([(*p[:5], -1, 0, k) for k, left in bins.rest() for p in left])
+        worker = TaskContext.get().partitionId()  # stands in the offset of what is left
+        yield _batch([(*p[:5], -1, worker, k) for k, left in bins.rest() for p in left])
         del words
         give_back()
 
     done = work.write(id_and_text(docs, id_col, text_col).mapInArrow(first, SCHEMA), "first")
     left = done.where("sequence_id < 0")
-    again = work.write(left.repartition(F.col("class")).mapInArrow(_refill(1 << 60, False), SCHEMA), "again")
-    last = again.where("sequence_id < 0").coalesce(1).mapInArrow(_refill(1 << 61, True), SCHEMA)
-    return done.where("sequence_id >= 0").unionByName(again.where("sequence_id >= 0")).unionByName(last).drop("class")
+    groups = math.isqrt(1 + (left.agg(F.max("offset")).first()[0] or 0))
+    some = work.write(left.repartition(F.col("class"), F.col("offset") % groups).mapInArrow(_refill(1 << 60, False), SCHEMA), "groups")
+    again = work.write(some.where("sequence_id < 0").repartition(F.col("class")).mapInArrow(_refill(2 << 60, False), SCHEMA), "again")
+    last = again.where("sequence_id < 0").coalesce(1).mapInArrow(_refill(3 << 60, True), SCHEMA)
+    full = done.unionByName(some).unionByName(again).where("sequence_id >= 0")
+    return full.unionByName(last).drop("class")

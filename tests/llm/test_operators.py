@@ -423,6 +423,18 @@ def test_sstable_wide_ids(spark, tmp_path):
     assert sorted(rows) == [(1, 70_000), (2, 70_000)]
 
 
+def test_packing_brings_many_workers_together(spark):
+    docs = common.documents(spark, "/root/testdata/sf0.01")
+    got = packing.pack(docs.repartition(40, "doc_id")).toPandas().sort_values(["sequence_id", "offset"])
+    size = got.groupby("sequence_id").length.sum()
+    assert (got.offset == got.groupby("sequence_id").length.cumsum() - got.length).all() and size.max() <= 4096
+    whole = got.sort_values(["doc_id", "start"])
+    assert (whole.start == whole.groupby("doc_id").length.cumsum() - whole.length).all()
+    assert (whole.groupby("doc_id").length.sum() == whole.groupby("doc_id").doc_tokens.first()).all() and whole.doc_id.nunique() == docs.count()
+    assert set(size.index.to_numpy() >> 60) == {0, 1, 2, 3}  # workers, groups of workers, classes, the rest
+    assert (4096 - size)[size & (size - 1) != 0].sum() < 0.1 * size.sum()
+
+
 def test_packing_pads_little(spark):
     docs = common.documents(spark, "/root/testdata/sf0.01")
     got = packing.pack(docs).groupBy("sequence_id").sum("length").toPandas()["sum(length)"]
