@@ -425,7 +425,15 @@ def test_sstable_wide_ids(spark, tmp_path):
 
 def test_packing_brings_many_workers_together(spark):
     docs = common.documents(spark, "/root/testdata/sf0.01")
-    got = packing.pack(docs.repartition(40, "doc_id")).toPandas().sort_values(["sequence_id", "offset"])
+    apart = {"spark.sql.adaptive.coalescePartitions.enabled": "false", "spark.sql.shuffle.partitions": "64"}
+    before = {k: spark.conf.get(k) for k in apart}
+    try:
+        for k, v in apart.items():
+            spark.conf.set(k, v)
+        got = packing.pack(docs.repartition(40, "doc_id")).toPandas().sort_values(["sequence_id", "offset"])
+    finally:
+        for k, v in before.items():
+            spark.conf.set(k, v)
     size = got.groupby("sequence_id").length.sum()
     assert (got.offset == got.groupby("sequence_id").length.cumsum() - got.length).all() and size.max() <= 4096
     whole = got.sort_values(["doc_id", "start"])
