@@ -295,3 +295,48 @@ def test_density_of_hot_regions():
         assert len(found) <= f
         for b in found:
             assert (b.n / len(x)) / np.prod(side * s ** -0.5 / side) >= s / f - 1e-9
+
+
+@pytest.mark.parametrize("d", [1, 2, 3])
+def test_counts_by_ranks_match_the_nested_loop(spark, monkeypatch, d):
+    """Ties, points on the sides of boxes, empty and inverted boxes, several chunks in a task."""
+    monkeypatch.setattr(workload, "CHUNK", 150)
+    rng = np.random.default_rng(d)
+    x = np.round(rng.random((700, d)), 1 if d == 1 else 2)
+    lo = np.round(rng.random((300, d)), 2) - 0.1
+    hi = lo + np.round(rng.random((300, d)) * 0.6 - 0.05, 2)
+    p = spark.createDataFrame(x.tolist(), [f"x{k}" for k in range(d)]).repartition(2)
+    q = spark.createDataFrame([(i, *(float(v) for k in range(d) for v in (lo[i, k], hi[i, k]))) for i in range(300)], ", ".join(["qid long", *(f"lo{k} double, hi{k} double" for k in range(d))]))
+    want = {r.qid: r.actual for r in workload.truth_nested(p, q, d).collect()}
+    assert {r.qid: r.actual for r in workload.truth_ranked(p, q, d).collect()} == want and any(want.values())
+    assert set(r.actual for r in workload.truth_ranked(p.limit(0), q, d).collect()) == {0}
+
+
+def test_average_errors_match_the_joins(spark):
+    """Points on lines give boxes without volume; both ways to estimate and to average agree."""
+    rows = [(float(i % 7), float(i * 37 % 100)) for i in range(500)] + [(i / 90, i / 50) for i in range(300)]
+    p = spark.createDataFrame(rows, "x0 double, x1 double")
+    s = H.Summary.of(p, 2)
+    made = H.built(spark, s, experiments.jobs((5, 60)))
+    assert {k: [(tuple(b.lo), tuple(b.hi), b.n, b.parent) for b in v] for k, v in made.items()} == {k: [(tuple(b.lo), tuple(b.hi), b.n, b.parent) for b in v] for k, v in experiments.build(s, (5, 60)).items()}
+    q = workload.queries(spark, s.grid, 0.05, 200)
+    slow = workload.errors(workload.truth_nested(p, q, 2), estimate.flattened(H.boxes_frame(spark, made, 2), q, 2))
+    want = {r.hist_id: r.e_rel for r in workload.average_relative_error(slow).collect()}
+    got = {r.hist_id: (r.e_rel, r.n_queries) for r in workload.average_errors(workload.truth_ranked(p, q, 2), q, {k: H.rows_of(k, v, 2) for k, v in made.items()}, 2).collect()}
+    assert got.keys() == want.keys() and all(np.isclose(e, want[k]) and n == 200 for k, (e, n) in got.items())
+    assert any(b.n and (b.hi == b.lo).any() for v in made.values() for b in v)
+
+
+@pytest.mark.parametrize("name", ["gap_queries", "uniform_control", "baseline_variants", "bucket_sweep", "grid_resolution", "leaderboard", "policy_ablation", "size_sweep"])
+def test_large_workloads_list_no_pairs(spark, sf, monkeypatch, name):
+    """Neither the border cells of all queries nor all pairs of queries and boxes become rows, and no table goes
+    to the driver as Python objects."""
+    from pyspark.sql.classic.dataframe import DataFrame
+
+    def no(*a, **k):
+        raise AssertionError("rows for every pair")
+
+    for where, what in ((workload, "truth"), (estimate, "flattened"), (DataFrame, "toPandas")):
+        monkeypatch.setattr(where, what, no)
+    kw = {"sets": ("P5",) if name != "grid_resolution" else ("P7",), "n_queries": 600}
+    assert getattr(experiments, name)(spark, sf, **kw).count() > 0
