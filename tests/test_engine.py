@@ -340,3 +340,49 @@ def test_large_workloads_list_no_pairs(spark, sf, monkeypatch, name):
         monkeypatch.setattr(where, what, no)
     kw = {"sets": ("P5",) if name != "grid_resolution" else ("P7",), "n_queries": 600}
     assert getattr(experiments, name)(spark, sf, **kw).count() > 0
+
+
+def test_projected_counts_are_running_counts(spark):
+    """Ties, groups and a single place; no frame that is summed anew for every anchor."""
+    from boxforest.operators import detect
+
+    x = np.round(np.random.default_rng(5).random(400) * 9, 1)
+    p = spark.createDataFrame([(float(v), i % 3) for i, v in enumerate(x)], "x0 double, g int")
+    for width in (0.0, 0.5, 3.0, 20.0):
+        got = detect.projected_frequency(p, 0, width)
+        assert "RangeFrame" not in got._jdf.queryExecution().toString()
+        assert {r.anchor: r.n for r in got.collect()} == {a: int(((x >= a) & (x <= a + width)).sum()) for a in set(x.tolist())}
+    of = np.arange(400) % 3
+    assert {(r.g, r.anchor): r.n for r in detect.projected_frequency(p, 0, 0.5, "g").collect()} == {(int(k), a): int(((x >= a) & (x <= a + 0.5) & (of == k)).sum()) for k in range(3) for a in set(x[of == k].tolist())}
+    same = spark.createDataFrame([(2.0,)] * 5, "x0 double")
+    assert [tuple(r) for r in detect.projected_frequency(same, 0, 0.0).collect()] == [(2.0, 5)]
+
+
+def test_two_ways_to_a_tree_are_bounded(spark, sf, monkeypatch):
+    """Neither way holds all points: both grow on cells."""
+    from boxforest import queries
+
+    seen = []
+    grow_trees, of = queries.detect.grow_trees, H.Summary.of
+    monkeypatch.setattr(queries.detect, "grow_trees", lambda *a, **k: seen.append(k.get("local")) or grow_trees(*a, **k))
+    monkeypatch.setattr(H.Summary, "of", lambda *a, **k: seen.append(not k.get("exact_limit")) or of(*a, **k))
+    assert queries.Q["tree_two_ways"](spark, sf).first().violations == 0
+    assert len(seen) == 2 and all(seen)
+
+
+def test_table_function_on_large_partitions(spark):
+    """A partition of 30,000 points: regions are disjoint, hold what they say, and have their share."""
+    from boxforest.plans import sqlapi
+
+    rng = np.random.default_rng(1)
+    x = np.concatenate((rng.random((20_000, 2)), 0.4 + 0.1 * rng.random((10_000, 2))))
+    items = sqlapi._items(x)
+    assert items.whole and items.total == len(x)
+    sqlapi.register(spark)
+    spark.createDataFrame(x.tolist(), "x0 double, x1 double").createOrReplaceTempView("bf_large")
+    got = spark.sql("SELECT * FROM hot_regions(TABLE(SELECT * FROM bf_large) WITH SINGLE PARTITION, 8, 8)").collect()
+    assert got
+    for r in got:
+        assert ((x >= (r.lo0, r.lo1)) & (x <= (r.hi0, r.hi1))).all(axis=1).sum() == r.freq and r.freq * 8 >= len(x)
+    for a, b in itertools.combinations(got, 2):
+        assert a.lo0 > b.hi0 or b.lo0 > a.hi0 or a.lo1 > b.hi1 or b.lo1 > a.hi1
