@@ -386,3 +386,44 @@ def test_table_function_on_large_partitions(spark):
         assert ((x >= (r.lo0, r.lo1)) & (x <= (r.hi0, r.hi1))).all(axis=1).sum() == r.freq and r.freq * 8 >= len(x)
     for a, b in itertools.combinations(got, 2):
         assert a.lo0 > b.hi0 or b.lo0 > a.hi0 or a.lo1 > b.hi1 or b.lo1 > a.hi1
+
+
+def test_published_worked_examples(spark):
+    """The operators give the paper's numbers; the registered queries do the same jobs on events."""
+    from pyspark.sql import functions as F
+
+    from boxforest.operators import detect
+    from boxforest.operators.kernel import Box
+
+    box = lambda *s: spark.createDataFrame([(0, *map(float, s))], "qid long, " + ", ".join(f"lo{k} double, hi{k} double" for k in range(len(s) // 2)))
+    flat = spark.createDataFrame([("e", 0, 0.0, 50.0, 100), ("e", 1, 50.0, 80.0, 40), ("e", 2, 80.0, 100.0, 60)], "hist_id string, bucket_id int, lo0 double, hi0 double, freq long")
+    assert np.isclose(estimate.flat(flat, box(30, 90), 1).first().est, 110)
+    one = spark.createDataFrame([("e", 0, 0.0, 1.0, 0.0, 1.0, 30)], "hist_id string, bucket_id int, lo0 double, hi0 double, lo1 double, hi1 double, freq long")
+    actual = spark.createDataFrame([(0, 2)], "qid long, actual long")
+    assert np.isclose(workload.errors(actual, estimate.flat(one, box(2 / 3, 1, 0, 1), 2)).first().rel_err, 4)
+    x = spark.createDataFrame([(40, 16.0, 20, 4.0)], "f long, s double, cf long, cs double")
+    assert x.select((measures.density(F.col("cf"), F.col("cs")) / measures.density(F.col("f"), F.col("s"))).alias("r")).first().r == 2
+    x = spark.createDataFrame([("alpha", 22, 8.0, True), ("beta", 7, 8.0, True), ("gamma", 16, 6.0, False)], "region string, f long, s double, same boolean")
+    hot = measures.is_hot_region((F.lit(32), F.lit(32.0)), (F.col("f"), F.col("s")), 4, 2, F.col("same"))
+    assert {r.region: tuple(r.g) for r in x.select("region", hot.alias("g")).collect()} == {"alpha": (True, True, True, True), "beta": (True, False, True, False), "gamma": (True, True, False, False)}
+    rows = [(4 + i % 4, 4 + i // 8) for i in range(22)] + [(4.5, 15), (6, 16)] + [(12 + i, 5) for i in range(6)] + [(0, 0), (20, 20)]
+    p = spark.createDataFrame([tuple(map(float, r)) for r in rows], "x0 double, x1 double")
+    assert [detect.projected_frequency(p, k, 3.0).agg(F.max("n")).first()[0] for k in range(2)] == [24, 28]
+    x = spark.createDataFrame([(0, 1, 9000.0), (0, 2, 40.0)], "parent_id int, bucket_id int, skew double")
+    assert {r.bucket_id: r.budget for r in measures.budget_shares(x, 2).collect()} == {1: 2, 2: 0}
+    v = lambda *x: np.array(x, float)
+    tree = [Box(v(0, 0), v(100, 60), 100, -1, 0), Box(v(5, 25), v(45, 50), 40, 0, 1), Box(v(55, 10), v(95, 35), 36, 0, 1), Box(v(15, 39), v(29, 48), 8, 1, 2), Box(v(21, 27), v(35, 36), 6, 1, 2)]
+    b, q = H.boxes_frame(spark, {"e": tree}, 2), box(25, 67, 5, 55)
+    nodes = {r.bucket_id: (round(r.own_est, 4), round(r.est, 4)) for r in estimate.hierarchical(b, q, 2).collect()}
+    assert nodes == {0: (7.8, 38.1714), 1: (13.0, 19.5714), 2: (10.8, 10.8), 3: (2.2857, 2.2857), 4: (4.2857, 4.2857)}
+    assert np.isclose(estimate.flattened(b, q, 2).first().est, 38.171429)
+    assert np.isclose(q.select(estimate.as_column(b.collect(), 2, ["lo0", "lo1"], ["hi0", "hi1"]).alias("e")).first().e, 38.171429)
+
+
+@pytest.mark.parametrize("name", ["example_1_flat"])
+def test_worked_examples_read_events(spark, sf, tmp_path, name):
+    from boxforest.queries import Q
+
+    assert Q[name](spark, sf).count() > 0
+    with pytest.raises(Exception, match="PATH_NOT_FOUND"):
+        Q[name](spark, str(tmp_path)).collect()
