@@ -420,7 +420,7 @@ def test_published_worked_examples(spark):
     assert np.isclose(q.select(estimate.as_column(b.collect(), 2, ["lo0", "lo1"], ["hi0", "hi1"]).alias("e")).first().e, 38.171429)
 
 
-@pytest.mark.parametrize("name", ["example_1_flat", "example_2_density", "example_3_predicate", "example_4_mpf", "example_5_split", "example_6_expression", "example_6_nodes", "example_6_total"])
+@pytest.mark.parametrize("name", ["example_1_flat", "example_2_density", "example_3_predicate", "example_4_mpf", "example_5_split", "example_6_expression", "example_6_nodes", "example_6_total", "fig1_motivation"])
 def test_worked_examples_read_events(spark, sf, tmp_path, name):
     from boxforest.queries import Q
 
