@@ -427,3 +427,20 @@ def test_worked_examples_read_events(spark, sf, tmp_path, name):
     assert Q[name](spark, sf).count() > 0
     with pytest.raises(Exception, match="PATH_NOT_FOUND"):
         Q[name](spark, str(tmp_path)).collect()
+
+
+def test_detection_tests_windows_of_a_strip_at_once():
+    import cProfile
+    import pstats
+
+    rng = np.random.default_rng(5)
+    c = np.stack(np.unravel_index(np.sort(rng.choice(30**3, 9_000, replace=False)), (30,) * 3), axis=1)
+    items = Items.cells(c, c + 0.1, c + 0.9, rng.integers(1, 100, len(c)), 30)
+    log, run = Counter(), cProfile.Profile()
+    found = run.runcall(sweep, items, 300.0, 900.0, counters=log)
+    assert len(found) > 20 and log["boxes_tested"] > 30 * log["windows_tested"]
+    for i, a in enumerate(found):  # disjoint, counts of their members, dense enough
+        assert a.n == items.n[a.at].sum() and a.n * 900 >= items.total
+        assert (a.lo == items.lo[a.at].min(axis=0)).all() and (a.hi == items.hi[a.at].max(axis=0)).all()
+        assert not any((a.lo <= b.hi).all() and (b.lo <= a.hi).all() for b in found[:i])
+    assert pstats.Stats(run).total_calls < 40 * log["windows_tested"]
