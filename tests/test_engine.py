@@ -444,3 +444,22 @@ def test_detection_tests_windows_of_a_strip_at_once():
         assert (a.lo == items.lo[a.at].min(axis=0)).all() and (a.hi == items.hi[a.at].max(axis=0)).all()
         assert not any((a.lo <= b.hi).all() and (b.lo <= a.hi).all() for b in found[:i])
     assert pstats.Stats(run).total_calls < 40 * log["windows_tested"]
+
+
+@pytest.mark.parametrize("d", [2, 3])
+def test_tasks_make_the_queries_of_a_workload(spark, monkeypatch, d):
+    """To the last bit those of the frame, which is neither collected nor broadcast then."""
+    lo = np.array([-3.7, 1 / 3, 1e6])[:d]
+    domain = Grid(lo, lo + np.array([1e3 / 7, 0.0, 12345.678])[:d], 8)
+    qid, low, high = workload.boxes(domain, (0.05, 0.2), 700)
+    for i, size in enumerate((0.05, 0.2)):
+        t = workload.queries(spark, domain, size, 700).orderBy("qid").toPandas()
+        at = slice(i * 700, (i + 1) * 700)
+        assert (qid[at] == t.qid + i * 700).all()
+        for k in range(d):
+            assert (low[at, k] == t[f"lo{k}"]).all() and (high[at, k] == t[f"hi{k}"]).all()
+    ps = point_set(spark, "/root/testdata/sf0.001", "P3" if d == 2 else "P8")
+    sent = []
+    monkeypatch.setattr(type(spark.sparkContext), "broadcast", lambda self, x, f=type(spark.sparkContext).broadcast: sent.append(x) or f(self, x))
+    got = experiments.sweep_set(spark, ps, (20,), (0.05, 0.1), 600, ("equal_width",)).collect()
+    assert len(got) == 2 and not any(isinstance(y, np.ndarray) and len(y) >= 600 for x in sent if isinstance(x, tuple) for y in x[:1])
