@@ -327,6 +327,32 @@ def test_average_errors_match_the_joins(spark):
     assert any(b.n and (b.hi == b.lo).any() for v in made.values() for b in v)
 
 
+@pytest.mark.parametrize("d", [2, 3])
+def test_kept_summaries_build_what_summaries_in_memory_do(spark, d, monkeypatch):
+    """Crowded cells inside crowded cells, more jobs than tasks; of the cells only crowded ones reach the driver."""
+    rows = [tuple(float(i * p % 101) for p in (37, 53, 71)[:d]) for i in range(900)] + [tuple(1e-5 * (i * p % 13) for p in (3, 5, 7)[:d]) for i in range(400)] + [(0.5,) * d] * 50 + [(1e6,) * d]
+    p = spark.createDataFrame(rows, ", ".join(f"x{k} double" for k in range(d)))
+    plain = lambda made: {k: [(tuple(b.lo), tuple(b.hi), b.n, b.parent, b.skew) for b in v] for k, v in made.items()}
+    s = H.Summary.of(p, d)
+    assert s.items.inner
+    want = plain(experiments.build(s, (5, 60)))
+    fetched, to_arrow = [], type(p).toArrow
+    monkeypatch.setattr(type(p), "toArrow", lambda df: fetched.append(t := to_arrow(df)) or t)
+    k = H.KeptSummary.of(p, d)
+    assert (k.grid.lo == s.grid.lo).all() and k.grid.g == s.grid.g
+    assert plain(H.built(spark, k, experiments.jobs((5, 60)))) == want
+    assert fetched and sum(map(len, fetched)) < len(s.leaves.n) and all(x > 1 for t in fetched for x in t["cnt"].to_pylist())
+    none = H.built(spark, H.KeptSummary.of(p.limit(0), d), experiments.jobs((5,)))
+    assert none == {n: job(H.Summary.of(p.limit(0), d)) for n, job in experiments.jobs((5,)).items()}
+
+
+def test_experiments_keep_the_cells_on_the_executors(spark, sf, monkeypatch):
+    monkeypatch.setattr(H.Summary, "of", None)
+    for f in (experiments.grid_resolution, experiments.uniform_control, experiments.policy_ablation, experiments.baseline_variants):
+        sets = {"sets": ("P8",)} if f is experiments.grid_resolution else {"sets": ("P3",)}
+        assert f(spark, sf, n_queries=50, **sets).count()
+
+
 @pytest.mark.parametrize("name", ["gap_queries", "uniform_control", "baseline_variants", "bucket_sweep", "grid_resolution", "leaderboard", "policy_ablation", "size_sweep"])
 def test_large_workloads_list_no_pairs(spark, sf, monkeypatch, name):
     """Neither the border cells of all queries nor all pairs of queries and boxes become rows, and no table goes
