@@ -39,6 +39,8 @@ BLOCK = 1024  # members of a large bucket that meet at once
 #: Of the 248 bits of two sketches 25 are expected to differ at similarity 0.8, with a deviation of 5.7; more
 #: than this differ with probability 1e-7, as rare as a pair without a common band. Holds for buckets of any size.
 MOST_UNEQUAL = 56
+#: Ids that are sent to all executors, so that texts stay where they are; more of them meet the texts in a shuffle.
+MOST_SENT = 4_000_000
 _FAR = np.int64(1 << 62)
 
 
@@ -248,6 +250,11 @@ def components(links: DataFrame, work: Workspace, name: str) -> DataFrame:
             return label
 
 
+def _to_texts(ids: DataFrame) -> DataFrame:
+    """``ids``, to be joined with texts: as a broadcast if there are at most ``MOST_SENT``."""
+    return F.broadcast(ids) if ids.limit(MOST_SENT + 1).count() <= MOST_SENT else ids
+
+
 def near_duplicates(docs: DataFrame, width: int = 5, percent: int = 80, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """One row per input row: doc_id, n_shingles, component_id (smallest id reachable), kept.
 
@@ -270,7 +277,8 @@ def near_duplicates(docs: DataFrame, width: int = 5, percent: int = 80, id_col:
     bucket = work.write(key.join(shared, ["band", "key"]).select("band", "key", "doc_id", "n", "hub"), "buckets")
     near = lambda x, y: (100 * F.least(x, y) >= percent * F.greatest(x, y))  # noqa: E731  no other pair can reach it
     pairs = work.write(bucket.where((F.col("doc_id") != F.col("hub.doc_id")) & near(F.col("n"), F.col("hub.n"))).select(F.col("doc_id").alias("a"), F.col("hub.doc_id").alias("b")).distinct(), "pairs")
-    sets = work.write(full_sets(base.join(bucket.select("doc_id").distinct(), "doc_id", "left_semi"), width), "sets")
+    in_buckets = work.write(bucket.select("doc_id").distinct(), "in-buckets")
+    sets = work.write(full_sets(base.join(_to_texts(in_buckets), "doc_id", "left_semi"), width), "sets")
     to_hub = work.write(compared(pairs, sets, percent), "to-hub")
     links = to_hub.where("linked").select("a", "b").distinct()
     groups = components(links, work, "groups")
@@ -314,7 +322,8 @@ def deduplicated(docs: DataFrame, width: int = 5, percent: int = 80, id_col: str
     """
     work = Workspace(docs.sparkSession, "dedup")
     marks = work.write(near_duplicates(docs, width, percent, id_col, text_col).select(F.col("doc_id").alias("__id"), "kept"), "marks")
-    stay = docs.join(marks.where("kept").select("__id").distinct(), F.col(id_col).cast("long").eqNullSafe(F.col("__id")), "left_semi")
+    gone = work.write(marks.where("not kept").select("__id").distinct(), "gone")  # rows that share an id go or stay together
+    stay = docs.join(_to_texts(gone), F.col(id_col).cast("long") == F.col("__id"), "left_anti")
     again = marks.where("__id is not null").groupBy("__id").count().where("count > 1").select("__id")
     if again.isEmpty():
         return stay
