@@ -229,7 +229,7 @@ def mark(docs: DataFrame, labels: DataFrame | None = None, id_col: str = "doc_id
     labels, or with none, every line is content. Other columns are not read.
     """
     named = docs.withColumnsRenamed({id_col: "doc_id", text_col: "text"}) if (id_col, text_col) != ("doc_id", "text") else docs
-    rows = [] if labels is None else labelled_sample(named, labels, "quality", None, SAMPLE)
+    rows = [] if labels is None else labelled_sample(named, labels, "quality", SAMPLE)
     field = fit([r.text for r in rows], [r.label for r in rows])
     shared = docs.sparkSession.sparkContext.broadcast(vars(field))
     hasher = WordHash()
