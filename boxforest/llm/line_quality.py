@@ -3,16 +3,20 @@
 Every ``\\n``-separated line that holds a word gets a feature vector; Viterbi decoding marks it content
 or boilerplate, and the share of word characters in content lines decides whether a text is kept.
 
-The field is trained here by gradient ascent on the exact log-likelihood (forward-backward), on a bounded
-sample of labelled documents with distinct texts. Labels are of documents, lines get theirs in two rounds.
-First, in a document of quality 1 the lines that repeat (in ``REPEATED`` documents of the sample, or after
+The field is trained here by gradient ascent on the exact log-likelihood (forward-backward), on all labelled
+documents with distinct texts. Labels are of documents, lines get theirs in two rounds.
+First, in a document of quality 1 the lines that repeat (in ``REPEATED`` documents, or one of ``SHARE``, or after
 their first place in the document) are boilerplate and the others content, unless none is left
 (a copy of another document repeats whole); a document of quality 0 is all boilerplate. Then the field so trained decodes the documents of quality 0: the lines that it takes for
 content count as such in the second round, unless that leaves under half of the document's characters as
 boilerplate. So both labels, and changes between them, occur inside documents. That a line is one of those
-that repeat in the sample is also a feature (a table no larger than the sample).
+that repeat is also a feature (a table of at most ``SHARE`` times the lines of a document).
 
-The share that a text needs is then set so low that no more than ``LOST`` of the sample's documents of
+Up to ``LOCAL`` documents are fitted in the driver. Of more, tasks count the lines and go over all of them, ``CHUNK`` at a
+time: both rounds on the first chunk, then a few small steps of both on each that follows; the tasks' weights are
+averaged by documents.
+
+The share that a text needs is then set so low that no more than ``LOST`` of all labelled documents of
 quality 1 fall below it, and never above one half. Without labels of both kinds everything is content.
 
 Beside the field stand fixed rules on whole texts: repeated lines, symbols, and words inside repeated
@@ -27,11 +31,13 @@ from collections import Counter
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
+from pyspark.sql import functions as F
 
-from .common import WHITE, WordHash, id_and_text, map_arrow, mix64, restored
-from .toxicity import labelled_sample
+from .common import WHITE, WORD_RE, WordHash, Workspace, give_back, id_and_text, map_arrow, mix64, restored
+from .toxicity import MOST_SENT, labelled_ids
 
-SAMPLE, STEPS, RATE, LOST, REPEATED = 3_000, 80, 0.3, 0.005, 3
+LOCAL, STEPS, RATE, LOST, REPEATED, SHARE = 8_000, 80, 0.3, 0.005, 3, 1_000
+CHUNK, LATER = 2_000, 8  # later chunks get so many times fewer steps, of a tenth of the size
 SYMBOLS = b"#*$%&|<>"
 WINDOW = 5
 N_FEATURES = 13
@@ -172,7 +178,7 @@ class Field:
         moves = np.bincount(2 * label[:-1][inside[1:]] + label[1:][inside[1:]], minlength=4).reshape(2, 2)
         return x.T @ (one - g) / len(x), (moves - pair) / len(x)
 
-    def learn(self, feats: list[np.ndarray], marks: list[np.ndarray], steps: int = STEPS) -> None:
+    def learn(self, feats: list[np.ndarray], marks: list[np.ndarray], steps: int = STEPS, rate: float = RATE) -> None:
         """Gradient ascent with steps scaled by running moments of the gradient, and a decaying rate."""
         params = self.w, self.t
         mean, square = [np.zeros_like(x) for x in params], [np.zeros_like(x) for x in params]
@@ -181,7 +187,7 @@ class Field:
                 g = g - 1e-5 * x
                 m += 0.1 * (g - m)
                 v += 0.01 * (g * g - v)
-                x += RATE * (1 - 0.9 * n / steps) * m / (1 - 0.9**n) / (np.sqrt(v / (1 - 0.99**n)) + 1e-8)
+                x += rate * (1 - 0.9 * n / steps) * m / (1 - 0.9**n) / (np.sqrt(v / (1 - 0.99**n)) + 1e-8)
 
 
 def _characters(lines: list[bytes]) -> np.ndarray:
@@ -194,32 +200,91 @@ def content_share(labels: np.ndarray, lines: list[bytes]) -> float:
     return float(n[labels == 1].sum() / n.sum()) if len(n) else 1.0
 
 
-def fit(texts: list[str], quality: list[int]) -> Field:
-    field = Field()
-    lines = [lines_of(t) for t in texts]
-    use = [i for i, x in enumerate(lines) if x]
-    lines, y = [lines[i] for i in use], np.array([quality[i] for i in use])
-    if len(set(y.tolist())) < 2:
-        field.least_share = 0.0
-        return field
+def least_count(n: int) -> int:
+    """Documents of ``n`` that a line must be in to count as one that repeats."""
+    return max(REPEATED, -(-n // SHARE))
+
+
+def two_rounds(field: Field, lines: list[list[bytes]], y: np.ndarray, steps: int = STEPS, rate: float = RATE) -> list[np.ndarray]:
+    """Trains on documents of which all have lines; gives their features."""
     keys = [[_digest(x) for x in doc] for doc in lines]
-    found = Counter(k for doc in keys for k in set(doc))
-    field.repeated = frozenset(k for k, n in found.items() if n >= REPEATED)
     feats = [line_features(x, field.repeated) for x in lines]
     marks = []
     for own, q in zip(keys, y, strict=True):
         got = np.array([k not in field.repeated and k not in own[:i] for i, k in enumerate(own)], np.int64) * int(q)
         marks.append(np.ones_like(got) if q and not got.any() else got)
-    field.learn(feats, marks)
+    field.learn(feats, marks, steps, rate)
     for i, got in enumerate(field.viterbi(feats)):
         if y[i] == 0 and content_share(got, lines[i]) <= 0.5:
             marks[i] = got.astype(np.int64)
-    field.learn(feats, marks, 2 * STEPS)
+    field.learn(feats, marks, 2 * steps, rate)
+    return feats
+
+
+def fit(texts: list[str], quality: list[int]) -> Field:
+    field = Field()
+    lines = [lines_of(t) for t in texts]
+    use = [i for i, x in enumerate(lines) if x]
+    lines, y = [lines[i] for i in use], np.array([quality[i] for i in use])
+    if len(set(y.tolist())) < 2:
+        field.least_share = 0.0
+        return field
+    found = Counter(k for doc in lines for k in {_digest(x) for x in doc})
+    field.repeated = frozenset(k for k, n in found.items() if n >= least_count(len(lines)))
+    feats = two_rounds(field, lines, y)
     shares = np.array([content_share(a, b) for a, b in zip(field.viterbi(feats), lines, strict=True)])
     field.least_share = min(0.5, float(np.quantile(shares[y == 1], LOST, method="lower")))
     return field
 
 
+def repeated_lines(rows: DataFrame, n: int) -> frozenset[bytes]:
+    """Digests of the lines that repeat in all of the ``n`` documents ``rows``."""
+
+    def run(batches):
+        for batch in batches:
+            found = Counter(k for t in batch.column("text") for k in {_digest(x) for x in lines_of(t.as_py())})
+            yield pa.RecordBatch.from_arrays([pa.array(list(found), pa.binary()), pa.array(list(found.values()), pa.int64())], ["digest", "n"])
+
+    found = rows.select("text").mapInArrow(run, "digest binary, n long").groupBy("digest").agg(F.sum("n").alias("n"))
+    return frozenset(bytes(r.digest) for r in found.where(F.col("n") >= least_count(n)).select("digest").collect())
+
+
+def fit_in_tasks(rows: DataFrame, n: int) -> Field:
+    """Trained on all rows (text, label); ``least_share`` is left to be set."""
+    field, sc = Field(), rows.sparkSession.sparkContext
+    field.repeated = repeated_lines(rows, n)
+    shared = sc.broadcast(vars(field))
+
+    def run(batches):
+        mine, held, seen = restored(Field, {k: v.copy() if isinstance(v, np.ndarray) else v for k, v in shared.value.items()}), [], 0
+
+        def go_over():
+            y = np.array([q for _, q in held])
+            two_rounds(mine, [x for x, _ in held], y, STEPS // (LATER if seen else 1), RATE / (10 if seen else 1))
+            return len(y)
+
+        for batch in batches:
+            for t, q in zip(batch.column("text"), batch.column("label").to_pylist(), strict=True):
+                if lines := lines_of(t.as_py()):
+                    held.append((lines, q))
+                if len(held) == CHUNK:
+                    seen += go_over()
+                    held.clear()
+        if held:
+            seen += go_over()
+        if seen:
+            yield pa.RecordBatch.from_arrays([pa.array([seen], pa.int64()), pa.array([np.concatenate((mine.w.ravel(), mine.t.ravel())).tolist()], pa.list_(pa.float64()))], ["n", "flat"])
+        held.clear()
+        give_back()
+
+    parts = rows.select("text", "label").coalesce(sc.defaultParallelism).mapInArrow(run, "n long, flat array<double>")
+    place = parts.select("n", F.posexplode("flat").alias("at", "x")).groupBy("at").agg((F.sum(F.col("x") * F.col("n")) / F.sum("n")).alias("x")).orderBy("at").collect()
+    if place:
+        flat = np.array([r.x for r in place])
+        field.w, field.t = flat[:-4].reshape(field.w.shape), flat[-4:].reshape(2, 2)
+    return field
+
+
 def mark(docs: DataFrame, labels: DataFrame | None = None, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """Per input row: doc_id, n_words, word_chars, n_symbols, n_dup_lines, n_repeat_words, base_failed,
     kept, content_share, n_content_lines.
@@ -228,12 +293,22 @@ def mark(docs: DataFrame, labels: DataFrame | None = None, id_col: str = "doc_id
     words and fail the base rules (fewer than ten words). Repeated rows get equal results. Without usable
     labels, or with none, every line is content. Other columns are not read.
     """
-    named = docs.withColumnsRenamed({id_col: "doc_id", text_col: "text"}) if (id_col, text_col) != ("doc_id", "text") else docs
-    rows = [] if labels is None else labelled_sample(named, labels, "quality", SAMPLE)
-    field = fit([r.text for r in rows], [r.label for r in rows])
+    x = id_and_text(docs, id_col, text_col).withColumn("t", F.xxhash64("text"))
+    work = Workspace(docs.sparkSession, "quality")
+    ids, n, worded = None, 0, F.col("text").rlike(WORD_RE)
+    if labels is not None:
+        ids = work.write(labelled_ids(x.where(worded), labels, "quality"), "ids")
+        n, kinds = ids.agg(F.count("*"), F.countDistinct("label")).first()
+        rows = x.where(worded).join(F.broadcast(ids) if n <= MOST_SENT else ids, ["doc_id", "t"])
+    in_tasks = n > LOCAL and kinds == 2
+    if in_tasks:
+        field = fit_in_tasks(rows if n <= MOST_SENT else work.write(rows, "rows"), n)
+    else:
+        some = rows.select("doc_id", "label", "text").distinct().orderBy("doc_id", "label", "text").collect() if n and kinds == 2 else []
+        field = fit([r.text for r in some], [r.label for r in some])
     shared = docs.sparkSession.sparkContext.broadcast(vars(field))
     hasher = WordHash()
-    names = ["doc_id", "n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "base_failed", "kept", "content_share", "n_content_lines"]
+    names = ["doc_id", "t", "n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "base_failed", "content_share", "n_content_lines"]
 
     def run(batch):
         field = restored(Field, shared.value)
@@ -243,9 +318,14 @@ def mark(docs: DataFrame, labels: DataFrame | None = None, id_col: str = "doc_id
             marks = field.viterbi([line_features(r[5], field.repeated) for r in rules])
             share = [content_share(m, r[5]) for m, r in zip(marks, rules, strict=True)]
             failed = [r[0] < 10 or 100 * r[4] > 20 * r[0] for r in rules]
-            kept = [not f and s >= field.least_share for f, s in zip(failed, share, strict=True)]
             cols = [pa.array([r[i] for r in rules], pa.int64()) for i in range(5)]
-            yield pa.RecordBatch.from_arrays([part.column("doc_id"), *cols, pa.array(failed), pa.array(kept), pa.array(share, pa.float64()), pa.array([int(m.sum()) for m in marks], pa.int64())], names)
-
-    schema = "doc_id long, n_words long, word_chars long, n_symbols long, n_dup_lines long, n_repeat_words long, base_failed boolean, kept boolean, content_share double, n_content_lines long"
-    return map_arrow(id_and_text(docs, id_col, text_col), run, schema)
+            yield pa.RecordBatch.from_arrays([part.column("doc_id"), part.column("t"), *cols, pa.array(failed), pa.array(share, pa.float64()), pa.array([int(m.sum()) for m in marks], pa.int64())], names)
+
+    schema = "doc_id long, t long, n_words long, word_chars long, n_symbols long, n_dup_lines long, n_repeat_words long, base_failed boolean, content_share double, n_content_lines long"
+    got, least = map_arrow(x, run, schema), field.least_share
+    if in_tasks:
+        got = work.write(got, "marks")
+        good = got.join(ids.where("label = 1").select("doc_id", "t"), ["doc_id", "t"], "left_semi").select("content_share")
+        least = min(0.5, good.orderBy("content_share").limit(int(LOST * (good.count() - 1)) + 1).agg(F.max("content_share")).first()[0])
+    kept = ~F.col("base_failed") & (F.col("content_share") >= F.lit(float(least)))
+    return got.select("doc_id", "n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "base_failed", kept.alias("kept"), "content_share", "n_content_lines")

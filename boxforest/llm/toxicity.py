@@ -23,7 +23,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import Workspace, fold, give_back, id_and_text, restored, sample_rows
+from .common import Workspace, fold, give_back, id_and_text, restored
 
 BUCKETS, DIM, FILTERS, WIDTHS = 1 << 17, 8, 8, (1, 2, 3)
 LOCAL, EPOCHS, GROUP = 8_000, 6, 32
@@ -274,13 +274,6 @@ def labelled_ids(docs: DataFrame, labels: DataFrame, target: str) -> DataFrame:
     return y.join(x, "doc_id").groupBy("t").agg(F.min(F.struct("doc_id", "label")).alias("m")).select("t", "m.*")
 
 
-def labelled_sample(docs: DataFrame, labels: DataFrame, target: str, bound: int) -> list:
-    """Rows (text, label) with distinct texts, the same ones on every run, at most ``bound``."""
-    ids = docs.sparkSession.createDataFrame(sample_rows(labelled_ids(docs, labels, target).select("doc_id", "label"), bound), "doc_id long, label int")
-    x = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
-    return x.join(F.broadcast(ids), "doc_id").groupBy("doc_id", "label").agg(F.min("text").alias("text")).orderBy("doc_id", "label").collect()  # an id may repeat
-
-
 def _summed(rows: DataFrame) -> dict[int, np.ndarray]:
     """Sums of the tasks' blocks of numbers; no more than one row per block comes to the driver."""
 
